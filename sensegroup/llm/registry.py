@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, secrets, url_filter
+from . import fingerprints, mixing, nearest, packing, secrets, toxicity, url_filter
 from .common import table
 
 
@@ -23,6 +23,34 @@ def op3_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op2_nearest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    vectors = table(spark, sf_dir, "embeddings", "vec_id", "embedding")
+    return nearest.nearest(vectors, vectors.filter("vec_id % 20 = 0"), k=20)
+
+
+def word_tokenizer() -> str:
+    """Path of the public word-level vocabulary."""
+    from sensegroup import _tokenizer_assets
+
+    return str(_tokenizer_assets.path("word_bpe_49k.json"))
+
+
+def op4_pack(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(table(spark, sf_dir, "documents", "doc_id", "text"), word_tokenizer())
+
+
+def op5_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fingerprints.fingerprint_edits(table(spark, sf_dir, "documents", "doc_id", "text"))
+
+
+def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents", "doc_id", "text")
+    model = toxicity.train(docs, table(spark, sf_dir, "labels", "doc_id", "toxic"))
+    scored = toxicity.score_documents(docs, model)
+    verdict = (F.col("toxicity") >= toxicity.THRESHOLD).cast("int").alias("predicted")
+    return scored.select("doc_id", toxicity.held_out(F.col("doc_id")).alias("held_out"), F.col("toxicity").alias("score"), verdict)
+
+
 #: host, path and verdict of the rules that the pages are judged by.
 URL_RULES = [("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow")]
 
@@ -50,7 +78,10 @@ SELECT page_id, host, path, split_part(won, ' ', 1) AS rule, coalesce(split_part
 
 
 def queries() -> dict:
-    return {"op1_mix": op1_mix, "op3_secrets": op3_secrets, "op9_urls": op9_urls}
+    return {
+        "op1_mix": op1_mix, "op2_nearest": op2_nearest, "op3_secrets": op3_secrets, "op4_pack": op4_pack, "op5_fingerprints": op5_fingerprints,
+        "op7_toxicity": op7_toxicity, "op9_urls": op9_urls,
+    }
 
 
 def oracle_sql() -> dict:
