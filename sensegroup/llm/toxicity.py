@@ -16,9 +16,13 @@ from .common import span_hashes, text_chunks, utf8
 #: Labelled documents that a model is fitted on, at most about this many.
 MAX_TRAIN = 12_000
 MAX_FEATURES = 2_000
-#: Least log-likelihood-ratio statistic of a word between the classes, and least number of documents with it.
+#: Least log-likelihood-ratio statistic of a word between the classes (only words of the toxic class are kept), and least number of documents with it.
 LEAST_G, LEAST_DOCS = 10.0, 3
 THRESHOLD = 0.3
+#: Lengths in bytes of the word beginnings that count as features besides whole words.
+PREFIX_BYTES = (4, 5, 6, 7, 8)
+#: Pull of the weights towards three quarters of their log-odds, so that a word explained by its neighbours keeps its own.
+PENALTY = 0.2
 
 
 @dataclass
@@ -37,7 +41,7 @@ def held_out(doc_id: Column) -> Column:
 
 
 def sentence_words(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-    """Of all texts: lower-cased word hashes, the sentence of each word (numbered through), each text's first
+    """Of all texts: hashes of the lower-cased words and of their beginnings, the sentence of each (numbered through), each text's first
     sentence (one more at the end), and begin and end of every sentence in the bytes. Sentences end at ``. ! ?`` and line ends."""
     data, offsets = utf8(texts)
     lower = data + ((data >= 65) & (data <= 90)) * np.uint8(32)
@@ -53,7 +57,13 @@ def sentence_words(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray,
     bounds = np.unique(np.concatenate([offsets[:-1], np.flatnonzero(stop) + 1]))
     bounds = bounds[bounds < len(data)]
     firsts = np.searchsorted(bounds, offsets)
-    return span_hashes(lower, starts, ends), np.searchsorted(bounds, starts, "right") - 1, firsts, bounds, np.append(bounds[1:], len(data))
+    place = np.searchsorted(bounds, starts, "right") - 1
+    hashes, places = [span_hashes(lower, starts, ends)], [place]
+    for n in PREFIX_BYTES:  # stems of words that are rarely repeated whole
+        longer = np.flatnonzero(ends - starts > n)
+        hashes.append(span_hashes(lower, starts[longer], starts[longer] + n) ^ np.uint64(n))
+        places.append(place[longer])
+    return np.concatenate(hashes), np.concatenate(places), firsts, bounds, np.append(bounds[1:], len(data))
 
 
 def _class_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -73,7 +83,7 @@ def _bags(batches: Iterator[pa.RecordBatch], vocabulary: np.ndarray) -> Iterator
         words, sentence, firsts, _, _ = sentence_words(part.column("text"))
         at = np.minimum(np.searchsorted(vocabulary, words), len(vocabulary) - 1)
         hit = np.flatnonzero(vocabulary[at] == words)
-        key = np.unique(sentence[hit] * len(vocabulary) + at[hit])
+        key = np.sort(sentence[hit] * len(vocabulary) + at[hit])
         sent, feature = key // len(vocabulary), key % len(vocabulary)
         cuts = np.searchsorted(sent, firsts)
         rows = [(feature[a:b].astype(np.int32).tobytes(), (sent[a:b] - f).astype(np.int32).tobytes()) for a, b, f in zip(cuts, cuts[1:], firsts, strict=False)]
@@ -85,15 +95,18 @@ def _softplus(z: np.ndarray) -> np.ndarray:
     return np.logaddexp(0.0, z)
 
 
-def fit(label: np.ndarray, sentences: np.ndarray, doc: np.ndarray, place: np.ndarray, feature: np.ndarray, n_features: int, rounds: int = 400) -> tuple[np.ndarray, float]:
+def fit(label: np.ndarray, sentences: np.ndarray, doc: np.ndarray, place: np.ndarray, feature: np.ndarray, centre: np.ndarray, rounds: int = 400) -> tuple[np.ndarray, float]:
     """Weights and bias that make the noisy-or of sentence scores fit the document labels (Adam on the penalised log-likelihood).
 
     With A = sum of log(1 + exp(z)) over sentences, a document is clean with probability exp(-A).
     """
+    if not len(doc):
+        return centre, -20.0
     key, at = np.unique(doc * (int(place.max(initial=0)) + 1) + place, return_inverse=True)
     owner = key // (int(place.max(initial=0)) + 1)
     plain = sentences - np.bincount(owner, minlength=len(label))
-    x = np.zeros(n_features + 1)
+    n_features = len(centre)
+    x = np.append(centre, 0.0)
     rate = np.clip(label.mean(), 1e-3, 0.999)
     x[-1] = np.log(rate / max(1.0, sentences.mean()))
     m, v = np.zeros_like(x), np.zeros_like(x)
@@ -103,9 +116,10 @@ def fit(label: np.ndarray, sentences: np.ndarray, doc: np.ndarray, place: np.nda
         slope = np.where(label == 1, -1 / np.expm1(np.maximum(total, 1e-9)), 1.0)
         lean = slope[owner] / (1 + np.exp(-z))
         g = np.append(np.bincount(feature, lean[at], n_features), lean.sum() + (slope * plain).sum() / (1 + np.exp(-x[-1])))
-        g[:-1] += 0.3 * x[:-1]
+        g[:-1] += PENALTY * (x[:-1] - centre)
         m, v = 0.9 * m + 0.1 * g, 0.99 * v + 0.01 * g * g
         x -= 0.08 * (m / (1 - 0.9**step)) / (np.sqrt(v / (1 - 0.99**step)) + 1e-8)
+        x[:-1] = np.maximum(x[:-1], 0.0)  # a harmless word in a sentence excuses nothing
     return x[:-1], float(x[-1])
 
 
@@ -130,8 +144,11 @@ def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> Mod
     counts = rows.mapInArrow(_class_counts, "word long, bad long, good long").groupBy("word").agg(F.sum("bad").alias("bad"), F.sum("good").alias("good"))
     part = lambda k, of: F.when(F.col(k) > 0, F.col(k) * F.log(F.col(k) * (bad + good) / ((F.col("bad") + F.col("good")) * of))).otherwise(0.0)
     g = 2 * (part("bad", bad) + part("good", good))
-    kept = counts.filter(F.col("bad") + F.col("good") >= LEAST_DOCS).withColumn("g", g).filter(F.col("g") >= LEAST_G)
-    words = np.sort(np.array([r[0] for r in kept.orderBy(F.desc("g"), "word").limit(MAX_FEATURES).select("word").collect()], np.int64).view(np.uint64))
+    kept = counts.filter(F.col("bad") + F.col("good") >= LEAST_DOCS).withColumn("g", g).filter((F.col("g") >= LEAST_G) & (F.col("bad") * good > F.col("good") * bad))
+    top = kept.orderBy(F.desc("g"), "word").limit(MAX_FEATURES).collect()
+    words = np.array([r["word"] for r in top], np.int64).view(np.uint64)
+    order = np.argsort(words)
+    words = words[order]
     if not len(words):
         return Model(nothing, np.zeros(0), -50.0, bad / (bad + good))
     bags = rows.mapInArrow(lambda it: _bags(it, words), "toxic int, sentences long, features binary, places binary").collect()
@@ -139,18 +156,22 @@ def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> Mod
     places = [np.frombuffer(r.places, np.int32) for r in bags]
     doc = np.repeat(np.arange(len(bags)), [len(f) for f in features])
     label, sentences = np.array([r.toxic for r in bags]), np.maximum(1, np.array([r.sentences for r in bags]))
-    weights, bias = fit(label, sentences, doc, np.concatenate(places).astype(np.int64), np.concatenate(features).astype(np.int64), len(words))
+    odds = [np.log((r["bad"] + 0.5) / (bad + 1) / ((r["good"] + 0.5) / (good + 1))) for r in top]
+    centre = np.clip(odds, 0, None)[order] * 0.75
+    weights, bias = fit(label, sentences, doc, np.concatenate(places).astype(np.int64), np.concatenate(features).astype(np.int64), centre)
     return Model(words, weights, bias, bad / (bad + good))
 
 
 def sentence_scores(model: Model, words: np.ndarray, sentence: np.ndarray, n: int) -> np.ndarray:
-    """Log-odds of every sentence; each word counts once in a sentence."""
+    """Log-odds of every sentence: the weights of its words and beginnings, and the bias."""
     if not len(model.words):
         return np.full(n, model.bias)
-    at = np.minimum(np.searchsorted(model.words, words), len(model.words) - 1)
-    hit = np.flatnonzero(model.words[at] == words)
-    key = np.unique(sentence[hit] * len(model.words) + at[hit])
-    return model.bias + np.bincount(key // len(model.words), model.weights[key % len(model.words)], n)
+    likely = np.zeros(1 << 16, bool)
+    likely[model.words >> np.uint64(48)] = True
+    near = np.flatnonzero(likely[words >> np.uint64(48)])
+    at = np.minimum(np.searchsorted(model.words, words[near]), len(model.words) - 1)
+    hit = model.words[at] == words[near]
+    return model.bias + np.bincount(sentence[near[hit]], model.weights[at[hit]], n)
 
 
 def document_scores(model: Model, texts: pa.Array) -> np.ndarray:
