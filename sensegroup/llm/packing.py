@@ -16,6 +16,8 @@ from .common import materialize, ragged, text_chunks
 
 CAPACITY = 4096
 END_ID = 1
+#: A special token of the vocabulary that parts words while they are learnt, how special tokens begin, and words learnt at once.
+SEPARATOR, MARK, WORDS_IN_LINE = "<|endoftext|>", b"<|", 50
 #: Words whose ids a Python worker remembers before it starts afresh.
 REMEMBERED = 600_000
 #: Ranges that the pieces of one length are dealt to when they are numbered.
@@ -23,13 +25,14 @@ RANGES = 1024
 
 
 class WordEncoder:
-    """Ids of texts by a tokenizer whose pieces never reach across ASCII white space, word by word with a memory."""
+    """Ids of texts by a lower-casing tokenizer whose pieces never reach across ASCII white space, word by word with a memory."""
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.separator = self.tokenizer.token_to_id(SEPARATOR)
         self.forget()
 
     def forget(self) -> None:
@@ -39,14 +42,23 @@ class WordEncoder:
         self.lengths[0] = 1
 
     def learn(self, words: list[bytes]) -> None:
-        found = [e.ids for e in self.tokenizer.encode_batch([w.decode() for w in words], add_special_tokens=False)]
-        sizes = np.fromiter(map(len, found), np.int64, len(found))
+        words.sort(key=lambda w: MARK in w)
+        odd = sum(MARK in w for w in words)
+        plain = [w.decode() for w in words[: len(words) - odd]]
+        lines = [SEPARATOR.join(plain[i : i + WORDS_IN_LINE]) + SEPARATOR for i in range(0, len(plain), WORDS_IN_LINE)]
+        found = [e.ids for e in self.tokenizer.encode_batch_fast(lines, add_special_tokens=False)]
+        flat = np.concatenate([np.array(f, np.uint32) for f in found]) if found else np.zeros(0, np.uint32)
+        ends = np.flatnonzero(flat == self.separator)
+        sizes, flat = np.diff(ends, prepend=-1) - 1, np.delete(flat, ends)
+        if odd:
+            rest = [e.ids for e in self.tokenizer.encode_batch_fast([w.decode() for w in words[len(plain) :]], add_special_tokens=False)]
+            sizes, flat = np.concatenate([sizes, [len(r) for r in rest]]).astype(np.int64), np.concatenate([flat, *(np.array(r, np.uint32) for r in rest)])
         n, total = len(self.known), int(sizes.sum())
         while self.used + total > len(self.ids):
             self.ids = np.concatenate([self.ids, np.empty_like(self.ids)])
         while n + len(words) > len(self.starts):
             self.starts, self.lengths = (np.concatenate([x, np.empty_like(x)]) for x in (self.starts, self.lengths))
-        self.ids[self.used : self.used + total] = np.fromiter((i for f in found for i in f), np.uint32, total)
+        self.ids[self.used : self.used + total] = flat
         self.starts[n : n + len(words)] = self.used + np.cumsum(sizes) - sizes
         self.lengths[n : n + len(words)] = sizes
         self.known.update(zip(words, range(n, n + len(words)), strict=True))
@@ -59,7 +71,7 @@ class WordEncoder:
         words: list[bytes | None] = []
         cuts = [0]
         for t in texts:
-            words += t.split()
+            words += (t if MARK in t else t.lower()).split()
             words.append(None)
             cuts.append(len(words))
         if new := list(set(words).difference(self.known)):
@@ -79,7 +91,7 @@ def cut_pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY) -> Dat
     """doc_id, piece, start, length, ids_crc32 of every whole text's ids (null: empty), cut where longer than ``capacity``.
 
     ``tokenizer`` is the path of a tokenizer file that every worker can read; it
-    must treat words between ASCII white space each for itself.
+    must treat words between ASCII white space each for itself, lower-case them and know :data:`SEPARATOR`.
     """
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
