@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import fingerprints, mixing, nearest, packing, secrets, toxicity, url_filter
+from . import fingerprints, mixing, near_dups, nearest, packing, secrets, toxicity, url_filter
 from .common import table
 
 
@@ -51,6 +51,10 @@ def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("doc_id", toxicity.held_out(F.col("doc_id")).alias("held_out"), F.col("toxicity").alias("score"), verdict)
 
 
+def op8_near_dups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_dups.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"), words=3, percent=85)
+
+
 #: host, path and verdict of the rules that the pages are judged by.
 URL_RULES = [("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow")]
 
@@ -80,7 +84,7 @@ SELECT page_id, host, path, split_part(won, ' ', 1) AS rule, coalesce(split_part
 def queries() -> dict:
     return {
         "op1_mix": op1_mix, "op2_nearest": op2_nearest, "op3_secrets": op3_secrets, "op4_pack": op4_pack, "op5_fingerprints": op5_fingerprints,
-        "op7_toxicity": op7_toxicity, "op9_urls": op9_urls,
+        "op7_toxicity": op7_toxicity, "op8_near_dups": op8_near_dups, "op9_urls": op9_urls,
     }
 
 
