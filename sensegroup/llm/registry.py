@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import fingerprints, mixing, near_dups, nearest, packing, secrets, toxicity, url_filter
+from . import byte_repeats, fingerprints, mixing, near_dups, nearest, packing, secrets, toxicity, url_filter, word_repeats
 from .common import table
 
 
@@ -43,6 +43,10 @@ def op5_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprints.fingerprint_edits(table(spark, sf_dir, "documents", "doc_id", "text"))
 
 
+def op6_word_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return word_repeats.remove_repeats(table(spark, sf_dir, "documents", "doc_id", "text"), window=20)
+
+
 def op7_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     model = toxicity.train(docs, table(spark, sf_dir, "labels", "doc_id", "toxic"))
@@ -55,6 +59,10 @@ def op8_near_dups(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_dups.near_duplicates(table(spark, sf_dir, "documents", "doc_id", "text"), words=3, percent=85)
 
 
+def op10_byte_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return byte_repeats.remove_repeats(table(spark, sf_dir, "documents", "doc_id", "text"), window=100)
+
+
 #: host, path and verdict of the rules that the pages are judged by.
 URL_RULES = [("net", "/", "block"), ("example.net", "/en/", "allow"), ("example.com", "/de/", "block"), ("org", "/fr/", "allow")]
 
@@ -84,7 +92,7 @@ SELECT page_id, host, path, split_part(won, ' ', 1) AS rule, coalesce(split_part
 def queries() -> dict:
     return {
         "op1_mix": op1_mix, "op2_nearest": op2_nearest, "op3_secrets": op3_secrets, "op4_pack": op4_pack, "op5_fingerprints": op5_fingerprints,
-        "op7_toxicity": op7_toxicity, "op8_near_dups": op8_near_dups, "op9_urls": op9_urls,
+        "op6_word_repeats": op6_word_repeats, "op7_toxicity": op7_toxicity, "op8_near_dups": op8_near_dups, "op9_urls": op9_urls, "op10_byte_repeats": op10_byte_repeats,
     }
 
 
