@@ -1,8 +1,62 @@
-"""A corpus pipeline: toxicity, near-duplicates, secrets, mixing, packing."""
+"""A corpus pipeline: toxicity, near-duplicates, secrets, mixing, packing.
 
-STAGES = []
+Every stage takes (spark, docs, sf_dir) and works on all that the one before
+has kept; all but the last return the columns of ``documents``. Between the
+stages lie tables in the shared folder.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from sensegroup.llm import mixing, near_dups, packing, secrets, toxicity
+from sensegroup.llm.common import materialize, table
+from sensegroup.llm.registry import word_tokenizer
+
+#: The stages have no common form in SQL (a trained model, signatures, a tokenizer): they are tested against brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that score below the threshold; the model is fitted on labelled documents that are not held out."""
+    model = toxicity.train(docs, table(spark, sf_dir, "labels", "doc_id", "toxic"))
+    scored = toxicity.score_documents(docs, model)
+    return scored.filter(F.col(scored.columns[-1]) < toxicity.THRESHOLD).select(*docs.columns)
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group, the one of the smallest id; rows with a null id stay."""
+    found = near_dups.near_duplicates(docs, words=5, percent=80)
+    return docs.join(found.filter(~F.col("kept")).select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
+
+
+def mask_secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents, with a mark in the place of every secret found; n_chars follows."""
+    return secrets.redact(docs)
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Each document as many times as the mix takes it."""
+    return mixing.mix(docs)
+
+
+def pack_sequences(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of the tokenized documents and their places in sequences."""
+    return packing.pack(docs, word_tokenizer())
+
+
+STAGES = [
+    ("toxicity", drop_toxic),
+    ("near_duplicates", drop_near_duplicates),
+    ("secrets", mask_secrets),
+    ("mixing", mix_sources),
+    ("packing", pack_sequences),
+]
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = materialize(stage(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)

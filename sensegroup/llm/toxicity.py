@@ -113,7 +113,7 @@ def fit(label: np.ndarray, sentences: np.ndarray, doc: np.ndarray, place: np.nda
     for step in range(1, rounds + 1):
         z = x[-1] + np.bincount(at, x[feature], len(key))
         total = np.bincount(owner, _softplus(z), len(label)) + plain * _softplus(x[-1])
-        slope = np.where(label == 1, -1 / np.expm1(np.maximum(total, 1e-9)), 1.0)
+        slope = np.where(label == 1, -1 / np.expm1(np.clip(total, 1e-9, 50.0)), 1.0)
         lean = slope[owner] / (1 + np.exp(-z))
         g = np.append(np.bincount(feature, lean[at], n_features), lean.sum() + (slope * plain).sum() / (1 + np.exp(-x[-1])))
         g[:-1] += PENALTY * (x[:-1] - centre)
