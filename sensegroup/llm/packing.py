@@ -19,7 +19,7 @@ END_ID = 1
 #: A special token of the vocabulary that parts words while they are learnt, how special tokens begin, and words learnt at once.
 SEPARATOR, MARK, WORDS_IN_LINE = "<|endoftext|>", b"<|", 50
 #: Words whose ids a Python worker remembers before it starts afresh.
-REMEMBERED = 600_000
+REMEMBERED = 1_500_000
 #: Ranges that the pieces of one length are dealt to when they are numbered.
 RANGES = 1024
 
