@@ -17,8 +17,8 @@ from .shingles import distinct, shingle_hashes
 VALUES, BAND_ROWS = 128, 4
 #: Chance that a pair just at the threshold shares no band, and deviations by which an estimate may fall short.
 MISSED, DEVIATIONS = 1e-6, 4.0
-#: Members of one bucket that are compared in one task.
-CHUNK_MEMBERS = 2048
+#: Members of one cluster that are compared in one task.
+CHUNK_MEMBERS = 4096
 NOT_SET = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
@@ -99,7 +99,7 @@ def _sets(docs: DataFrame, nodes: DataFrame, words: int) -> DataFrame:
             hashes, cuts = distinct(*shingle_hashes(part.column("text"), words, lower=True))
             yield pa.record_batch([part.column("node"), pa.array([hashes[a:b].tobytes() for a, b in zip(cuts, cuts[1:], strict=False)], pa.binary())], ["node", "shingles"])
 
-    wanted = docs.select(F.col("doc_id").alias("node"), "text").join(nodes, "node")
+    wanted = docs.select(F.col("doc_id").alias("node"), "text").join(nodes.hint("merge"), "node")  # nodes grow with the input: never broadcast
     return wanted.mapInArrow(sets, "node long, shingles binary").dropDuplicates(["node"])
 
 
@@ -111,51 +111,68 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
             left, right = (part.column(c).to_pylist() for c in ("set_a", "set_b"))
             ok = []
             for x, y in zip(left, right, strict=True):
-                x, y = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
-                least, most = sorted((len(x), len(y)))
-                if 100 * least < percent * most:
-                    ok.append(False)
-                    continue
-                at = np.searchsorted(y, x)
-                both = int((y[np.minimum(at, len(y) - 1)] == x).sum())
-                ok.append(100 * both >= percent * (len(x) + len(y) - both))
+                ok.append(_linked(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64), percent))
             yield pa.RecordBatch.from_arrays([part.column(c).filter(pa.array(ok, pa.bool_())) for c in ("a", "b")], ["a", "b"])
 
     of = lambda c: sets.select(F.col("node").alias(c), F.col("shingles").alias(f"set_{c}"))
     return pairs.join(of("a"), "a").join(of("b"), "b").select("a", "b", "set_a", "set_b").mapInArrow(judge, "a long, b long")
 
 
-def _across(members: DataFrame, share: float) -> DataFrame:
-    """Pairs a < b of one bucket in different components whose signatures may come from linked sets.
-
-    Rows: band, key, chunk, probe, node, component, n_shingles, marks; probes are compared with the members of their chunk.
-    """
+def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.Table]:
+    """The rows of each (cluster, chunk), of batches in their order; one group is held at a time."""
+    held: list[pa.RecordBatch] = []
+    last = None
+    for part in batches:
+        if not part.num_rows:
+            continue
+        cluster, chunk = part.column("cluster").to_numpy(), part.column("chunk").to_numpy()
+        cuts = np.flatnonzero(np.concatenate([[True], (cluster[1:] != cluster[:-1]) | (chunk[1:] != chunk[:-1]), [True]]))
+        for a, b in zip(cuts, cuts[1:], strict=False):
+            if held and last != (cluster[a], chunk[a]):
+                yield pa.Table.from_batches(held)
+                held = []
+            held.append(part.slice(a, b - a))
+            last = (cluster[a], chunk[a])
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def _spanning(rows: pa.Table, percent: int) -> Iterator[tuple[int, int]]:
+    """Links that join the group's components: for each probe, members of other components from the likeliest down, verified on the sets."""
+    share = percent / 100
     least = share - DEVIATIONS * math.sqrt(share * (1 - share) / VALUES)
+    node, component, n = (rows.column(c).to_numpy() for c in ("node", "component", "n_shingles"))
+    probe = rows.column("probe").to_numpy(zero_copy_only=False)
+    marks = np.frombuffer(b"".join(rows.column("marks").to_pylist()), np.uint8).reshape(-1, VALUES)
+    sets = [np.frombuffer(x, np.uint64) for x in rows.column("shingles").to_pylist()]
+    _, label = np.unique(component, return_inverse=True)
+    for p in np.flatnonzero(probe):
+        other = np.flatnonzero((label != label[p]) & (np.minimum(n, n[p]) * 100 >= percent * np.maximum(n, n[p])))
+        if not len(other):
+            continue
+        guess = (marks[other] == marks[p]).mean(axis=1)
+        other = other[guess >= least][np.argsort(-guess[guess >= least], kind="stable")]
+        for q in other:
+            if label[q] != label[p] and _linked(sets[p], sets[q], percent):
+                yield int(min(node[p], node[q])), int(max(node[p], node[q]))
+                label[label == label[q]] = label[p]
+
+
+def _linked(x: np.ndarray, y: np.ndarray, percent: int) -> bool:
+    both = int((y[np.minimum(np.searchsorted(y, x), len(y) - 1)] == x).sum())
+    return 100 * both >= percent * (len(x) + len(y) - both)
+
+
+def _within(members: DataFrame, percent: int) -> DataFrame:
+    """a, b: verified links between components of one (cluster, chunk), as few as join them."""
+
+    def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows in _groups(batches):
+            found = [*_spanning(rows, percent)] if rows.num_rows > 1 else []
+            yield pa.record_batch([pa.array([x[i] for x in found], pa.int64()) for i in (0, 1)], ["a", "b"])
 
-    def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows = pa.Table.from_batches(list(batches)) if (batches := [b for b in batches if b.num_rows]) else None
-        if rows is None:
-            return
-        band, key, chunk, node, component, n = (rows.column(c).to_numpy() for c in ("band", "key", "chunk", "node", "component", "n_shingles"))
-        probe = rows.column("probe").to_numpy(zero_copy_only=False)
-        marks = np.frombuffer(b"".join(rows.column("marks").to_pylist()), np.uint8).reshape(-1, VALUES)
-        order = np.lexsort((chunk, key, band))
-        ranks = np.stack([band[order], key[order], chunk[order]])
-        cuts = np.flatnonzero(np.concatenate([[True], (ranks[:, 1:] != ranks[:, :-1]).any(axis=0), [True]]))
-        out_a, out_b = [], []
-        for x, y in zip(cuts, cuts[1:], strict=False):
-            group = order[x:y]
-            base = group[~probe[group]]
-            for p in group[probe[group]]:
-                other = base[(component[base] != component[p]) & (np.minimum(n[base], n[p]) >= share * np.maximum(n[base], n[p]))]
-                other = other[(marks[other] == marks[p]).mean(axis=1) >= least] if len(other) else other
-                out_a.append(np.minimum(node[other], node[p]))
-                out_b.append(np.maximum(node[other], node[p]))
-        if out_a:
-            pair = np.unique(np.stack([np.concatenate(out_a), np.concatenate(out_b)]), axis=1)
-            yield pa.record_batch([pa.array(pair[0]), pa.array(pair[1])], ["a", "b"])
-
-    return spread(members, "band", "key", "chunk").mapInArrow(compare, "a long, b long").distinct()
+    dealt = spread(members, "cluster", "chunk").sortWithinPartitions("cluster", "chunk", "node")
+    return dealt.mapInArrow(join, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
@@ -167,12 +184,14 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     100 * intersection >= percent * union; component_id is the smallest id
     reachable, kept says whether it is the document's own.
 
-    Equal sets become one node first. In each bucket of a band all members are
-    verified against one leader, the member that shares most buckets; members
-    that are still apart from the rest of their bucket are then compared with
-    all of it by their signatures, in chunks, and verified where the estimate
-    lies within four deviations of the threshold. So a large group gives a
-    star of pairs and what is left over, not all pairs.
+    Equal sets become one node first. Nodes that share a bucket of some band,
+    directly or through others, form a cluster. A cluster of bounded size is
+    settled in one task: from the likeliest pair of different components down,
+    pairs whose signatures come within four deviations of the threshold are
+    verified, until all that is linked is joined. In a larger cluster all
+    members of a bucket are first verified against one leader, the member that
+    shares most buckets; what is left apart from the largest component is then
+    compared with the whole cluster in chunks. No group's pairs are all emitted.
 
     Null texts are empty; a row with a null id has a null component and is
     kept; repeated rows stay repeated; rows of one id with different texts
@@ -191,22 +210,27 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     leaders = live.join(weights, "node").groupBy("band", "key").agg(F.max_by("node", F.struct("weight", -F.col("node"))).alias("leader"))
     stars = live.join(leaders, ["band", "key"]).filter("node <> leader").select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b"))
     stars = materialize(stars.distinct(), "stars")
-    sets = materialize(_sets(docs, weights.select("node"), words), "sets")
-    links = materialize(_verified(stars, sets, percent), "verified")
-    found = connected(links)
-    labelled = live.join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    shares = labelled.groupBy("band", "key", "component").agg(F.count("*").alias("n"))
-    mixed = shares.groupBy("band", "key").agg(F.max_by("component", F.struct("n", -F.col("component"))).alias("major"), F.count("*").alias("parts"), F.sum("n").alias("members")).filter("parts > 1")
+    clusters = connected(stars).withColumnRenamed("component", "cluster")
+    counts = clusters.groupBy("cluster").agg(F.count("*").alias("members"))
+    grouped = materialize(clusters.join(counts, "cluster"), "clusters")
+    sets = _sets(docs, grouped.select("node"), words)
+    large = grouped.filter(F.col("members") > CHUNK_MEMBERS)
+    labelled, links = grouped.withColumn("component", F.col("node")), None
+    if not large.isEmpty():
+        sets = materialize(sets, "sets")
+        links = materialize(_verified(stars.join(large.select(F.col("node").alias("a")), "a", "left_semi"), sets, percent), "verified")
+        labelled = grouped.join(connected(links), "node", "left").withColumn("component", F.coalesce("component", "node"))
+    shares = labelled.filter(F.col("members") > CHUNK_MEMBERS).groupBy("cluster", "component").agg(F.count("*").alias("n"))
+    major = shares.groupBy("cluster").agg(F.max_by("component", F.struct("n", -F.col("component"))).alias("major"))
     chunks = F.ceil(F.col("members") / CHUNK_MEMBERS).cast("int")
-    apart = labelled.join(mixed, ["band", "key"]).join(first.select("node", "n_shingles", "own.marks"), "node")
-    here = F.array(F.struct(F.pmod(F.xxhash64("node"), chunks).cast("int").alias("chunk"), F.lit(False).alias("probe")))
+    here = lambda probe: F.array(F.struct(F.pmod(F.xxhash64("node"), chunks).cast("int").alias("chunk"), probe.alias("probe")))
     everywhere = F.transform(F.sequence(F.lit(0), chunks - 1), lambda i: F.struct(i.alias("chunk"), F.lit(True).alias("probe")))
-    places = F.explode(F.when(F.col("component") == F.col("major"), here).otherwise(F.concat(here, everywhere)))
-    members = apart.select("band", "key", "node", "component", "n_shingles", "marks", places.alias("place")).select("*", "place.*").drop("place")
-    rest = _across(members, share).join(stars, ["a", "b"], "left_anti")
-    more = materialize(_verified(rest, sets, percent), "verified-rest")
-    if not more.isEmpty():
-        found = connected(links.union(more))
+    in_large = F.when(F.col("component") == F.col("major"), here(F.lit(False))).otherwise(F.concat(here(F.lit(False)), everywhere))
+    places = F.explode(F.when(chunks == 1, here(F.lit(True))).otherwise(in_large))
+    apart = labelled.join(major, "cluster", "left").select("node", "cluster", "component", places.alias("place")).select("*", "place.*").drop("place")
+    apart = apart.join(first.select("node", "n_shingles", "own.marks"), "node").join(sets.hint("merge"), "node")
+    more = materialize(_within(apart, percent), "verified-within")
+    found = connected(links.union(more) if links is not None else more)
     joined = placed.select("doc_id", "n_shingles", "node").join(found, "node", "left").withColumn("component_id", F.coalesce("component", "node"))
     alone = signed.filter("n_shingles = 0 OR doc_id IS NULL").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
     every = joined.select("doc_id", "n_shingles", "component_id").union(alone)

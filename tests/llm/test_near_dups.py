@@ -2,6 +2,7 @@ import re
 from collections import defaultdict
 
 import numpy as np
+import pytest
 
 from sensegroup.llm import near_dups
 from sensegroup.llm.components import connected
@@ -46,7 +47,9 @@ def test_every_component_against_brute_force(spark):
         assert got == brute(rows, words, percent)
 
 
-def test_hard_groups(spark):
+@pytest.mark.parametrize("chunk", [4096, 16])
+def test_hard_groups(spark, monkeypatch, chunk):
+    monkeypatch.setattr(near_dups, "CHUNK_MEMBERS", chunk)
     rng = np.random.default_rng(2)
     base = [f"w{i}" for i in rng.integers(0, 5000, 200)]
     rows = []
