@@ -26,8 +26,8 @@ from .common import _powers, mix, partitions, span_hashes, spread, text_chunks,
 LOW = np.uint64(0xFFFFFFFF)
 #: Tasks' shares are cut finer than there are tasks, so that they even out.
 SHARES = 4
-#: Symbols that one call of a resolver gets, about.
-RESOLVED_AT_ONCE = 1 << 20
+#: Bytes that one call of a resolver gets, about: its arrays then stay in the processor's cache.
+RESOLVED_AT_ONCE = 1 << 16
 
 
 @dataclass(frozen=True)
@@ -256,19 +256,19 @@ def _resolve(packs: DataFrame, kind: Symbols, resolver: Callable, shares: int) -
             if len(through) > 4096:
                 yield batch(through)
                 through = []
-        total = sum(int(r["size"].sum()) for r, _ in held)
-        turns = max(1, total // RESOLVED_AT_ONCE)
-        turn = [((r["hash"] >> np.uint64(8)) % np.uint64(turns)).astype(np.int64) for r, _ in held]
-        sliced: list[list] = [[] for _ in range(turns)]
-        for (rows, body), t in zip(held, turn, strict=True):
-            text, ends = zstandard.decompress(body) if body else b"", np.cumsum(rows["size"])
-            for i in np.flatnonzero(rows["size"]):
-                sliced[t[i]].append((rows[i], text[ends[i] - rows["size"][i] : ends[i]]))
+        every = np.concatenate([r for r, _ in held]) if held else np.zeros(0, PIECE)
+        pieces: list[bytes] = []
+        for r, body in held:
+            text, ends = zstandard.decompress(body) if body else b"", np.cumsum(r["size"])
+            pieces += [text[b - n : b] for b, n in zip(ends.tolist(), r["size"].tolist(), strict=True)]
         del held
-        for some in sliced:
-            if not some:
+        turns = max(1, int(every["size"].sum()) // RESOLVED_AT_ONCE)
+        turn = (every["hash"] >> np.uint64(8)) % np.uint64(turns)
+        order = np.argsort(turn, kind="stable")
+        for some in np.split(order, np.flatnonzero(np.diff(turn[order])) + 1):
+            if not len(some):
                 continue
-            rows, content = np.array([r for r, _ in some], PIECE), [c for _, c in some]
+            rows, content = every[some], [pieces[i] for i in some]
             _, keep = np.unique(np.stack([rows["doc"], rows["at"]]), axis=1, return_index=True)  # also sorts by place
             rows = rows[keep]
             symbols, cuts, *_ = kind.read(pa.array([content[i] for i in keep], pa.binary()))
