@@ -2,14 +2,13 @@
 
 from __future__ import annotations
 
-
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+from . import oracles, queries as registered
+from .workloads import flagship  # noqa: F401
 
 
 def queries() -> dict:
-    return {}
+    return registered.queries()
 
 
 def oracle_sql() -> dict:
-    return {}
+    return oracles.oracle_sql()
