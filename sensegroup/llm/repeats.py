@@ -264,7 +264,7 @@ def _resolve(packs: DataFrame, kind: Symbols, resolver: Callable, shares: int) -
         del held
         turns = max(1, int(every["size"].sum()) // RESOLVED_AT_ONCE)
         turn = (every["hash"] >> np.uint64(8)) % np.uint64(turns)
-        order = np.argsort(turn, kind="stable")
+        order, found = np.argsort(turn, kind="stable"), [np.zeros(0, PLACE)]
         for some in np.split(order, np.flatnonzero(np.diff(turn[order])) + 1):
             if not len(some):
                 continue
@@ -278,8 +278,9 @@ def _resolve(packs: DataFrame, kind: Symbols, resolver: Callable, shares: int) -
             owner = np.searchsorted(cuts, begin, "right") - 1
             out = np.zeros(len(begin), PLACE)
             out["doc"], out["at"], out["n"] = rows["doc"][owner], rows["at"][owner] + begin - cuts[owner], end - begin
-            through += packed(share_of_doc(out["doc"], shares), out, 1)
-        yield batch(through)
+            found.append(out)
+        out = np.concatenate(found)
+        yield batch([*through, *packed(share_of_doc(out["doc"], shares), out, 1)])
 
     return spread(packs, "share").mapInArrow(resolve, PACK)
 
