@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import uuid
 from collections.abc import Iterator
-from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -13,7 +12,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 #: Word separators: space and the ASCII controls 9 to 13.
 WORD = r"[^\x20\x09-\x0D]+"
-CHUNK_BYTES = 2 << 20
+CHUNK_BYTES = 1 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
@@ -96,16 +95,20 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x
 
 
-@lru_cache(4)
+_POWERS: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+
+
 def _powers(base: int, size: int) -> tuple[np.ndarray, np.ndarray]:
-    inverse = pow(base, -1, 1 << 64)
-    return tuple(np.concatenate([np.ones(1, np.uint64), np.multiply.accumulate(np.full(size, b, np.uint64))]) for b in (base, inverse))
+    """At least ``size + 1`` powers of the base and of its inverse (mod 2^64); one table for each base is kept."""
+    if base not in _POWERS or len(_POWERS[base][0]) <= size:
+        one = np.ones(1, np.uint64)
+        _POWERS[base] = tuple(np.concatenate([one, np.multiply.accumulate(np.full(size, b, np.uint64))]) for b in (base, pow(base, -1, 1 << 64)))
+    return _POWERS[base]
 
 
 def span_hashes(symbols: np.ndarray, starts: np.ndarray, ends: np.ndarray, base: int = 0x9E3779B97F4A7C15) -> np.ndarray:
     """64-bit hash of symbols[start:end] for each span; equal contents have equal hashes wherever they stand."""
-    size = 1 << max(12, int(len(symbols)).bit_length())
-    up, down = _powers(base, size)
+    up, down = _powers(base, len(symbols))
     sums = np.zeros(len(symbols) + 1, np.uint64)
     np.cumsum(mix(symbols.astype(np.uint64) + np.uint64(base & 0xFFFF)) * up[: len(symbols)], out=sums[1:])
     h = (sums[ends] - sums[starts]) * down[starts]

@@ -49,7 +49,7 @@ class Symbols:
 
 
 def gram_hashes(symbols: np.ndarray, n: int, base: int = 0x8B8B8B8B3C6EF373) -> np.ndarray:
-    up, down = _powers(base, 1 << max(12, len(symbols).bit_length()))
+    up, down = _powers(base, len(symbols))
     sums = np.zeros(len(symbols) + 1, np.uint64)
     np.cumsum(mix(symbols.astype(np.uint64) + np.uint64(77)) * up[: len(symbols)], out=sums[1:])
     return mix((sums[n:] - sums[:-n]) * down[: len(symbols) - n + 1])
