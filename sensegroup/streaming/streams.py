@@ -89,15 +89,16 @@ def _nearest(profile: list[dict], x: dict, n: list[int]) -> tuple[int, float]:
     return best, most
 
 
-def online_assign(items: DataFrame, threshold: float, idle: str = "1 hour") -> DataFrame:
+def online_assign(items: DataFrame, threshold: float, idle: str | None = "1 hour") -> DataFrame:
     """Each arriving item (query_id, item_id, concepts, weights) joins the most similar cluster of its query, or opens one.
 
     The state of a query is the sum of its clusters' vectors; it is given up
-    after an idle time. An approximation of the batch clusterings, by design.
+    after an idle time (never with None; with a time, the query keeps starting
+    batches to look for idle states). An approximation of the batch clusterings, by design.
     """
     from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-    wait = int(pd.Timedelta(idle).total_seconds() * 1000)
+    wait = int(pd.Timedelta(idle).total_seconds() * 1000) if idle else None
 
     def assign(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         if state.hasTimedOut:
@@ -122,10 +123,11 @@ def online_assign(items: DataFrame, threshold: float, idle: str = "1 hour") -> D
                     sizes[at] += 1
                     out.append((key[0], item, clusters[at], sim))
         state.update((clusters, sizes, [[*p] for p in profile], [[*p.values()] for p in profile]))
-        state.setTimeoutDuration(wait)
+        if wait:
+            state.setTimeoutDuration(wait)
         yield pd.DataFrame(out, columns=["query_id", "item_id", "cluster_id", "sim"])
 
-    return items.groupBy("query_id").applyInPandasWithState(assign, ASSIGNED, STATE, "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return items.groupBy("query_id").applyInPandasWithState(assign, ASSIGNED, STATE, "append", GroupStateTimeout.ProcessingTimeTimeout if wait else GroupStateTimeout.NoTimeout)
 
 
 def grow_df(links: DataFrame) -> DataFrame:

@@ -60,7 +60,7 @@ def test_online_assignment(spark, tmp_path):
     df = spark.createDataFrame(items, "query_id long, item_id long, concepts array<long>, weights array<double>")
     df.coalesce(1).write.parquet(str(tmp_path / "i"))
     stream = spark.readStream.schema(df.schema).parquet(str(tmp_path / "i"))
-    got = streams.replay(streams.online_assign(stream, 0.9), "append", "online").collect()
+    got = streams.replay(streams.online_assign(stream, 0.9, idle=None), "append", "online").collect()
     one = {r.item_id: r.cluster_id for r in got if r.query_id == 1}
     assert len(got) == 20 and all(one[i] % 2 == i % 2 for i in one) and len(set(one.values())) == 2
 
