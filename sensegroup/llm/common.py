@@ -106,11 +106,18 @@ def _powers(base: int, size: int) -> tuple[np.ndarray, np.ndarray]:
     return _POWERS[base]
 
 
+def spread_symbols(symbols: np.ndarray, shift: int) -> np.ndarray:
+    """64-bit values of the symbols; bytes through a table."""
+    if symbols.dtype == np.uint8:
+        return mix(np.arange(256, dtype=np.uint64) + np.uint64(shift))[symbols]
+    return mix(symbols.astype(np.uint64) + np.uint64(shift))
+
+
 def span_hashes(symbols: np.ndarray, starts: np.ndarray, ends: np.ndarray, base: int = 0x9E3779B97F4A7C15) -> np.ndarray:
     """64-bit hash of symbols[start:end] for each span; equal contents have equal hashes wherever they stand."""
     up, down = _powers(base, len(symbols))
     sums = np.zeros(len(symbols) + 1, np.uint64)
-    np.cumsum(mix(symbols.astype(np.uint64) + np.uint64(base & 0xFFFF)) * up[: len(symbols)], out=sums[1:])
+    np.cumsum(spread_symbols(symbols, base & 0xFFFF) * up[: len(symbols)], out=sums[1:])
     h = (sums[ends] - sums[starts]) * down[starts]
     return mix(h + (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 

@@ -21,7 +21,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import _powers, mix, partitions, span_hashes, spread, text_chunks, utf8, word_spans
+from .common import _powers, mix, partitions, span_hashes, spread, spread_symbols, text_chunks, utf8, word_spans
 
 LOW = np.uint64(0xFFFFFFFF)
 #: Tasks' shares are cut finer than there are tasks, so that they even out.
@@ -51,7 +51,7 @@ class Symbols:
 def gram_hashes(symbols: np.ndarray, n: int, base: int = 0x8B8B8B8B3C6EF373) -> np.ndarray:
     up, down = _powers(base, len(symbols))
     sums = np.zeros(len(symbols) + 1, np.uint64)
-    np.cumsum(mix(symbols.astype(np.uint64) + np.uint64(77)) * up[: len(symbols)], out=sums[1:])
+    np.cumsum(spread_symbols(symbols, 77) * up[: len(symbols)], out=sums[1:])
     return mix((sums[n:] - sums[:-n]) * down[: len(symbols) - n + 1])
 
 
@@ -227,7 +227,8 @@ def _cut_pieces(docs: DataFrame, kind: Symbols, shares: int) -> DataFrame:
             content = [data[begin[a] : end[b + kind.window - 1]].tobytes() for a, b in zip(first, last, strict=True)]
             rows = np.zeros(len(h), PIECE)
             rows["hash"], rows["doc"], rows["at"], rows["size"] = h, ids[doc], first - cuts[doc], [len(c) for c in content]
-            _, same = np.unique(np.array(content, object), return_inverse=True) if len(content) else (None, np.zeros(0, np.int64))
+            seen: dict[bytes, int] = {}
+            same = np.array([seen.setdefault(c, len(seen)) for c in content], np.int64)
             sent, _ = least_of(rows["doc"], rows["at"], by=[same])
             least = np.full((int(same.max(initial=-1)) + 1, 2), -1, np.int64)
             least[same[sent]] = np.stack([rows["doc"][sent], rows["at"][sent]], axis=1)
