@@ -89,6 +89,39 @@ SELECT page_id, host, path, split_part(won, ' ', 1) AS rule, coalesce(split_part
 """
 
 
+OP6_SQL = r"""
+WITH split AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+windows AS (
+  SELECT doc_id, i, md5(array_to_string(ws[i : i + 19], ' ')) AS h FROM (SELECT doc_id, ws, unnest(range(1, len(ws) - 18)) AS i FROM split WHERE len(ws) >= 20)),
+firsts AS (SELECT h, min(doc_id * 4294967296::HUGEINT + i) AS first FROM windows GROUP BY h HAVING count(*) > 1),
+gone AS (
+  SELECT DISTINCT doc_id, i + k AS at FROM (SELECT doc_id, i FROM windows JOIN firsts USING (h) WHERE doc_id * 4294967296::HUGEINT + i > first), range(20) t(k)),
+words AS (SELECT doc_id, unnest(ws) AS word, unnest(range(1, len(ws) + 1)) AS at FROM split),
+kept AS (
+  SELECT w.doc_id, string_agg(w.word, ' ' ORDER BY w.at) FILTER (g.at IS NULL) AS text, count(g.at) AS n_removed
+  FROM words w LEFT JOIN gone g ON w.doc_id = g.doc_id AND w.at = g.at GROUP BY w.doc_id)
+SELECT s.doc_id, len(s.ws) AS n_words, coalesce(k.n_removed, 0) AS n_removed, sha256(coalesce(k.text, '')) AS kept_sha256
+FROM split s LEFT JOIN kept k USING (doc_id)
+"""
+
+OP8_SQL = r"""
+WITH RECURSIVE split AS (
+  SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS ws FROM documents),
+shingles AS MATERIALIZED (
+  SELECT DISTINCT doc_id, md5(array_to_string(ws[i : i + 2], ' ')) AS h
+  FROM (SELECT doc_id, ws, unnest(range(1, greatest(len(ws) - 1, 2))) AS i FROM split WHERE len(ws) > 0)),
+sizes AS MATERIALIZED (SELECT doc_id, count(*) AS n FROM shingles GROUP BY doc_id),
+links AS MATERIALIZED (
+  SELECT a, b FROM (SELECT x.doc_id AS a, y.doc_id AS b, count(*) AS common FROM shingles x JOIN shingles y ON x.h = y.h AND x.doc_id < y.doc_id GROUP BY ALL)
+  JOIN sizes s ON s.doc_id = a JOIN sizes t ON t.doc_id = b WHERE 100 * common >= 85 * (s.n + t.n - common)),
+ways AS MATERIALIZED (SELECT a, b FROM links UNION ALL SELECT b, a FROM links),
+reach(doc_id, other) AS (SELECT doc_id, doc_id FROM sizes UNION SELECT r.doc_id, w.b FROM reach r JOIN ways w ON r.other = w.a),
+least AS (SELECT doc_id, min(other) AS component_id FROM reach GROUP BY doc_id)
+SELECT d.doc_id, coalesce(n, 0) AS n_shingles, coalesce(component_id, d.doc_id) AS component_id, coalesce(component_id, d.doc_id) = d.doc_id AS kept
+FROM documents d LEFT JOIN sizes USING (doc_id) LEFT JOIN least USING (doc_id)
+"""
+
+
 def queries() -> dict:
     return {
         "op1_mix": op1_mix, "op2_nearest": op2_nearest, "op3_secrets": op3_secrets, "op4_pack": op4_pack, "op5_fingerprints": op5_fingerprints,
@@ -97,4 +130,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict:
-    return {"op1_mix": mixing.ORACLE, "op9_urls": OP9_SQL}
+    return {"op1_mix": mixing.ORACLE, "op6_word_repeats": OP6_SQL, "op8_near_dups": OP8_SQL, "op9_urls": OP9_SQL}
