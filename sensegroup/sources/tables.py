@@ -70,7 +70,7 @@ def write_vectors(df: DataFrame, path: str, key: str = "query_id") -> None:
 def read_vectors(spark: SparkSession, path: str, query_id: int | None = None) -> DataFrame:
     df = spark.read.parquet(path)
     if query_id is not None:
-        wanted = spark.range(1).select(query_bucket(F.lit(query_id)).alias("b")).first()["b"]
+        wanted = spark.range(1).select(query_bucket(F.lit(query_id).cast("long")).alias("b")).first()["b"]
         df = df.filter((F.col("bucket") == wanted) & (F.col("query_id") == query_id))
     return df.drop("bucket")
 
