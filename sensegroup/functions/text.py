@@ -59,4 +59,4 @@ def whole_word(text: Column, word: Column) -> Column:
 
 def props_k(props: Column) -> Column:
     """The integer k of a JSON text like {"k": 7}; null where there is none."""
-    return F.get_json_object(props, "$.k").try_cast("int") if hasattr(Column, "try_cast") else F.get_json_object(props, "$.k").cast("int")
+    return F.get_json_object(props, "$.k").try_cast("int")
