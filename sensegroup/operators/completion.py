@@ -18,7 +18,7 @@ def mentions(articles: DataFrame, kb: DataFrame) -> DataFrame:
     return counts.join(kb.select("surface").distinct(), "surface", "left_semi")
 
 
-def scored(unlinked: DataFrame, links: DataFrame, kb: DataFrame) -> DataFrame:
+def scored(unlinked: DataFrame, links: DataFrame, kb: DataFrame, max_senses: int | None = None) -> DataFrame:
     """article_id, surface, concept_id, n, score, share of every sense an unlinked mention could have.
 
     The score is the smoothed prior of the sense, times one more than the number
@@ -30,6 +30,9 @@ def scored(unlinked: DataFrame, links: DataFrame, kb: DataFrame) -> DataFrame:
     priors = senses.join(used, ["surface", "concept_id"], "left").fillna(0, ["times"])
     per = Window.partitionBy("surface")
     priors = priors.withColumn("prior", (F.col("times") + 1) / (F.sum("times").over(per) + F.count("*").over(per))).drop("times")
+    if max_senses:  # the senses of largest prior, ties to the smaller concept
+        place = F.row_number().over(Window.partitionBy("surface").orderBy(F.desc("prior"), "concept_id"))
+        priors = priors.withColumn("place", place).filter(F.col("place") <= max_senses).drop("place")
     linked = links.select("article_id", "concept_id").distinct()
     together = linked.join(linked.withColumnRenamed("concept_id", "other"), "article_id").filter("concept_id <> other").select("concept_id", "other").distinct()
     candidates = unlinked.join(priors, "surface")
@@ -40,20 +43,20 @@ def scored(unlinked: DataFrame, links: DataFrame, kb: DataFrame) -> DataFrame:
     return joined.withColumn("share", F.round(F.col("score") / F.sum("score").over(Window.partitionBy("article_id", "surface")), 9))
 
 
-def one_round(found: DataFrame, links: DataFrame, kb: DataFrame, theta: float, number: int) -> DataFrame:
+def one_round(found: DataFrame, links: DataFrame, kb: DataFrame, theta: float, number: int, max_senses: int | None = None) -> DataFrame:
     """The links that one round adds: each unlinked mention's best sense, if its share is ``theta`` or more."""
     unlinked = found.join(links.select("article_id", "surface").distinct(), ["article_id", "surface"], "left_anti")
-    best = scored(unlinked, links, kb).groupBy("article_id", "surface").agg(F.max_by(F.struct("concept_id", "n", "share"), F.struct("share", -F.col("concept_id"))).alias("b"))
+    best = scored(unlinked, links, kb, max_senses).groupBy("article_id", "surface").agg(F.max_by(F.struct("concept_id", "n", "share"), F.struct("share", -F.col("concept_id"))).alias("b"))
     good = best.filter(F.col("b.share") >= theta)
     return good.select("article_id", "surface", F.col("b.concept_id").alias("concept_id"), F.col("b.n").alias("n"), F.lit(number).alias("round"))
 
 
-def complete_links(articles: DataFrame, kb: DataFrame, links: DataFrame, theta: float = THETA, max_rounds: int = MAX_ROUNDS) -> DataFrame:
+def complete_links(articles: DataFrame, kb: DataFrame, links: DataFrame, theta: float = THETA, max_rounds: int = MAX_ROUNDS, max_senses: int | None = None) -> DataFrame:
     """Rounds until no mention gets a new link. Links are only added; each round is written to the shared folder, the driver sees one flag."""
     found = settle(mentions(articles, kb), "mentions")
     links = settle(links, "links-0")
     for number in range(1, max_rounds + 1):
-        new = settle(one_round(found, links, kb, theta, number), f"links-{number}")
+        new = settle(one_round(found, links, kb, theta, number, max_senses), f"links-{number}")
         if new.isEmpty():
             break
         links = links.unionByName(new)

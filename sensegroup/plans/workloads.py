@@ -51,7 +51,7 @@ class Study:
     @cached_property
     def links(self) -> DataFrame:
         seeds = knowledge.seed_links(self.articles, self.kb)
-        return settle(completion.complete_links(self.articles, self.kb, seeds) if self.complete else seeds, "links")
+        return settle(completion.complete_links(self.articles, self.kb, seeds, max_rounds=2, max_senses=3) if self.complete else seeds, "links")
 
     @cached_property
     def idf(self) -> DataFrame:
