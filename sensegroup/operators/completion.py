@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -9,6 +11,8 @@ from ..functions.text import tokens
 from ..sources.tables import settle
 
 THETA, MAX_ROUNDS = 0.2, 5
+#: Links for each block of concepts that one task counts.
+BLOCK_LINKS = 4096
 
 
 def mentions(articles: DataFrame, kb: DataFrame) -> DataFrame:
@@ -18,7 +22,46 @@ def mentions(articles: DataFrame, kb: DataFrame) -> DataFrame:
     return counts.join(kb.select("surface").distinct(), "surface", "left_semi")
 
 
-def scored(unlinked: DataFrame, links: DataFrame, kb: DataFrame, max_senses: int | None = None) -> DataFrame:
+def near_counts(candidates: DataFrame, links: DataFrame) -> DataFrame:
+    """article_id, concept_id, near: of the article's linked concepts, how many some article links together with the candidate.
+
+    Concepts are dealt out in blocks, as many as the links need; an article goes once to each
+    block that holds a candidate or a link of it, with all its linked concepts.
+    """
+    blocks = max(links.sparkSession.sparkContext.defaultParallelism, 1 + links.count() // BLOCK_LINKS)
+    linked = links.select("article_id", "concept_id").distinct()
+    asked = candidates.select("article_id", "concept_id").distinct().withColumn("asked", F.lit(True)).unionByName(linked.withColumn("asked", F.lit(False)))
+    asked = asked.withColumn("block", F.pmod(F.xxhash64("concept_id"), F.lit(blocks))).groupBy("block", "article_id").agg(F.collect_list(F.when(F.col("asked"), F.col("concept_id"))).alias("wanted"), F.collect_list(F.when(~F.col("asked"), F.col("concept_id"))).alias("held"))
+    rows = asked.join(linked.groupBy("article_id").agg(F.collect_list("concept_id").alias("linked")), "article_id")
+
+    def count(table: pa.Table) -> pa.Table:
+        article = table.column("article_id").to_numpy()
+        lists = {c: table.column(c).combine_chunks() for c in ("wanted", "held", "linked")}
+        flat = {c: v.flatten().to_numpy(zero_copy_only=False).astype(np.int64) for c, v in lists.items()}
+        sizes = {c: v.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64) for c, v in lists.items()}
+        at = np.concatenate([[0], np.cumsum(sizes["linked"])])
+        names, other = np.unique(flat["linked"], return_inverse=True)
+        row = {c: np.repeat(np.arange(len(article)), sizes[c]) for c in ("wanted", "held")}
+        order = {c: np.argsort(flat[c], kind="stable") for c in row}
+        known, place = {c: flat[c][order[c]] for c in row}, {c: row[c][order[c]] for c in row}
+        out = [(np.zeros(0, np.int64),) * 3]
+        for concept in np.unique(known["wanted"]):
+            begin, end = (np.searchsorted(known["held"], concept, side) for side in ("left", "right"))
+            if begin == end:  # linked by no article
+                continue
+            together = np.zeros(len(names), bool)
+            for r in place["held"][begin:end]:
+                together[other[at[r] : at[r + 1]]] = True
+            together[np.searchsorted(names, concept)] = False
+            mine = place["wanted"][slice(*(np.searchsorted(known["wanted"], concept, side) for side in ("left", "right")))]
+            near = np.array([np.count_nonzero(together[other[at[r] : at[r + 1]]]) for r in mine], np.int64)
+            out.append((article[mine[near > 0]], np.full((near > 0).sum(), concept), near[near > 0]))
+        return pa.table([np.concatenate(c) for c in zip(*out, strict=True)], ["article_id", "concept_id", "near"])
+
+    return rows.groupBy("block").applyInArrow(count, "article_id long, concept_id long, near long")
+
+
+def scored(unlinked: DataFrame, links: DataFrame, kb: DataFrame) -> DataFrame:
     """article_id, surface, concept_id, n, score, share of every sense an unlinked mention could have.
 
     The score is the smoothed prior of the sense, times one more than the number
@@ -30,33 +73,26 @@ def scored(unlinked: DataFrame, links: DataFrame, kb: DataFrame, max_senses: int
     priors = senses.join(used, ["surface", "concept_id"], "left").fillna(0, ["times"])
     per = Window.partitionBy("surface")
     priors = priors.withColumn("prior", (F.col("times") + 1) / (F.sum("times").over(per) + F.count("*").over(per))).drop("times")
-    if max_senses:  # the senses of largest prior, ties to the smaller concept
-        place = F.row_number().over(Window.partitionBy("surface").orderBy(F.desc("prior"), "concept_id"))
-        priors = priors.withColumn("place", place).filter(F.col("place") <= max_senses).drop("place")
-    linked = links.select("article_id", "concept_id").distinct()
-    together = linked.join(linked.withColumnRenamed("concept_id", "other"), "article_id").filter("concept_id <> other").select("concept_id", "other").distinct()
     candidates = unlinked.join(priors, "surface")
-    near = candidates.select("article_id", "surface", "concept_id").join(linked.withColumnRenamed("concept_id", "other"), "article_id")
-    near = near.join(together, ["concept_id", "other"]).groupBy("article_id", "surface", "concept_id").agg(F.count("*").alias("near"))
-    joined = candidates.join(near, ["article_id", "surface", "concept_id"], "left").fillna(0, ["near"])
+    joined = candidates.join(near_counts(candidates, links), ["article_id", "concept_id"], "left").fillna(0, ["near"])
     joined = joined.withColumn("score", F.col("prior") * (1 + F.col("near")))
     return joined.withColumn("share", F.round(F.col("score") / F.sum("score").over(Window.partitionBy("article_id", "surface")), 9))
 
 
-def one_round(found: DataFrame, links: DataFrame, kb: DataFrame, theta: float, number: int, max_senses: int | None = None) -> DataFrame:
+def one_round(found: DataFrame, links: DataFrame, kb: DataFrame, theta: float, number: int) -> DataFrame:
     """The links that one round adds: each unlinked mention's best sense, if its share is ``theta`` or more."""
     unlinked = found.join(links.select("article_id", "surface").distinct(), ["article_id", "surface"], "left_anti")
-    best = scored(unlinked, links, kb, max_senses).groupBy("article_id", "surface").agg(F.max_by(F.struct("concept_id", "n", "share"), F.struct("share", -F.col("concept_id"))).alias("b"))
+    best = scored(unlinked, links, kb).groupBy("article_id", "surface").agg(F.max_by(F.struct("concept_id", "n", "share"), F.struct("share", -F.col("concept_id"))).alias("b"))
     good = best.filter(F.col("b.share") >= theta)
     return good.select("article_id", "surface", F.col("b.concept_id").alias("concept_id"), F.col("b.n").alias("n"), F.lit(number).alias("round"))
 
 
-def complete_links(articles: DataFrame, kb: DataFrame, links: DataFrame, theta: float = THETA, max_rounds: int = MAX_ROUNDS, max_senses: int | None = None) -> DataFrame:
+def complete_links(articles: DataFrame, kb: DataFrame, links: DataFrame, theta: float = THETA, max_rounds: int = MAX_ROUNDS) -> DataFrame:
     """Rounds until no mention gets a new link. Links are only added; each round is written to the shared folder, the driver sees one flag."""
     found = settle(mentions(articles, kb), "mentions")
     links = settle(links, "links-0")
     for number in range(1, max_rounds + 1):
-        new = settle(one_round(found, links, kb, theta, number, max_senses), f"links-{number}")
+        new = settle(one_round(found, links, kb, theta, number), f"links-{number}")
         if new.isEmpty():
             break
         links = links.unionByName(new)

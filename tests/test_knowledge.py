@@ -68,3 +68,31 @@ def test_url_filter_on_held_out_words(spark):
         fresh = spark.range(500).selectExpr("substr(md5(concat('other', id)), 1, 8) AS token")
         wrong = url_filter.filter_url_tokens(model, fresh).filter("keep").count()
         assert kept / good > 0.9 and wrong / 500 < 0.1, (kind, kept / good, wrong)
+
+
+def test_completion_reaches_every_sense_and_rejects_weak_ones(spark):
+    kb = spark.createDataFrame([(i, i, "s", "en") for i in range(1, 9)] + [(20, 20, "c", "en"), (21, 21, "d", "en")], "article_id long, concept_id long, surface string, lang string")
+    seeds = [(100, "s", 8, 1, 0), (100, "c", 20, 1, 0), (100, "d", 21, 1, 0), (200, "c", 20, 1, 0), (200, "d", 21, 1, 0)] + [(110 + i, "s", i, 2, 0) for i in range(1, 8)]
+    articles = spark.createDataFrame([(200, "en", "s c d"), (300, "en", "s alone")], "article_id long, lang string, text string")
+    links = spark.createDataFrame(seeds, LINKS)
+    done = completion.complete_links(articles, kb, links)
+    # the eighth sense by prior is the context's; without context no share of eight reaches theta
+    assert {(r.article_id, r.surface): r.concept_id for r in done.filter("round > 0").collect()} == {(200, "s"): 8}
+
+
+def test_studies_complete_links_in_full(spark):
+    study = workloads.Study(spark, "/root/testdata/sf0.001")
+    full = completion.complete_links(study.articles, study.kb, knowledge.seed_links(study.articles, study.kb))
+    assert sorted(study.links.collect()) == sorted(full.collect())
+
+
+def test_near_counts_equal_a_join(spark):
+    articles, kb = knowledge.text_kb(spark, "/root/testdata/sf0.001")
+    links = knowledge.seed_links(articles, kb).cache()
+    candidates = completion.mentions(articles, kb).join(kb.select("surface", "concept_id"), "surface").select("article_id", "concept_id").cache()
+    linked = {}
+    for r in links.collect():
+        linked.setdefault(r.article_id, set()).add(r.concept_id)
+    together = {(c, o) for held in linked.values() for c in held for o in held if c != o}
+    want = {(r.article_id, r.concept_id): n for r in candidates.collect() if (n := sum((r.concept_id, o) in together for o in linked.get(r.article_id, ())))}
+    assert want and {(r.article_id, r.concept_id): r.near for r in completion.near_counts(candidates, links).collect()} == want
