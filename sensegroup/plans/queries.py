@@ -14,6 +14,7 @@ from ..streaming import streams
 from . import workloads
 
 ITEM = ("item_id",)
+#: Words of a page that the SQL of a query reads; queries without SQL read whole pages.
 WINDOW, MIN_SIM = 100, 0.05
 r6 = lambda c: F.round(c, 6)
 
@@ -34,20 +35,20 @@ def _items(spark, d) -> DataFrame:
     return corpus.pages(spark, d).select(F.col("page_id").alias("item_id"), "text")
 
 
-def _linked(spark, d):
+def _linked(spark, d, whole: bool = False):
     articles, kb, links = _base(spark, d)
-    mentions = linking.detect_mentions(_items(spark, d), kb, window=WINDOW, keys=ITEM)
+    mentions = linking.detect_mentions(_items(spark, d), kb, window=None if whole else WINDOW, keys=ITEM)
     return articles, links, linking.link_mentions(mentions, kb, links, "prior", keys=ITEM)
 
 
-def _vectors(spark, d) -> DataFrame:
-    articles, links, linked = _linked(spark, d)
+def _vectors(spark, d, whole: bool = False) -> DataFrame:
+    articles, links, linked = _linked(spark, d, whole)
     return linking.cf_idf(linking.concept_frequency(linked, keys=ITEM), linking.idf_of(links, articles.count()), ITEM)
 
 
-def _query_vectors(spark, d) -> DataFrame:
+def _query_vectors(spark, d, whole: bool = False) -> DataFrame:
     results = corpus.results(spark, d).select("query_id", F.col("page_id").alias("item_id"))
-    return results.join(_vectors(spark, d), "item_id").select("query_id", "item_id", "concept_id", "weight")
+    return results.join(_vectors(spark, d, whole), "item_id").select("query_id", "item_id", "concept_id", "weight")
 
 
 def _result_items(spark, d) -> DataFrame:
@@ -306,7 +307,7 @@ def linked_by_prior(spark, d):
 
 def linked_by_context(spark, d):
     _, kb, links = _base(spark, d)
-    mentions = linking.detect_mentions(_items(spark, d), kb, window=WINDOW, keys=ITEM)
+    mentions = linking.detect_mentions(_items(spark, d), kb, keys=ITEM)
     return linking.link_mentions(mentions, kb, links, "context", keys=ITEM).select("item_id", "pos", "surface", "concept_id")
 
 
@@ -357,7 +358,7 @@ def cosine_pruned(spark, d):
 
 def cosine_lsh_recall(spark, d):
     """Share of the pairs at 0.3 and more that the approximate candidates hold."""
-    vectors = settle(_query_vectors(spark, d), "query-vectors")
+    vectors = settle(_query_vectors(spark, d, whole=True), "query-vectors")
     exact, near = similarity.cosine_pairs(vectors, 0.3), similarity.cosine_pairs(vectors, 0.3, "lsh")
     found = exact.join(near.select("query_id", "i", "j"), ["query_id", "i", "j"], "left_semi")
     return exact.agg(F.count("*").alias("pairs")).crossJoin(F.broadcast(found.agg(F.count("*").alias("found"))))  # two single rows
@@ -381,23 +382,23 @@ def hac_single(spark, d):
 
 
 def hac_complete(spark, d):
-    return hac.hac(_query_vectors(spark, d), _result_items(spark, d), 0.1, "complete")
+    return hac.hac(_query_vectors(spark, d, whole=True), _result_items(spark, d), 0.1, "complete")
 
 
 def hac_average(spark, d):
-    return hac.hac(_query_vectors(spark, d), _result_items(spark, d), 0.1, "average")
+    return hac.hac(_query_vectors(spark, d, whole=True), _result_items(spark, d), 0.1, "average")
 
 
 def hac_profile(spark, d):
-    return hac.hac(_query_vectors(spark, d), _result_items(spark, d), 0.1, "profile")
+    return hac.hac(_query_vectors(spark, d, whole=True), _result_items(spark, d), 0.1, "profile")
 
 
 def hac_rounds(spark, d):
-    return hac.hac(settle(_query_vectors(spark, d), "query-vectors"), _result_items(spark, d), 0.1, "average", engine="rounds")
+    return hac.hac(settle(_query_vectors(spark, d, whole=True), "query-vectors"), _result_items(spark, d), 0.1, "average", engine="rounds")
 
 
 def dendrogram(spark, d):
-    return rounded(hac.dendrogram(_query_vectors(spark, d)), "height")
+    return rounded(hac.dendrogram(_query_vectors(spark, d, whole=True)), "height")
 
 
 def threshold_sweep(spark, d):
@@ -407,7 +408,7 @@ def threshold_sweep(spark, d):
 
 
 def affinity_groups(spark, d):
-    return affinity.affinity(_query_vectors(spark, d), _result_items(spark, d))
+    return affinity.affinity(_query_vectors(spark, d, whole=True), _result_items(spark, d))
 
 
 def visual_clusters(spark, d):

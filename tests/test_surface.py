@@ -1,7 +1,7 @@
 import pytest
 
 from sensegroup.functions import registered, vectors
-from sensegroup.operators import corpus, relational
+from sensegroup.operators import corpus, linking, relational
 from sensegroup.plans import planner, registry
 from sensegroup.config import RunConfig
 from sensegroup.sources import ranked, tables
@@ -109,3 +109,13 @@ def test_flagship(spark):
 
     df = __spark_entry__.entry(spark)
     assert df.count() > 0 and {"cluster_id", "size", "concepts", "f1", "nmi"} <= set(df.columns)
+
+
+def test_queries_without_sql_read_whole_pages(spark):
+    from sensegroup.plans import queries
+
+    kb = queries.knowledge.text_kb(spark, AT)[1]
+    mentions = linking.detect_mentions(queries._items(spark, AT), kb, keys=queries.ITEM)
+    assert queries.linked_by_context(spark, AT).count() == mentions.count() > 2 * registry.queries()["mentions_unigram"](spark, AT).count()
+    whole = linking.concept_frequency(queries._linked(spark, AT, whole=True)[2], keys=queries.ITEM)
+    assert whole.agg({"cf": "sum"}).first()[0] == mentions.count()
