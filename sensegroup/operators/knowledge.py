@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..functions.text import tokens
 from ..sources.tables import load
 
-HEAD_TOKENS, TITLE_LETTERS, LEAST_DF, MOST_DF = 60, 4, 2, 50
+TITLE_LETTERS, LEAST_DF, MOST_DF = 4, 2, 50
 
 
 def collapsed(documents: DataFrame) -> DataFrame:
@@ -18,13 +18,14 @@ def collapsed(documents: DataFrame) -> DataFrame:
     return keyed.join(first, (keyed.doc_id == first.article_id) & (keyed.digest == first.digest)).select("article_id", "lang", "text")
 
 
-def first_line(articles: DataFrame) -> DataFrame:
-    """article_id, lang, word for the first words of every article's first line."""
-    head = F.slice(tokens(F.split("text", "\n")[0]), 1, HEAD_TOKENS)
-    return articles.select("article_id", "lang", F.explode(head).alias("word"))
+def first_line(articles: DataFrame, head: int | None = None) -> DataFrame:
+    """article_id, lang, word for the words of every article's first line, or for its first ``head`` words."""
+    words = tokens(F.split("text", "\n")[0])
+    words = F.slice(words, 1, head) if head else words
+    return articles.select("article_id", "lang", F.explode(words).alias("word"))
 
 
-def build_articles(documents: DataFrame, sense_grain: str = "article") -> DataFrame:
+def build_articles(documents: DataFrame, sense_grain: str = "article", head: int | None = None) -> DataFrame:
     """article_id, concept_id, surface, lang of every article that gets a title.
 
     The title is the most frequent word (by documents, then by text) of the
@@ -35,7 +36,7 @@ def build_articles(documents: DataFrame, sense_grain: str = "article") -> DataFr
     n = articles.count()
     df = articles.select("article_id", F.explode(F.array_distinct(tokens(F.col("text")))).alias("word")).groupBy("word").agg(F.count("*").alias("df"))
     fit = df.filter(F.col("df").between(LEAST_DF, max(MOST_DF, n // 20)) & (F.length("word") >= TITLE_LETTERS))
-    titled = first_line(articles).join(fit, "word").groupBy("article_id", "lang").agg(F.max(F.struct("df", "word")).alias("t"))
+    titled = first_line(articles, head).join(fit, "word").groupBy("article_id", "lang").agg(F.max(F.struct("df", "word")).alias("t"))
     named = titled.select("article_id", F.col("article_id").alias("concept_id"), F.col("t.word").alias("surface"), "lang")
     if sense_grain == "lang":
         named = named.withColumn("concept_id", F.min("article_id").over(Window.partitionBy("surface", "lang")))
@@ -50,12 +51,12 @@ def sense_dictionary(kb: DataFrame) -> DataFrame:
     return kb.groupBy("surface").agg(F.countDistinct("concept_id").alias("n_senses"), F.array_sort(F.collect_set("concept_id")).alias("senses"))
 
 
-def seed_links(articles: DataFrame, kb: DataFrame) -> DataFrame:
+def seed_links(articles: DataFrame, kb: DataFrame, head: int | None = None) -> DataFrame:
     """article_id, surface, concept_id, n, round: titles that stand in an article's first line.
 
     Of several senses the article's own comes first, then those of its language, then the smaller id.
     """
-    heads = first_line(articles).select("article_id", "lang", "word").distinct()
+    heads = first_line(articles, head).select("article_id", "lang", "word").distinct()
     senses = kb.select("surface", "concept_id", F.col("lang").alias("sense_lang"))
     kind = F.when(F.col("article_id") == F.col("concept_id"), 0).when(F.col("lang") == F.col("sense_lang"), 1).otherwise(2)
     best = heads.join(senses, F.col("word") == F.col("surface")).groupBy("article_id", "surface").agg(F.min(F.struct(kind.alias("kind"), F.col("concept_id"))).alias("s"))
@@ -110,10 +111,10 @@ def relatedness(links: DataFrame, kind: str = "jaccard", n_articles: int | None
 # ---- the three bases ---------------------------------------------------------------------------------------------
 
 
-def text_kb(spark, sf_dir):
-    """Articles and titles of the text base, made of ``documents``."""
+def text_kb(spark, sf_dir, head: int | None = None):
+    """Articles and titles of the text base, made of ``documents``; titles from whole first lines, or from their first ``head`` words."""
     documents = load(spark, sf_dir, "documents", ["doc_id", "text", "lang"])
-    return collapsed(documents), build_articles(documents)
+    return collapsed(documents), build_articles(documents, head=head)
 
 
 def benchmark_kb(spark, sf_dir) -> tuple[DataFrame, DataFrame]:

@@ -14,8 +14,8 @@ from ..streaming import streams
 from . import workloads
 
 ITEM = ("item_id",)
-#: Words of a page that the SQL of a query reads; queries without SQL read whole pages.
-WINDOW, MIN_SIM = 100, 0.05
+#: Words of a page and of a first line that the SQL of a query reads; queries without SQL read all of them.
+WINDOW, HEAD, MIN_SIM = 100, 60, 0.05
 r6 = lambda c: F.round(c, 6)
 
 
@@ -26,9 +26,10 @@ def rounded(df: DataFrame, *columns: str) -> DataFrame:
 # ---- inputs that several queries share --------------------------------------------------------------------------
 
 
-def _base(spark, d):
-    articles, kb = knowledge.text_kb(spark, d)
-    return articles, kb, knowledge.seed_links(articles, kb)
+def _base(spark, d, whole: bool = False):
+    head = None if whole else HEAD
+    articles, kb = knowledge.text_kb(spark, d, head)
+    return articles, kb, knowledge.seed_links(articles, kb, head)
 
 
 def _items(spark, d) -> DataFrame:
@@ -36,7 +37,7 @@ def _items(spark, d) -> DataFrame:
 
 
 def _linked(spark, d, whole: bool = False):
-    articles, kb, links = _base(spark, d)
+    articles, kb, links = _base(spark, d, whole)
     mentions = linking.detect_mentions(_items(spark, d), kb, window=None if whole else WINDOW, keys=ITEM)
     return articles, links, linking.link_mentions(mentions, kb, links, "prior", keys=ITEM)
 
@@ -102,16 +103,16 @@ def _events(spark, d) -> DataFrame:
 
 
 def kb_titles(spark, d):
-    return knowledge.text_kb(spark, d)[1].select("article_id", "surface", "lang")
+    return knowledge.text_kb(spark, d, HEAD)[1].select("article_id", "surface", "lang")
 
 
 def kb_surfaces(spark, d):
-    dictionary = knowledge.sense_dictionary(knowledge.text_kb(spark, d)[1])
+    dictionary = knowledge.sense_dictionary(knowledge.text_kb(spark, d, HEAD)[1])
     return dictionary.select("surface", "n_senses", F.array_join(F.col("senses").cast("array<string>"), ",").alias("senses"))
 
 
 def kb_polysemy(spark, d):
-    return knowledge.polysemy(knowledge.text_kb(spark, d)[1])
+    return knowledge.polysemy(knowledge.text_kb(spark, d, HEAD)[1])
 
 
 def kb_polysemy_parts(spark, d):
@@ -132,7 +133,7 @@ def kb_completion_round1(spark, d):
 
 
 def kb_completion(spark, d):
-    articles, kb, links = _base(spark, d)
+    articles, kb, links = _base(spark, d, whole=True)
     done = completion.complete_links(articles, kb, links)
     return done.groupBy("round").agg(F.count("*").alias("links"), F.countDistinct("article_id").alias("articles"))
 
@@ -200,11 +201,11 @@ def ctx_window(spark, d):
 
 
 def ctx_has_title(spark, d):
-    return html_context.has_concept(_items(spark, d), knowledge.text_kb(spark, d)[1]).select("item_id")
+    return html_context.has_concept(_items(spark, d), knowledge.text_kb(spark, d, HEAD)[1]).select("item_id")
 
 
 def ctx_without_title(spark, d):
-    return html_context.has_concept(_items(spark, d), knowledge.text_kb(spark, d)[1], keep=False).select("item_id")
+    return html_context.has_concept(_items(spark, d), knowledge.text_kb(spark, d, HEAD)[1], keep=False).select("item_id")
 
 
 def ctx_union(spark, d):
@@ -285,18 +286,18 @@ def url_filter_logistic(spark, d):
 
 
 def mentions_unigram(spark, d):
-    kb = knowledge.text_kb(spark, d)[1]
+    kb = knowledge.text_kb(spark, d, HEAD)[1]
     return linking.detect_mentions(_items(spark, d), kb, window=WINDOW, keys=ITEM).select("item_id", "pos", "surface")
 
 
 def bag_of_concepts(spark, d):
-    kb = knowledge.text_kb(spark, d)[1]
+    kb = knowledge.text_kb(spark, d, HEAD)[1]
     bag = linking.bag_of_concepts(linking.detect_mentions(_items(spark, d), kb, window=WINDOW, keys=ITEM), kb)
     return rounded(linking.concept_frequency(bag, keys=ITEM), "cf")
 
 
 def bag_of_all_senses(spark, d):
-    kb = knowledge.text_kb(spark, d)[1]
+    kb = knowledge.text_kb(spark, d, HEAD)[1]
     bag = linking.bag_of_concepts(linking.detect_mentions(_items(spark, d), kb, window=WINDOW, keys=ITEM), kb, "all")
     return rounded(linking.concept_frequency(bag, keys=ITEM), "cf")
 
@@ -306,7 +307,7 @@ def linked_by_prior(spark, d):
 
 
 def linked_by_context(spark, d):
-    _, kb, links = _base(spark, d)
+    _, kb, links = _base(spark, d, whole=True)
     mentions = linking.detect_mentions(_items(spark, d), kb, keys=ITEM)
     return linking.link_mentions(mentions, kb, links, "context", keys=ITEM).select("item_id", "pos", "surface", "concept_id")
 
@@ -342,7 +343,7 @@ def bow_vectors(spark, d):
 
 def bow_terms_vectors(spark, d):
     items = _items(spark, d).withColumn("query_id", F.lit(0).cast("long"))
-    return rounded(baselines.bow_vectors(items, kb=knowledge.text_kb(spark, d)[1], window=WINDOW), "weight").select("item_id", "word", "weight")
+    return rounded(baselines.bow_vectors(items, kb=knowledge.text_kb(spark, d, HEAD)[1], window=WINDOW), "weight").select("item_id", "word", "weight")
 
 
 # ---- similarity and clusters --------------------------------------------------------------------------------------
@@ -483,7 +484,7 @@ def tri_stage_groups(spark, d):
 
 
 def describe_clusters(spark, d):
-    described = tri_stage.describe_clusters(_families(spark, d), _query_vectors(spark, d), knowledge.text_kb(spark, d)[1], 10)
+    described = tri_stage.describe_clusters(_families(spark, d), _query_vectors(spark, d), knowledge.text_kb(spark, d, HEAD)[1], 10)
     return rounded(described, "score")
 
 

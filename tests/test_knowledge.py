@@ -96,3 +96,11 @@ def test_near_counts_equal_a_join(spark):
     together = {(c, o) for held in linked.values() for c in held for o in held if c != o}
     want = {(r.article_id, r.concept_id): n for r in candidates.collect() if (n := sum((r.concept_id, o) in together for o in linked.get(r.article_id, ())))}
     assert want and {(r.article_id, r.concept_id): r.near for r in completion.near_counts(candidates, links).collect()} == want
+
+
+def test_titles_and_seed_links_come_from_the_whole_first_line(spark):
+    filler = " ".join("ab" for _ in range(80))
+    documents = spark.createDataFrame([(1, f"{filler} kiwi\nbody one", "en"), (2, f"{filler} kiwi\nbody two", "en"), (3, "pear\nbody kiwi", "en")], "doc_id long, text string, lang string")
+    kb = knowledge.build_articles(documents)
+    assert {(r.article_id, r.surface) for r in kb.collect()} == {(1, "kiwi"), (2, "kiwi")}
+    assert {(r.article_id, r.concept_id) for r in knowledge.seed_links(knowledge.collapsed(documents), kb).collect()} == {(1, 1), (2, 2)}
