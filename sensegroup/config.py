@@ -19,7 +19,7 @@ class RunConfig:
     clusterer: str = "tri_stage"
     top_k: int = 100
     window_tokens: int = 100
-    max_query_hits: int = 5
+    max_query_hits: int | None = None
     require_concept: bool = True
     list_rule: bool = True
     linkage: str = "average"

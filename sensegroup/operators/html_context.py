@@ -168,10 +168,10 @@ def climb(start: Node | None, anchor, window: int, titles: frozenset[str] | None
     return "", depth - 1, False, "root"
 
 
-def query_hits(root: Node, query: str, most: int) -> list[tuple[Node, Text]]:
-    """Text nodes that hold the word, with their parents, in document order."""
+def query_hits(root: Node, query: str, most: int | None = None) -> list[tuple[Node, Text]]:
+    """Text nodes that hold the word, with their parents, in document order: all, or the first ``most``."""
     out, stack = [], [root]
-    while stack and len(out) < most:
+    while stack and (most is None or len(out) < most):
         x = stack.pop()
         for c in x.children:
             if isinstance(c, str) and x.tag not in HIDDEN and query in WORD.findall(c.lower()):
@@ -180,7 +180,7 @@ def query_hits(root: Node, query: str, most: int) -> list[tuple[Node, Text]]:
     return out[:most]
 
 
-def page_contexts(html: str, queries: list[tuple[int, str]], mode: str, titles: frozenset[str] | None, window: int = 100, max_hits: int = 5, list_rule: bool = True, media: str = "img", text_scope: str = "subtree") -> list[tuple]:
+def page_contexts(html: str, queries: list[tuple[int, str]], mode: str, titles: frozenset[str] | None, window: int = 100, max_hits: int | None = None, list_rule: bool = True, media: str = "img", text_scope: str = "subtree") -> list[tuple]:
     """(query_id, image_no, src, alt, fragments, stop) for every query and image of one page, parsed once."""
     root, found = parse(html)
     images = find_media(root, found, media)

@@ -3,6 +3,7 @@ import random
 
 import pytest
 
+from sensegroup.config import RunConfig
 from sensegroup.operators import corpus, html_context
 from sensegroup.operators.html_context import climb, find_media, page_contexts, parse
 
@@ -77,3 +78,11 @@ def test_random_markup_never_fails():
     bits = ["<p>", "</p>", "<b>", "<li>", "<ul>", "</ul>", "text words", IMG, "</div>", "<div>", "<td>", "<tr>", "<table>", "<script>x</p></script>", "<!-- c -->", "&amp;", "<br>"]
     for _ in range(300):
         page_contexts("".join(rng.choice(bits) for _ in range(40)), [(0, "text")], "sibling", None)
+
+
+def test_every_query_hit_gives_a_fragment():
+    html = f"<div>{IMG} side</div>" + "".join(f"<p>kiwi number {'x' * i}</p>" for i in range(1, 13))
+    ((*_, fragments, _),) = page_contexts(html, [(7, "kiwi")], "sibling", None)
+    assert [f[1] for f in fragments if f[0] == "query"] == [f"kiwi number {'x' * i}" for i in range(1, 13)]
+    ((*_, few, _),) = page_contexts(html, [(7, "kiwi")], "sibling", None, max_hits=5)
+    assert len(few) == 6 and RunConfig().max_query_hits is None
