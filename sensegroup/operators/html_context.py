@@ -26,7 +26,7 @@ SCHEMA = (
     "query_id long, page_id long, image_no int, src string, alt string, "
     "fragments array<struct<origin:string,text:string,depth:int,in_list:boolean>>, stop string, plain_text string"
 )
-#: Titles that may be held in every worker; with more, fragments are filtered by a semi-join afterwards.
+#: Titles that may be held in every worker; with more, those of each page are looked up by a join before it is parsed.
 MAX_TITLES = 2_000_000
 
 
@@ -206,27 +206,61 @@ def page_contexts(html: str, queries: list[tuple[int, str]], mode: str, titles:
     return out
 
 
-def titles_of(kb: DataFrame) -> frozenset[str] | None:
-    """The titles as a set for the workers, None if there are too many for that."""
-    rows = kb.select("surface").distinct().limit(MAX_TITLES + 1).collect()
-    return frozenset(r[0] for r in rows) if len(rows) <= MAX_TITLES else None
+def titles_of(kb: DataFrame) -> frozenset[str] | DataFrame:
+    """The titles as a set for the workers, or as a table (surface) if there are too many for that."""
+    titles = kb.select("surface").distinct()
+    rows = titles.limit(MAX_TITLES + 1).collect()
+    return frozenset(r[0] for r in rows) if len(rows) <= MAX_TITLES else titles
 
 
-def contexts(results: DataFrame, pages: DataFrame, mode: str = "sibling", titles: frozenset[str] | None = None, media: str = "img", **options) -> DataFrame:
+def page_words(html: str | None) -> set[str]:
+    """The words that the title rule may meet on a page, hidden ones too."""
+    out: set[str] = set()
+    stack: list = [parse(html)[0]]
+    while stack:
+        x = stack.pop()
+        if isinstance(x, str):
+            out.update(WORD.findall(x.lower()))
+        else:
+            stack += x.children
+    return out
+
+
+def titles_on_pages(pages: DataFrame, titles: DataFrame) -> DataFrame:
+    """page_id and its titles, for the pages that hold one."""
+
+    def split(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for pdf in batches:
+            out = [(page_id, w) for page_id, html in zip(pdf["page_id"], pdf["html"], strict=True) for w in page_words(html)]
+            yield pd.DataFrame(out, columns=["page_id", "surface"])
+
+    words = pages.select("page_id", "html").mapInPandas(split, "page_id long, surface string")
+    return words.join(titles.select("surface").distinct(), "surface").groupBy("page_id").agg(F.collect_set("surface").alias("titles"))
+
+
+def contexts(results: DataFrame, pages: DataFrame, mode: str = "sibling", titles: frozenset[str] | DataFrame | None = None, media: str = "img", **options) -> DataFrame:
     """query_id, page_id, image_no, src, alt, fragments, stop, plain_text for every result.
 
     ``pages`` has page_id and html, ``results`` query_id, query and page_id. The
     queries of a page meet at the page, so each page goes to Python once and is
-    parsed once. A page without text, or a null one, has empty contexts.
+    parsed once. A page without text, or a null one, has empty contexts. Titles
+    in a table are joined with the words of the asked pages first, which parses
+    them once more; without titles (None) a text needs none.
     """
     asked = results.groupBy("page_id").agg(F.collect_list(F.struct("query_id", "query")).alias("queries"))
-    rows = pages.select("page_id", "html").join(asked, "page_id").repartition(results.sparkSession.sparkContext.defaultParallelism, "page_id")
+    rows = pages.select("page_id", "html").join(asked, "page_id")
+    by_page = isinstance(titles, DataFrame)
+    fixed = None if by_page else titles
+    found = titles_on_pages(rows, titles) if by_page else None
+    rows = rows.join(found, "page_id", "left") if by_page else rows.withColumn("titles", F.lit(None).cast("array<string>"))
+    rows = rows.repartition(results.sparkSession.sparkContext.defaultParallelism, "page_id")
 
     def extract(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             out = []
-            for page_id, html, queries in zip(pdf["page_id"], pdf["html"], pdf["queries"], strict=True):
-                for query_id, no, src, alt, fragments, stop in page_contexts(html, [(q["query_id"], q["query"]) for q in queries], mode, titles, media=media, **options):
+            for page_id, html, queries, held in zip(pdf["page_id"], pdf["html"], pdf["queries"], pdf["titles"], strict=True):
+                known = frozenset(() if held is None else held) if by_page else fixed
+                for query_id, no, src, alt, fragments, stop in page_contexts(html, [(q["query_id"], q["query"]) for q in queries], mode, known, media=media, **options):
                     rows = [{"origin": o, "text": t, "depth": d, "in_list": i} for o, t, d, i in fragments]
                     out.append((query_id, page_id, no, src, alt, rows, stop, " ".join(f["text"] for f in rows)))
             yield pd.DataFrame(out, columns=["query_id", "page_id", "image_no", "src", "alt", "fragments", "stop", "plain_text"])

@@ -56,8 +56,11 @@ def stream_vectors(pages: DataFrame, queries: DataFrame, kb: DataFrame, idf: Dat
     """Arriving pages to weighted concepts, row by row: contexts, mentions, the sense of largest prior, weights.
 
     ``queries``, ``kb``, ``idf`` and ``priors`` are static. A page's rows are not grouped, so there is no state: a
-    mention is a row with the weight one occurrence has, and the sums of a page are those of the batch form.
+    mention is a row with the weight one occurrence has, and the sums of a page are those of the batch form. Titles
+    come as a set; a table of them would need a join before each page is parsed and is refused.
     """
+    if isinstance(titles, DataFrame):
+        raise ValueError(f"more than {html_context.MAX_TITLES} titles: the stream form holds them in every worker")
     asked = [(r.query_id, r.query) for r in queries.collect()]
 
     def extract(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:

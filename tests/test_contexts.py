@@ -5,6 +5,7 @@ import pytest
 
 from sensegroup.config import RunConfig
 from sensegroup.operators import corpus, html_context
+from sensegroup.streaming import streams
 from sensegroup.operators.html_context import climb, find_media, page_contexts, parse
 
 IMG = '<img src="http://h/a.jpg" alt="x">'
@@ -86,3 +87,17 @@ def test_every_query_hit_gives_a_fragment():
     assert [f[1] for f in fragments if f[0] == "query"] == [f"kiwi number {'x' * i}" for i in range(1, 13)]
     ((*_, few, _),) = page_contexts(html, [(7, "kiwi")], "sibling", None, max_hits=5)
     assert len(few) == 6 and RunConfig().max_query_hits is None
+
+
+def test_many_titles_are_looked_up_by_page_under_the_same_rule(spark, monkeypatch):
+    pages = spark.createDataFrame([(1, f"<div>a kiwi<p>no name {IMG}</p><noscript>pear</noscript></div>"), (2, f"<p>caf&eacute; {IMG}</p>"), (3, f"<p>plain {IMG}</p>"), (4, None)], "page_id long, html string")
+    results = spark.createDataFrame([(0, "name", i) for i in range(1, 5)], "query_id long, query string, page_id long")
+    kb = spark.createDataFrame([("kiwi",), ("café",), ("pear",), ("other",)], "surface string")
+    made = lambda: sorted(map(str, html_context.contexts(results, pages, "sibling", html_context.titles_of(kb)).collect()))
+    few = made()
+    monkeypatch.setattr(html_context, "MAX_TITLES", 3)
+    assert made() == few and any("a kiwi no name" in r for r in few)
+    found = {r.page_id: r.plain_text for r in html_context.contexts(results, pages, "sibling", html_context.titles_of(kb)).collect()}
+    assert found == {1: "a kiwi no name", 2: "café", 3: ""}
+    with pytest.raises(ValueError):
+        streams.stream_vectors(pages, results, kb, kb, kb, html_context.titles_of(kb))
