@@ -126,8 +126,8 @@ class Study:
             return affinity.affinity(vectors, self.items, cfg.preference, cfg.damping, cfg.max_iter).select("query_id", "item_id", "cluster_id")
         return hac.hac(vectors, self.items, cfg.threshold, cfg.linkage)
 
-    def stages(self, cfg: RunConfig) -> DataFrame:
-        return tri_stage.tri_stage(self.items, self.tag_vectors(cfg.url_filter), self.vectors("sibling", "concepts"), self.neighbours, self.idf, cfg)
+    def stages(self, cfg: RunConfig, context: str = "sibling") -> DataFrame:
+        return tri_stage.tri_stage(self.items, self.tag_vectors(cfg.url_filter), self.vectors(context, "concepts"), self.neighbours, self.idf, cfg)
 
     def gold(self, kind: str = "lang") -> DataFrame:
         return corpus.gold(self.spark, self.sf_dir, kind).withColumnRenamed("page_id", "item_id")
@@ -204,6 +204,7 @@ def w41_ablations(spark, sf_dir) -> DataFrame:
     parts = {f"stages {s}": study.run(base.with_(stages=s)) for s in ((1,), (1, 2), (1, 2, 3), (2,), (2, 3))}
     parts["no url filter"] = study.run(base.with_(url_filter=False))
     parts["seed links only"] = Study(spark, sf_dir, complete=False).run(base)
+    parts["no query context"] = study.stages(base, "sibling_image").filter(F.col("stage") == 3).drop("stage")
     parts["no list rule"] = Study(spark, sf_dir, cfg=base.with_(list_rule=False)).run(base)
     return metrics.score_table(settle(together(parts), "ablations"), study.gold())
 

@@ -147,3 +147,18 @@ def test_hybrid_limits(spark):
 def test_grid():
     assert len(all_configs()) == 27 and len(legal_configs()) == 19
     assert [c.clusterer for c in legal_configs()].count("tri_stage") == 1
+
+
+def test_ablations_have_a_run_without_the_query_context(spark, monkeypatch):
+    from sensegroup.plans import workloads
+
+    seen = []
+
+    def stages(self, cfg, context="sibling"):
+        seen.append(context)
+        return self.spark.createDataFrame([(0, 1, 1, 3)], "query_id long, item_id long, cluster_id long, stage int")
+
+    monkeypatch.setattr(workloads.Study, "stages", stages)
+    table = workloads.w41_ablations(spark, "/root/testdata/sf0.001")
+    assert {"no query context", "stages (1, 2, 3)", "no list rule"} <= {r.method for r in table.select("method").distinct().collect()}
+    assert seen.count("sibling_image") == 1
