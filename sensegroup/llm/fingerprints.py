@@ -13,6 +13,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
 from .common import materialize, partitions, spread, text_chunks
+from .components import connected
+from .near_dups import CHUNK_MEMBERS, VALUES, _within
 from .shingles import shingle_hashes
 
 PERMUTATIONS = 128
@@ -149,10 +151,14 @@ def fingerprint_edits(docs: DataFrame, n: int = PERMUTATIONS, words: int = SHING
 
 
 def near_pairs(docs: DataFrame, least: float = 0.8, n: int = PERMUTATIONS, words: int = SHINGLE_WORDS) -> DataFrame:
-    """doc_id, near_id (the smaller one), jaccard: every document with the first document of each band
-    bucket it shares, verified on the full shingle sets; equal texts count as well.
-
-    Each bucket gives one pair for each member, so a large group gives a star, not all pairs.
+    """doc_id, near_id (the smaller one), jaccard: pairs verified on the full shingle sets, such that documents
+    hang together by them as by all pairs of ``least`` and more; equal texts count as well.
+
+    Documents that share a band bucket, directly or through others, form a
+    cluster. Each bucket's members are first compared with its first document;
+    what that leaves apart from the largest part of a cluster is then compared
+    with the whole cluster, in chunks (:func:`near_dups._within`). So a large
+    group gives about one pair for each member, not all pairs.
     """
 
     def band(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -167,16 +173,43 @@ def near_pairs(docs: DataFrame, least: float = 0.8, n: int = PERMUTATIONS, words
     plain = docs.select("doc_id", "text").filter("doc_id IS NOT NULL AND text IS NOT NULL")
     rows = materialize(plain.mapInArrow(band, "doc_id long, band int, key long"), "bands")
     first = rows.groupBy("band", "key").agg(F.min("doc_id").alias("near_id"), F.count("*").alias("n")).filter("n > 1").drop("n")
-    pairs = rows.join(first, ["band", "key"]).filter("doc_id > near_id").select("doc_id", "near_id").distinct()
+    pairs = materialize(rows.join(first, ["band", "key"]).filter("doc_id > near_id").select("doc_id", "near_id").distinct(), "stars")
+    clusters = materialize(connected(pairs.toDF("b", "a")).withColumnRenamed("component", "cluster"), "clusters")
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in text_chunks(batches, "text"):
             hashes, cuts = shingle_hashes(part.column("text"), words)
-            made = [np.unique(hashes[a:b]).view(np.int64) for a, b in zip(cuts, cuts[1:], strict=False)]
-            yield pa.record_batch([part.column("doc_id"), pa.array(made, pa.list_(pa.int64()))], ["doc_id", "shingles"])
-
-    members = plain.mapInArrow(sets, "doc_id long, shingles array<long>")
-    joined = pairs.join(members.withColumnRenamed("shingles", "a"), "doc_id").join(members.select(F.col("doc_id").alias("near_id"), F.col("shingles").alias("b")), "near_id")
-    both = F.size(F.array_intersect("a", "b"))
-    judged = joined.withColumn("jaccard", both / (F.size("a") + F.size("b") - both))
-    return judged.filter(F.col("jaccard") >= least).select("doc_id", "near_id", "jaccard")
+            made = [np.unique(hashes[a:b]) for a, b in zip(cuts, cuts[1:], strict=False)]
+            marks = signatures(part.column("text"), VALUES, words).astype(np.uint8)
+            yield pa.record_batch(
+                [part.column("node"), pa.array([len(m) for m in made], pa.int64()), pa.array([m.tobytes() for m in marks], pa.binary()), pa.array([m.tobytes() for m in made], pa.binary())],
+                ["node", "n_shingles", "marks", "shingles"],
+            )
+
+    wanted = plain.withColumnRenamed("doc_id", "node").join(clusters.select("node").hint("merge"), "node")  # nodes grow with the input: never broadcast
+    members = materialize(wanted.mapInArrow(sets, "node long, n_shingles long, marks binary, shingles binary").dropDuplicates(["node"]), "sets")
+
+    def judge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in batches:
+            both = [len(np.intersect1d(np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64), assume_unique=True)) for x, y in zip(*(part.column(c).to_pylist() for c in ("x", "y")), strict=True)]
+            n = part.column("n").to_numpy()
+            yield pa.record_batch([part.column("doc_id"), part.column("near_id"), pa.array(np.array(both, np.int64) / (n - np.array(both, np.int64)))], ["doc_id", "near_id", "jaccard"])
+
+    def judged(found: DataFrame) -> DataFrame:
+        x = members.select(F.col("node").alias("doc_id"), F.col("shingles").alias("x"), F.col("n_shingles").alias("n_x"))
+        y = members.select(F.col("node").alias("near_id"), F.col("shingles").alias("y"), F.col("n_shingles").alias("n_y"))
+        joined = found.join(x, "doc_id").join(y, "near_id").select("doc_id", "near_id", "x", "y", (F.col("n_x") + F.col("n_y")).alias("n"))
+        return joined.mapInArrow(judge, "doc_id long, near_id long, jaccard double").filter(F.col("jaccard") >= least)
+
+    near = materialize(judged(pairs), "near-first")
+    linked = connected(near.select(F.col("near_id").alias("a"), F.col("doc_id").alias("b")))
+    labelled = clusters.join(linked, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    shares = labelled.groupBy("cluster", "component").agg(F.count("*").alias("n"))
+    split = shares.groupBy("cluster").agg(F.max_by("component", F.struct("n", -F.col("component"))).alias("major"), F.sum("n").alias("members"), F.count("*").alias("parts")).filter("parts > 1")
+    chunks = F.ceil(F.col("members") / CHUNK_MEMBERS).cast("int")
+    here = F.array(F.struct(F.pmod(F.xxhash64("node"), chunks).cast("int").alias("chunk"), F.lit(False).alias("probe")))
+    everywhere = F.transform(F.sequence(F.lit(0), chunks - 1), lambda i: F.struct(i.alias("chunk"), F.lit(True).alias("probe")))
+    places = F.explode(F.when(F.col("component") == F.col("major"), here).otherwise(everywhere))
+    apart = labelled.join(split, "cluster").select("node", "cluster", "component", places.alias("place")).select("node", "cluster", "component", "place.*")
+    rest = _within(apart.join(members.hint("merge"), "node"), 100 * least)
+    return near.unionByName(judged(rest.select(F.col("b").alias("doc_id"), F.col("a").alias("near_id")).distinct())).distinct()

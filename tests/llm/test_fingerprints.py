@@ -1,4 +1,5 @@
 import hashlib
+import random
 
 from sensegroup.llm import fingerprints
 
@@ -41,3 +42,16 @@ def test_likeness_and_verified_pairs(spark):
     for (a, b), j in pairs.items():
         assert abs(len(sets[a] & sets[b]) / len(sets[a] | sets[b]) - j) < 1e-9
     assert len({a for a, _ in pairs}) > 30
+
+
+def test_pairs_behind_unlike_leaders_are_found(spark):
+    base = [f"c{i}" for i in range(1000)]
+    rng = random.Random(3)
+    words = {d: rng.sample(base, 780) + [f"d{d}x{i}" for i in range(20)] for d in range(60)}
+    words |= {100: base[50:], 101: base[:-50]}  # alike, but some smaller id unlike both is in each bucket they share
+    docs = spark.createDataFrame([(d, " ".join(w)) for d, w in words.items()], "doc_id long, text string")
+    sets = {d: set(w) for d, w in words.items()}
+    want = {(b, a) for a in sets for b in sets if a < b and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
+    assert want == {(101, 100)}
+    got = {(r.doc_id, r.near_id): r.jaccard for r in fingerprints.near_pairs(docs, words=1).collect()}
+    assert got == {(101, 100): 0.9}
