@@ -76,7 +76,7 @@ def labelled_samples(docs: DataFrame, sample_docs: int, n_random: int) -> DataFr
     text = F.col("text")
     for pattern, _, _ in PATTERNS.values():
         text = F.regexp_replace(text, HINTS["hex"] + "+" if pattern == PATTERNS["hex"][0] else pattern, " ")
-    words = F.slice(F.regexp_extract_all(text, F.lit(r"[A-Za-z]{3,}"), F.lit(0)), 1, 2000)
+    words = F.regexp_extract_all(text, F.lit(r"[A-Za-z]{3,}"), F.lit(0))
     joined = F.transform(F.sequence(F.lit(1), F.greatest(F.size("words") - 1, F.lit(1))), lambda i: F.array_join(F.slice(F.col("words"), i, 2), "_"))
     names = chosen.select(words.alias("words")).filter(F.size("words") > 1).select(F.lit(0).alias("random"), F.explode(joined).alias("sample"))
     return randoms.unionByName(names)
@@ -118,12 +118,19 @@ def markov_spans(text: Column, model: list[float], least_score: float) -> Column
     return F.when(text.rlike(CANDIDATE_HINT), kept).otherwise(F.array().cast(SPANS))
 
 
+def covered(span: Column, spans: Column) -> Column:
+    """Whether ``spans``, in order of their starts, cover the whole span together."""
+    reach = F.aggregate(spans, span["start"], lambda at, b: F.when((b["start"] <= at) & (b["end"] > at), b["end"]).otherwise(at))
+    return reach >= span["end"]
+
+
 def scan_secrets(docs: DataFrame, sample_docs: int = 2000, n_random: int = 4000, least_score: float = 12.0, model: list[float] | None = None) -> DataFrame:
     """``docs`` with the columns base_spans and all_spans (arrays of start, kind, end in code points).
 
     Base spans are the leftmost non-overlapping matches of each fixed pattern
     whose measured part is long enough; the model adds candidate strings with a
-    log-likelihood ratio of ``least_score`` or more that overlap no base span.
+    log-likelihood ratio of ``least_score`` or more that base spans do not cover
+    wholly, so its spans may overlap base spans.
     The model is fitted on about ``sample_docs`` documents and ``n_random``
     drawn strings; every whole text is scanned. Null and empty texts have no
     spans, repeated rows are scanned each, an empty table gives an empty result.
@@ -131,8 +138,8 @@ def scan_secrets(docs: DataFrame, sample_docs: int = 2000, n_random: int = 4000,
     model = model or train_markov(labelled_samples(docs.select("doc_id", "text"), sample_docs, n_random))
     text = F.coalesce(F.col("text"), F.lit(""))
     found = docs.withColumn("base_spans", base_spans(text)).withColumn("markov_spans", markov_spans(text, model, least_score))
-    apart = F.filter("markov_spans", lambda m: ~F.exists("base_spans", lambda b: (b["start"] < m["end"]) & (m["start"] < b["end"])))
-    return found.withColumn("all_spans", F.array_sort(F.concat("base_spans", apart))).drop("markov_spans")
+    more = F.filter("markov_spans", lambda m: ~covered(m, F.col("base_spans")))
+    return found.withColumn("all_spans", F.array_sort(F.concat("base_spans", more))).drop("markov_spans")
 
 
 def written(spans: Column) -> Column:
