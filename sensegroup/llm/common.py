@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import uuid
 from collections.abc import Iterator
 
@@ -9,10 +10,15 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 #: Word separators: space and the ASCII controls 9 to 13.
 WORD = r"[^\x20\x09-\x0D]+"
 CHUNK_BYTES = 1 << 20
+#: Longer words are hashed by a real digest: different long strings with equal polynomial hashes are easily made.
+LONG_WORD = 64
+#: A key is hot if it holds more rows than these and more than one part of so many of all rows.
+HOT_ROWS, HOT_KEYS = 256, 1000
 
 
 def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFrame:
@@ -21,8 +27,10 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or one of our own where it is unset."""
+    """The folder that driver and executors share, from spark.checkpoint.dir; a local session may do without, a cluster may not."""
     at = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    if not at and spark.sparkContext.master != "local" and not spark.sparkContext.master.startswith("local["):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
     return at or "file:///tmp/checkpoints/sensegroup"
 
 
@@ -45,6 +53,18 @@ def spread(df: DataFrame, *keys: str) -> DataFrame:
     return df.repartition(partitions(df.sparkSession), *keys)
 
 
+def join_counted(rows: DataFrame, values: DataFrame, keys: list[str], n: str, total: int) -> DataFrame:
+    """``rows`` with the columns of ``values``, which has one row for each key and in ``n`` how many rows share it.
+
+    Keys that hold more than a thousandth of ``total`` rows go by broadcast, so
+    that none gathers in one task; there are fewer than a thousand of them
+    (times the rows' multiple of ``total``). The others go by a shuffle.
+    """
+    hot = F.col(n) > max(HOT_ROWS, total // HOT_KEYS)
+    often, rarely = F.broadcast(values.filter(hot)), values.filter(~hot)
+    return rows.join(often, keys).unionByName(rows.join(often.select(*keys), keys, "left_anti").join(rarely.hint("merge"), keys))
+
+
 def text_chunks(batches: Iterator[pa.RecordBatch], column: str, limit: int = CHUNK_BYTES) -> Iterator[pa.RecordBatch]:
     """Slices of the batches with about ``limit`` bytes of text each; a longer text comes alone."""
     for batch in batches:
@@ -122,6 +142,14 @@ def span_hashes(symbols: np.ndarray, starts: np.ndarray, ends: np.ndarray, base:
     return mix(h + (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 
 
+def word_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """64-bit hash of every word of the bytes."""
+    h = span_hashes(data, starts, ends)
+    for i in np.flatnonzero(ends - starts > LONG_WORD):
+        h[i] = int.from_bytes(hashlib.blake2b(data[starts[i] : ends[i]].tobytes(), digest_size=8).digest(), "little")
+    return h
+
+
 def ragged(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     """Indices start, start+1, ... of every span, one after the other."""
     total = int(lengths.sum())

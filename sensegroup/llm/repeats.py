@@ -7,11 +7,13 @@ serve goes to a task by the anchor's hash; there a resolver (doubling of names,
 or a suffix array) says which windows occur earlier. Rows that would gather in
 one task because a passage is frequent are settled before they are sent: of
 equal things in one batch only the first is sent, the others are known to be
-repeats.
+repeats. Hashes only bring candidates together: what decides is the text itself
+or, for copies of whole documents, a SHA-256 of their bytes.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
@@ -47,6 +49,15 @@ class Symbols:
         starts, ends, cuts = word_spans(data, offsets)
         return span_hashes(data, starts, ends), cuts, data, starts, ends
 
+    def exact(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Symbols that are equal only where the bytes or words are, and where each text's begin (one more at the end)."""
+        data, offsets = utf8(pa.array(texts, pa.binary()))
+        if not self.words:
+            return data, offsets
+        words = [t.split() for t in texts]
+        flat = pa.array([w for some in words for w in some], pa.binary())
+        return flat.dictionary_encode().indices.to_numpy().astype(np.int64), np.concatenate([[0], np.cumsum([len(w) for w in words])])
+
 
 def gram_hashes(symbols: np.ndarray, n: int, base: int = 0x8B8B8B8B3C6EF373) -> np.ndarray:
     up, down = _powers(base, len(symbols))
@@ -83,6 +94,9 @@ def anchors(symbols: np.ndarray, cuts: np.ndarray, kind: Symbols) -> tuple[np.nd
 ANCHOR = np.dtype([("hash", "<u8"), ("doc", "<i8"), ("at", "<i4"), ("again", "u1")])
 PLACE = np.dtype([("doc", "<i8"), ("at", "<i4"), ("n", "<i4")])
 PIECE = np.dtype([("hash", "<u8"), ("doc", "<i8"), ("at", "<i4"), ("size", "<i4")])
+DIGEST = ("d0", "d1", "d2", "d3")
+WHOLE = np.dtype([*((d, "<u8") for d in DIGEST), ("doc", "<i8")])
+ANCHORS, PLACES, WHOLES = 0, 1, 2  # kinds of packs; pieces of text are of the first kind
 WHOLE_TEXT = -1  # as a place: the text is a copy of an earlier document's
 PACK = "share int, kind int, rows binary, content binary"
 
@@ -109,6 +123,25 @@ def batch(packs: list[tuple[int, int, bytes, bytes]]) -> pa.RecordBatch:
     return pa.record_batch([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], ["share", "kind", "rows", "content"])
 
 
+def by_share(packs: DataFrame, work: Callable[[list[tuple]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
+    """``work`` on the packs (kind, rows, content) of one share at a time; packs come sorted, so only one share is held."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[tuple] = []
+        now = None
+        for part in batches:
+            for share, *pack in zip(*(part.column(c).to_pylist() for c in ("share", "kind", "rows", "content")), strict=True):
+                if share != now and held:
+                    yield from work(held)
+                    held = []
+                now = share
+                held.append(tuple(pack))
+        if held:
+            yield from work(held)
+
+    return spread(packs, "share").sortWithinPartitions("share").mapInArrow(run, schema)
+
+
 def unrepeated(ids: np.ndarray, rows: np.ndarray) -> np.ndarray:
     """The rows without repeats that come from repeated ids."""
     return np.unique(rows) if len(np.unique(ids)) < len(ids) else rows
@@ -140,19 +173,24 @@ def _find_anchors(docs: DataFrame, kind: Symbols, shares: int) -> DataFrame:
             h, doc, at, _, _ = anchors(symbols, cuts, kind)
             rows = np.zeros(len(h), ANCHOR)
             rows["hash"], rows["doc"], rows["at"] = h, ids[doc], at - cuts[doc]
-            offsets = utf8(part.column("text"))[1]
-            long = np.flatnonzero(np.diff(cuts) >= kind.window)
-            whole = np.zeros(len(long), ANCHOR)
-            whole["hash"], whole["doc"], whole["at"] = span_hashes(data, offsets[long], offsets[long + 1], 0x6C62272E07BB0143), ids[long], WHOLE_TEXT
-            packs: list = []
-            for r in (unrepeated(ids, rows), unrepeated(ids, whole)):
-                first, size = least_of(r["doc"], r["at"], by=[r["hash"]])
-                r["again"] = size > 1
-                packs += packed(share_of_hash(r["hash"][first], shares), r[first], 0)
-                known = np.zeros(int((~first).sum()), PLACE)
-                known["doc"], known["at"] = r["doc"][~first], r["at"][~first]
-                packs += packed(share_of_doc(known["doc"], shares), known, 1)
-            yield batch(packs)
+            texts, long = part.column("text").cast(pa.binary()), np.flatnonzero(np.diff(cuts) >= kind.window)
+            whole = np.zeros(len(long), WHOLE)
+            digests = np.frombuffer(b"".join(hashlib.sha256(texts[int(i)].as_buffer()).digest() for i in long), "<u8").reshape(-1, 4)
+            for k, d in enumerate(DIGEST):
+                whole[d] = digests[:, k]
+            whole["doc"] = ids[long]
+            rows, whole = unrepeated(ids, rows), unrepeated(ids, whole)
+            first, size = least_of(rows["doc"], rows["at"], by=[rows["hash"]])
+            rows["again"] = size > 1
+            packs = [*packed(share_of_hash(rows["hash"][first], shares), rows[first], ANCHORS)]
+            known = np.zeros(int((~first).sum()), PLACE)
+            known["doc"], known["at"] = rows["doc"][~first], rows["at"][~first]
+            first, _ = least_of(whole["doc"], by=[whole[d] for d in DIGEST])
+            packs += packed(share_of_hash(whole["d0"][first], shares), whole[first], WHOLES)
+            copies = np.zeros(int((~first).sum()), PLACE)
+            copies["doc"], copies["at"] = whole["doc"][~first], WHOLE_TEXT
+            known = np.concatenate([known, copies])
+            yield batch([*packs, *packed(share_of_doc(known["doc"], shares), known, PLACES)])
 
     return docs.mapInArrow(find, PACK)
 
@@ -160,42 +198,29 @@ def _find_anchors(docs: DataFrame, kind: Symbols, shares: int) -> DataFrame:
 def _settle_anchors(packs: DataFrame, shares: int) -> DataFrame:
     """Places of anchors that occur twice at least, by document; and the documents that copy an earlier one whole."""
 
-    def settle(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, through = [], []
-        for part in batches:
-            for share, kind, rows in zip(*(part.column(c).to_pylist() for c in ("share", "kind", "rows")), strict=True):
-                (held if kind == 0 else through).append(rows if kind == 0 else (share, 1, rows, b""))
-            if len(through) > 4096:
-                yield batch(through)
-                through = []
-        rows = np.frombuffer(b"".join(held), ANCHOR)
-        del held
-        whole = rows["at"] == WHOLE_TEXT
-        for r, copies in ((rows[~whole], False), (rows[whole], True)):
-            order = np.argsort(r["hash"], kind="stable")
-            r = r[order]
-            new = np.concatenate([[True], r["hash"][1:] != r["hash"][:-1]]) if len(r) else np.zeros(0, bool)
-            group = np.cumsum(new) - 1
-            if copies:
-                least = np.full(int(new.sum()), np.iinfo(np.int64).max)
-                np.minimum.at(least, group, r["doc"])
-                r = r[r["doc"] > least[group]]
-            elif len(r):
-                r = r[(np.bincount(group)[group] > 1) | np.bincount(group, r["again"])[group].astype(bool)]
-            out = np.zeros(len(r), PLACE)
-            out["doc"], out["at"] = r["doc"], r["at"]
-            through += packed(share_of_doc(out["doc"], shares), out, 1)
-        yield batch(through)
-
-    return spread(packs, "share").mapInArrow(settle, PACK)
+    def settle(held: list[tuple]) -> Iterator[pa.RecordBatch]:
+        through = [(rows, b"") for kind, rows, _ in held if kind == PLACES]
+        r = np.frombuffer(b"".join(rows for kind, rows, _ in held if kind == ANCHORS), ANCHOR)
+        r = r[np.argsort(r["hash"], kind="stable")]
+        group = np.cumsum(np.concatenate([[True], r["hash"][1:] != r["hash"][:-1]])) - 1 if len(r) else np.zeros(0, np.int64)
+        r = r[(np.bincount(group)[group] > 1) | np.bincount(group, r["again"])[group].astype(bool)] if len(r) else r
+        whole = np.frombuffer(b"".join(rows for kind, rows, _ in held if kind == WHOLES), WHOLE)
+        whole = np.unique(whole)
+        first, _ = least_of(whole["doc"], by=[whole[d] for d in DIGEST])
+        out = np.zeros(len(r) + int((~first).sum()), PLACE)
+        out["doc"] = np.concatenate([r["doc"], whole["doc"][~first]])
+        out["at"] = np.concatenate([r["at"], np.full(int((~first).sum()), WHOLE_TEXT)])
+        known = np.concatenate([out, *(np.frombuffer(rows, PLACE) for rows, _ in through)])
+        yield batch([*packed(share_of_doc(known["doc"], shares), known, PLACES)])
+
+    return by_share(packs, settle, PACK)
 
 
 def _by_document(packs: DataFrame, name: str) -> DataFrame:
     """One row for each document, its places together."""
 
-    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [r for part in batches for r in part.column("rows").to_pylist()]
-        rows = np.frombuffer(b"".join(held), PLACE)
+    def gather(held: list[tuple]) -> Iterator[pa.RecordBatch]:
+        rows = np.frombuffer(b"".join(rows for _, rows, _ in held), PLACE)
         rows = rows[np.lexsort((rows["at"], rows["doc"]))]
         cuts = np.flatnonzero(np.concatenate([[True], np.diff(rows["doc"]) != 0, [True]])) if len(rows) else np.zeros(1, int)
         for i in range(0, len(cuts) - 1, 10_000):
@@ -203,7 +228,7 @@ def _by_document(packs: DataFrame, name: str) -> DataFrame:
             blobs = [rows[a:b].tobytes() for a, b in zip(some, some[1:], strict=False)]
             yield pa.record_batch([pa.array(rows["doc"][some[:-1]]), pa.array(blobs, pa.binary())], ["doc_id", name])
 
-    return spread(packs, "share").mapInArrow(gather, f"doc_id long, {name} binary")
+    return by_share(packs, gather, f"doc_id long, {name} binary")
 
 
 def _cut_pieces(docs: DataFrame, kind: Symbols, shares: int) -> DataFrame:
@@ -235,10 +260,9 @@ def _cut_pieces(docs: DataFrame, kind: Symbols, shares: int) -> DataFrame:
             later = ~sent & ((rows["doc"] != least[same, 0]) | (rows["at"] != least[same, 1]))
             again = np.zeros(int(later.sum()), PLACE)
             again["doc"], again["at"], again["n"] = rows["doc"][later], rows["at"][later], (last - first + 1)[later]
-            packs = [*packed(share_of_hash(h[sent], shares), rows[sent], 0, [c for c, s in zip(content, sent, strict=True) if s])]
-            for r in (known, again):
-                packs += packed(share_of_doc(r["doc"], shares), r, 1)
-            yield batch(packs)
+            packs = [*packed(share_of_hash(h[sent], shares), rows[sent], ANCHORS, [c for c, s in zip(content, sent, strict=True) if s])]
+            known = np.concatenate([known, again])
+            yield batch([*packs, *packed(share_of_doc(known["doc"], shares), known, PLACES)])
 
     return docs.mapInArrow(cut, PACK)
 
@@ -246,23 +270,14 @@ def _cut_pieces(docs: DataFrame, kind: Symbols, shares: int) -> DataFrame:
 def _resolve(packs: DataFrame, kind: Symbols, resolver: Callable, shares: int) -> DataFrame:
     """Runs of windows that occur earlier, by document."""
 
-    def resolve(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held, through = [], []
-        for part in batches:
-            for share, k, rows, body in zip(*(part.column(c).to_pylist() for c in ("share", "kind", "rows", "content")), strict=True):
-                if k:
-                    through.append((share, 1, rows, b""))
-                else:
-                    held.append((np.frombuffer(rows, PIECE), body))
-            if len(through) > 4096:
-                yield batch(through)
-                through = []
-        every = np.concatenate([r for r, _ in held]) if held else np.zeros(0, PIECE)
+    def resolve(held: list[tuple]) -> Iterator[pa.RecordBatch]:
+        known = [np.frombuffer(rows, PLACE) for k, rows, _ in held if k == PLACES]
+        packs = [(np.frombuffer(rows, PIECE), body) for k, rows, body in held if k != PLACES]
+        every = np.concatenate([r for r, _ in packs]) if packs else np.zeros(0, PIECE)
         pieces: list[bytes] = []
-        for r, body in held:
+        for r, body in packs:
             text, ends = zstandard.decompress(body) if body else b"", np.cumsum(r["size"])
             pieces += [text[b - n : b] for b, n in zip(ends.tolist(), r["size"].tolist(), strict=True)]
-        del held
         turns = max(1, int(every["size"].sum()) // RESOLVED_AT_ONCE)
         turn = (every["hash"] >> np.uint64(8)) % np.uint64(turns)
         order, found = np.argsort(turn, kind="stable"), [np.zeros(0, PLACE)]
@@ -272,7 +287,7 @@ def _resolve(packs: DataFrame, kind: Symbols, resolver: Callable, shares: int) -
             rows, content = every[some], [pieces[i] for i in some]
             _, keep = np.unique(np.stack([rows["doc"], rows["at"]]), axis=1, return_index=True)  # also sorts by place
             rows = rows[keep]
-            symbols, cuts, *_ = kind.read(pa.array([content[i] for i in keep], pa.binary()))
+            symbols, cuts = kind.exact([content[i] for i in keep])
             again = resolver(symbols, cuts, kind.window)
             edge = np.diff(np.concatenate([[0], again.astype(np.int8), [0]]))
             begin, end = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
@@ -280,10 +295,10 @@ def _resolve(packs: DataFrame, kind: Symbols, resolver: Callable, shares: int) -
             out = np.zeros(len(begin), PLACE)
             out["doc"], out["at"], out["n"] = rows["doc"][owner], rows["at"][owner] + begin - cuts[owner], end - begin
             found.append(out)
-        out = np.concatenate(found)
-        yield batch([*through, *packed(share_of_doc(out["doc"], shares), out, 1)])
+        out = np.concatenate([*known, *found])
+        yield batch([*packed(share_of_doc(out["doc"], shares), out, PLACES)])
 
-    return spread(packs, "share").mapInArrow(resolve, PACK)
+    return by_share(packs, resolve, PACK)
 
 
 def earlier_windows(docs: DataFrame, kind: Symbols, resolver: Callable) -> DataFrame:
