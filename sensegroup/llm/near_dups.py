@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import math
 from collections.abc import Iterator
 
@@ -10,15 +11,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize, mix, spread, text_chunks
+from .common import join_counted, materialize, mix, spread, text_chunks
 from .components import connected
 from .shingles import distinct, shingle_hashes
 
 VALUES, BAND_ROWS = 128, 4
 #: Chance that a pair just at the threshold shares no band, and deviations by which an estimate may fall short.
 MISSED, DEVIATIONS = 1e-6, 4.0
-#: Members of one cluster that are compared in one task.
-CHUNK_MEMBERS = 4096
+#: Members of one group that are compared in one task, and shingles that these may have together.
+CHUNK_MEMBERS, CHUNK_SHINGLES = 4096, 1 << 22
 NOT_SET = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
@@ -64,18 +65,18 @@ def band_count(share: float) -> int:
 
 
 def _signed(docs: DataFrame, words: int, bands: int) -> DataFrame:
-    """doc_id, n_shingles, two hashes of the whole set, the keys of the bands, and a byte of each value."""
+    """doc_id, n_shingles, two halves of a digest of the whole set, the keys of the bands, and a byte of each value."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in text_chunks(batches, "text"):
             hashes, cuts = distinct(*shingle_hashes(part.column("text"), words, lower=True))
             n, full = np.diff(cuts), np.flatnonzero(np.diff(cuts))
-            whole = np.zeros((2, len(n)), np.uint64)
+            whole = np.zeros((len(n), 2), np.int64)
             keys, marks = [[]] * len(n), [b""] * len(n)
             if len(full):
                 begin = cuts[:-1][full]
-                whole[0, full] = np.add.reduceat(mix(hashes), begin)
-                whole[1, full] = np.add.reduceat(mix(hashes ^ np.uint64(0xA5A5A5A55A5A5A5A)), begin)
+                for at in full:
+                    whole[at] = np.frombuffer(hashlib.sha256(hashes[cuts[at] : cuts[at + 1]]).digest()[:16], np.int64)
                 values = superminhash(hashes, np.append(begin, cuts[-1]))
                 key = np.zeros((len(full), bands), np.uint64)
                 for k in range(BAND_ROWS):
@@ -84,7 +85,7 @@ def _signed(docs: DataFrame, words: int, bands: int) -> DataFrame:
                 for at, k, v in zip(full, key.view(np.int64), small, strict=True):
                     keys[at], marks[at] = k, v.tobytes()
             yield pa.record_batch(
-                [part.column("doc_id"), pa.array(n), pa.array(whole[0].view(np.int64)), pa.array(whole[1].view(np.int64)), pa.array(keys, pa.list_(pa.int64())), pa.array(marks, pa.binary())],
+                [part.column("doc_id"), pa.array(n), pa.array(whole[:, 0]), pa.array(whole[:, 1]), pa.array(keys, pa.list_(pa.int64())), pa.array(marks, pa.binary())],
                 ["doc_id", "n_shingles", "hash_a", "hash_b", "bands", "marks"],
             )
 
@@ -175,6 +176,37 @@ def _within(members: DataFrame, percent: int) -> DataFrame:
     return dealt.mapInArrow(join, "a long, b long")
 
 
+def _chunks(members, shingles):
+    """Into how many parts a group goes, so that each is bounded in members and in bytes."""
+    return F.greatest(F.ceil(members / CHUNK_MEMBERS), F.ceil(shingles / CHUNK_SHINGLES), F.lit(1)).cast("int")
+
+
+def _open_buckets(members: DataFrame, total: int) -> DataFrame:
+    """node, cluster, chunk, component, probe: the buckets (band, key) whose members hang together in several components.
+
+    A pair that no bucket holds is no candidate, so each bucket is settled for
+    itself; buckets of the same members are settled once. All members outside a
+    bucket's largest component are probes; blocks of them meet chunks of the
+    whole bucket, so what one task holds is bounded however large a bucket is.
+    """
+    mark = F.xxhash64("node").cast("decimal(38,0)")
+    parts = members.groupBy("band", "key", "component").agg(F.count("*").alias("n"), F.sum("n_shingles").alias("shingles"), F.sum(mark).alias("mark"))
+    buckets = parts.groupBy("band", "key").agg(
+        F.max_by("component", F.struct("n", -F.col("component"))).alias("major"), F.sum("n").alias("held"), F.count("*").alias("parts"),
+        F.sum("mark").alias("mark"), _chunks(F.sum("n"), F.sum("shingles")).alias("chunks"),
+        _chunks(F.sum("n") - F.max("n"), F.sum("shingles") - F.max_by("shingles", "n")).alias("blocks"),
+    ).filter("parts > 1 AND held > 2").dropDuplicates(["held", "mark"])
+    rows = join_counted(members.select("node", "component", "band", "key"), buckets, ["band", "key"], "held", total)
+    every = lambda n: F.sequence(F.lit(0), n - 1)
+    of = lambda n, salt: F.pmod(F.xxhash64("node", F.lit(salt)), n).cast("int")
+    cell = lambda chunk, block, probe: F.struct((chunk * F.col("blocks") + block).alias("chunk"), F.lit(probe).alias("probe"))
+    held = F.transform(every(F.col("blocks")), lambda b: cell(of(F.col("chunks"), 1), b, False))
+    asks = F.transform(every(F.col("chunks")), lambda c: cell(c, of(F.col("blocks"), 2), True))
+    places = F.explode(F.when(F.col("component") == F.col("major"), held).otherwise(F.concat(held, asks))).alias("place")
+    named = F.xxhash64("band", "key", F.lit(3)).alias("cluster")
+    return rows.select("node", "component", named, places).select("node", "cluster", "place.chunk", "component", "place.probe")
+
+
 def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id and kept for every row of ``docs`` (doc_id, text).
 
@@ -190,8 +222,9 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     pairs whose signatures come within four deviations of the threshold are
     verified, until all that is linked is joined. In a larger cluster all
     members of a bucket are first verified against one leader, the member that
-    shares most buckets; what is left apart from the largest component is then
-    compared with the whole cluster in chunks. No group's pairs are all emitted.
+    shares most buckets; buckets that still hold several components are then
+    settled each for itself (:func:`_open_buckets`). No group's pairs are all
+    emitted, and no key that holds many rows is joined by a shuffle.
 
     Null texts are empty; a row with a null id has a null component and is
     kept; repeated rows stay repeated; rows of one id with different texts
@@ -200,34 +233,30 @@ def near_duplicates(docs: DataFrame, words: int = 5, percent: int = 80) -> DataF
     share, bands = percent / 100, band_count(percent / 100)
     signed = materialize(_signed(docs, words, bands), "signed")
     sets_of = signed.filter("n_shingles > 0 AND doc_id IS NOT NULL")
-    nodes = sets_of.groupBy("hash_a", "hash_b").agg(F.min("doc_id").alias("node"))
-    placed = materialize(sets_of.join(nodes, ["hash_a", "hash_b"]).select("doc_id", "n_shingles", "node", F.when(F.col("doc_id") == F.col("node"), F.struct("bands", "marks")).alias("own")), "placed")
+    total = sets_of.count()
+    nodes = sets_of.groupBy("hash_a", "hash_b").agg(F.min("doc_id").alias("node"), F.count("*").alias("copies"))
+    own = F.when(F.col("doc_id") == F.col("node"), F.struct("bands", "marks")).alias("own")
+    placed = join_counted(sets_of, nodes, ["hash_a", "hash_b"], "copies", total).select("doc_id", "n_shingles", "node", own)
+    placed = materialize(placed, "placed")
     first = placed.filter("own IS NOT NULL").dropDuplicates(["node"])
-    rows = first.select("node", F.posexplode("own.bands").alias("band", "key"))
+    rows = first.select("node", "n_shingles", F.posexplode("own.bands").alias("band", "key"))
     sizes = rows.groupBy("band", "key").agg(F.count("*").alias("size")).filter("size > 1")
-    live = materialize(rows.join(sizes, ["band", "key"]), "buckets")
+    live = materialize(join_counted(rows, sizes, ["band", "key"], "size", total), "buckets")
     weights = live.groupBy("node").agg(F.sum("size").alias("weight"))
-    leaders = live.join(weights, "node").groupBy("band", "key").agg(F.max_by("node", F.struct("weight", -F.col("node"))).alias("leader"))
-    stars = live.join(leaders, ["band", "key"]).filter("node <> leader").select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b"))
-    stars = materialize(stars.distinct(), "stars")
-    clusters = connected(stars).withColumnRenamed("component", "cluster")
-    counts = clusters.groupBy("cluster").agg(F.count("*").alias("members"))
-    grouped = materialize(clusters.join(counts, "cluster"), "clusters")
+    leaders = live.join(weights, "node").groupBy("band", "key").agg(F.max_by("node", F.struct("weight", -F.col("node"))).alias("leader"), F.count("*").alias("held"))
+    led = join_counted(live.select("node", "band", "key"), leaders, ["band", "key"], "held", total).filter("node <> leader")
+    stars = materialize(led.select(F.least("node", "leader").alias("a"), F.greatest("node", "leader").alias("b")).distinct(), "stars")
+    clusters = connected(stars).withColumnRenamed("component", "cluster").join(first.select("node", "n_shingles"), "node")
+    counts = clusters.groupBy("cluster").agg(_chunks(F.count("*"), F.sum("n_shingles")).alias("chunks"))
+    grouped = materialize(clusters.select("node", "cluster").join(counts, "cluster"), "clusters")
     sets = _sets(docs, grouped.select("node"), words)
-    large = grouped.filter(F.col("members") > CHUNK_MEMBERS)
-    labelled, links = grouped.withColumn("component", F.col("node")), None
+    apart = grouped.filter("chunks = 1").select("node", "cluster", F.lit(0).alias("chunk"), F.col("node").alias("component"), F.lit(True).alias("probe"))
+    large, links = grouped.filter("chunks > 1"), None
     if not large.isEmpty():
         sets = materialize(sets, "sets")
         links = materialize(_verified(stars.join(large.select(F.col("node").alias("a")), "a", "left_semi"), sets, percent), "verified")
-        labelled = grouped.join(connected(links), "node", "left").withColumn("component", F.coalesce("component", "node"))
-    shares = labelled.filter(F.col("members") > CHUNK_MEMBERS).groupBy("cluster", "component").agg(F.count("*").alias("n"))
-    major = shares.groupBy("cluster").agg(F.max_by("component", F.struct("n", -F.col("component"))).alias("major"))
-    chunks = F.ceil(F.col("members") / CHUNK_MEMBERS).cast("int")
-    here = lambda probe: F.array(F.struct(F.pmod(F.xxhash64("node"), chunks).cast("int").alias("chunk"), probe.alias("probe")))
-    everywhere = F.transform(F.sequence(F.lit(0), chunks - 1), lambda i: F.struct(i.alias("chunk"), F.lit(True).alias("probe")))
-    in_large = F.when(F.col("component") == F.col("major"), here(F.lit(False))).otherwise(F.concat(here(F.lit(False)), everywhere))
-    places = F.explode(F.when(chunks == 1, here(F.lit(True))).otherwise(in_large))
-    apart = labelled.join(major, "cluster", "left").select("node", "cluster", "component", places.alias("place")).select("*", "place.*").drop("place")
+        labelled = large.select("node").join(connected(links), "node", "left").withColumn("component", F.coalesce("component", "node"))
+        apart = apart.unionByName(_open_buckets(live.join(labelled, "node"), total))
     apart = apart.join(first.select("node", "n_shingles", "own.marks"), "node").join(sets.hint("merge"), "node")
     more = materialize(_within(apart, percent), "verified-within")
     found = connected(links.union(more) if links is not None else more)

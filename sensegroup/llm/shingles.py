@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 
-from .common import span_hashes, utf8, word_spans
+from .common import span_hashes, utf8, word_hashes, word_spans
 
 
 def shingle_hashes(texts: pa.Array, size: int, lower: bool = False) -> tuple[np.ndarray, np.ndarray]:
@@ -19,7 +19,7 @@ def shingle_hashes(texts: pa.Array, size: int, lower: bool = False) -> tuple[np.
     if lower:
         data = data + ((data >= 65) & (data <= 90)) * np.uint8(32)
     starts, ends, words = word_spans(data, offsets)
-    hashes = span_hashes(data, starts, ends)
+    hashes = word_hashes(data, starts, ends)
     counts = np.diff(words)
     shingles = np.where(counts >= size, counts - size + 1, np.minimum(counts, 1))
     cuts = np.concatenate([[0], np.cumsum(shingles)])

@@ -47,7 +47,7 @@ def test_every_component_against_brute_force(spark):
         assert got == brute(rows, words, percent)
 
 
-@pytest.mark.parametrize("chunk", [4096, 16])
+@pytest.mark.parametrize("chunk", [4096, 16, 5])
 def test_hard_groups(spark, monkeypatch, chunk):
     monkeypatch.setattr(near_dups, "CHUNK_MEMBERS", chunk)
     rng = np.random.default_rng(2)
