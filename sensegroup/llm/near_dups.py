@@ -19,7 +19,7 @@ VALUES, BAND_ROWS = 128, 4
 #: Chance that a pair just at the threshold shares no band, and deviations by which an estimate may fall short.
 MISSED, DEVIATIONS = 1e-6, 4.0
 #: Members of one group that are compared in one task, and shingles that these may have together.
-CHUNK_MEMBERS, CHUNK_SHINGLES = 4096, 1 << 22
+CHUNK_MEMBERS, CHUNK_SHINGLES = 512, 1 << 22
 NOT_SET = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 

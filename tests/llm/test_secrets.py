@@ -60,3 +60,52 @@ def test_model_reads_whole_sampled_documents(spark):
     docs = spark.createDataFrame([(1, "word " * 3000 + "last item")], SCHEMA)
     samples = secrets.labelled_samples(docs, 10, 1)
     assert samples.filter("sample = 'last_item'").count() == 1 and samples.filter("random = 0").count() == 3001
+
+
+def test_long_tokens_and_many_matches_take_time_in_proportion(spark):
+    import base64
+    import random
+    import time
+
+    blob = base64.b64encode(random.Random(1).randbytes(750_000)).decode()
+    many = " ".join(f"{i:x}".zfill(16) for i in range(100_000))
+    texts = [blob, many, "A1b2" * 250_000, "é﻿" + "\x01\x02 token=abcdefghijkl﻿" * 20_000]
+    docs = spark.createDataFrame([(i, t, len(t)) for i, t in enumerate(texts)], SCHEMA + ", n_chars int")
+    model = secrets.train_markov(secrets.labelled_samples(spark.createDataFrame([(9, "some ordinary words " * 50)], SCHEMA), 10, 500))
+    begun = time.time()
+    rows = {r.doc_id: r for r in secrets.scan_secrets(docs, model=model).withColumn("s", secrets.written(secrets.F.col("base_spans"))).collect()}
+    clean = {r.doc_id: (r.text, r.n_chars) for r in secrets.redact(docs, model=model).collect()}
+    assert time.time() - begun < 60
+    for i, t in enumerate(texts):
+        assert rows[i].s == ",".join(f"{k}:{a}:{b}" for a, _, b, k in brute(t))
+    assert len(rows[1].base_spans) == 100_000 and rows[0].all_spans[-1].end == len(blob)
+    assert clean[1][0] == " ".join(["[SECRET]"] * 100_000) and clean[1][1] == len(clean[1][0])
+    assert clean[3][0] == "é﻿" + "\x01\x02 [SECRET]﻿" * 20_000
+
+
+def test_columns_with_clashing_names(spark):
+    docs = spark.createDataFrame([(1, "password: abcdefghijkl", "mine", 5, 7.0)], "doc_id long, text string, base_spans string, all_spans int, found double")
+    got = secrets.redact(docs).first()
+    assert got.asDict() == {"doc_id": 1, "text": "[SECRET]", "base_spans": "mine", "all_spans": 5, "found": 7.0}
+    scanned = secrets.scan_secrets(docs).first()
+    assert [tuple(x) for x in scanned.base_spans] == [(0, 0, 22)] and scanned.found == 7.0
+
+
+def test_uncovered_spans_against_a_plain_form(spark):
+    import random
+
+    rng = random.Random(3)
+    rows = []
+    for i in range(300):
+        base = sorted((a, rng.randrange(3), a + rng.randint(1, 12)) for a in rng.sample(range(60), rng.randint(0, 12)))
+        at, more = 0, []
+        while at < 60:
+            a = at + rng.randint(0, 8)
+            at = a + rng.randint(1, 9)
+            more.append((a, 3, at))
+        rows.append((i, base, more))
+    docs = spark.createDataFrame(rows, f"i int, base {secrets.SPANS}, more {secrets.SPANS}")
+    got = docs.select("i", "base", "more", secrets.let(secrets.F.col("base"), lambda b: secrets.uncovered(secrets.F.col("more"), b)).alias("kept")).collect()
+    for r in got:
+        points = {p for a, _, b in r.base for p in range(a, b)}
+        assert [tuple(x) for x in r.kept] == [tuple(m) for m in r.more if not set(range(m.start, m.end)) <= points]
