@@ -7,8 +7,11 @@ from pyspark.sql import functions as F
 
 from .common import WORD, materialize
 
-#: Ranges of the sampling key that a source's documents are dealt to, so that no source is sorted in one task.
-KEY_RANGES = 4096
+#: Ranges of the sampling key to each doubling of it. Keys are exponential, so whatever the qualities are, a range holds
+#: about one part in 16,000 of a source at most, and a key is one of some 250,000 ranges.
+RANGES_PER_DOUBLING = 4096
+#: Sources whose targets are broadcast; with more they are joined by a shuffle.
+MOST_SOURCES = 100_000
 
 
 def word_count(text: Column) -> Column:
@@ -48,25 +51,16 @@ def source_targets(sizes: DataFrame, weights: tuple[float, ...], max_epochs: int
     return levels.select("source", "source_size", F.round(held, 6).alias("target"))
 
 
-def plan_mix(docs: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0), max_epochs: int = 3, seed: int = 17) -> DataFrame:
-    """doc_id, source, size, source_size, target, epochs and taken for every row of ``docs``.
-
-    Size is the number of words of the whole text (null: 0). Sources stand by
-    code point, null last; weights repeat along them. A source's target is
-    reached by complete epochs (target over source size, rounded down) and by a
-    fraction: documents in the order of their exponential key, -ln(u) over
-    quality, until the next one would leave the budget's nearest prefix. So a
-    document is taken ``epochs`` or ``epochs + 1`` times and never more than
-    ``max_epochs``; u depends on id and seed, so reruns agree.
+def _planned(docs: DataFrame, weights: tuple[float, ...], max_epochs: int, seed: int, carried: list[str]) -> DataFrame:
+    """row (a struct of the carried columns), size, source_size, target, epochs, times for every row of ``docs``.
 
-    The sort is within ranges of the key, not within a source: range sums give
-    each range the words before it. Repeated rows count each for itself, ties
-    go by id, then size. Empty texts are taken with 0 words; an empty table
-    gives an empty plan. Other columns are not read.
+    Key ranges wholly before a source's budget are taken, those wholly behind
+    it are not; only the rows of the one range in which it ends are put in
+    order, so nothing else is shuffled.
     """
     key = -F.ln(draw(F.col("doc_id"), seed)) / quality(F.col("text"))
-    sized = docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), key.alias("key"))
-    nth = F.least(F.floor((1 - F.exp(-F.col("key"))) * KEY_RANGES), F.lit(KEY_RANGES - 1))
+    nth = F.floor(F.log2("key") * RANGES_PER_DOUBLING)
+    sized = docs.select(F.struct(*carried).alias("row"), F.col("doc_id").alias("id"), "source", word_count(F.col("text")).alias("size"), key.alias("key"), F.xxhash64("text").alias("tie"))
     sized = materialize(sized.withColumn("key_range", nth), "mix-sizes")
     ranges = sized.groupBy("source", "key_range").agg(F.sum("size").alias("range_size"))
     totals = source_targets(ranges.groupBy("source").agg(F.sum("range_size").alias("source_size")), weights, max_epochs)
@@ -75,39 +69,56 @@ def plan_mix(docs: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0), max_
     totals = totals.withColumn("rest", F.col("target") - F.col("epochs") * F.col("source_size"))
     before = Window.partitionBy("source").orderBy("key_range").rowsBetween(Window.unboundedPreceding, -1)
     starts = ranges.withColumn("words_before", F.coalesce(F.sum("range_size").over(before), F.lit(0)))
-    starts = starts.withColumnsRenamed({"source": "range_source", "key_range": "range_no"})
-    same = F.col("source").eqNullSafe(F.col("range_source"))
-    placed = sized.join(starts, same & (F.col("key_range") == F.col("range_no")))
-    totals = totals.withColumnRenamed("source", "total_source")
-    placed = placed.join(F.broadcast(totals), F.col("source").eqNullSafe(F.col("total_source")))
-    within = Window.partitionBy("source", "key_range").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
-    upto = F.col("words_before") + F.sum("size").over(within)
-    more = (2 * upto - F.col("size") < 2 * F.col("rest")).cast("int")
-    times = (F.col("epochs") + more).cast("long")
-    return placed.select("doc_id", "source", "size", "source_size", "target", "epochs", (times * F.col("size")).alias("taken"), times.alias("times"))
-
-
-def mix(docs: DataFrame, **options) -> DataFrame:
-    """The rows of ``docs``, all columns, each as many times as the plan takes it.
-
-    Rows of one id share a plan row of their own size; options as in :func:`plan_mix`.
+    named = lambda df: df.withColumnRenamed("source", "total_source")
+    ends = named(starts).join(totals.select(F.col("source").alias("s"), "rest"), F.col("total_source").eqNullSafe(F.col("s")))
+    # the first range that does not end within the budget; without one all of the source is taken once more
+    ends = ends.filter(F.col("words_before") + F.col("range_size") >= F.col("rest")).groupBy("total_source").agg(F.min(F.struct("key_range", "words_before")).alias("end"))
+    limits = named(totals).join(ends.withColumnRenamed("total_source", "s"), F.col("total_source").eqNullSafe(F.col("s")), "left").drop("s")
+    limits = materialize(limits, "mix-limits")
+    limits = F.broadcast(limits) if limits.count() <= MOST_SOURCES else limits
+    placed = sized.join(limits, F.col("source").eqNullSafe(F.col("total_source")))
+    inside = F.coalesce(F.col("key_range") == F.col("end.key_range"), F.lit(False))
+    whole = placed.filter(~inside).withColumn("more", F.coalesce(F.col("key_range") < F.col("end.key_range"), F.lit(True)))
+    within = Window.partitionBy("source").orderBy("key", "id", "size", "tie").rowsBetween(Window.unboundedPreceding, 0)
+    upto = F.col("end.words_before") + F.sum("size").over(within)
+    split = placed.filter(inside).withColumn("more", 2 * upto - F.col("size") < 2 * F.col("rest"))
+    every = whole.unionByName(split)
+    return every.select("row", "size", "source_size", "target", "epochs", (F.col("epochs") + F.col("more").cast("int")).cast("long").alias("times"))
+
+
+def plan_mix(docs: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0), max_epochs: int = 3, seed: int = 17) -> DataFrame:
+    """doc_id, source, size, source_size, target, epochs, taken and times for every row of ``docs``.
+
+    Size is the number of words of the whole text (null: 0). Sources stand by
+    code point, null last; weights repeat along them. A source's target is
+    reached by complete epochs (target over source size, rounded down) and by a
+    fraction: documents in the order of their exponential key, -ln(u) over
+    quality, until the next one would leave the budget's nearest prefix. So a
+    document is taken ``epochs`` or ``epochs + 1`` times and never more than
+    ``max_epochs``; u depends on id and seed, so reruns agree.
+
+    Repeated rows count each for itself, ties go by id, then size, then a hash
+    of the text. Empty texts are taken with 0 words; an empty table gives an
+    empty plan. Other columns are not read.
     """
-    plan = plan_mix(docs, **options).select(
-        F.col("doc_id").alias("plan_id"), F.col("size").alias("plan_size"), F.col("source").alias("plan_source"), F.col("times").alias("plan_times")
-    )
-    keys = ("plan_id", "plan_size", "plan_source")
-    plan = plan.groupBy(*keys).agg(F.min("plan_times").alias("plan_times"))
-    same = F.col("doc_id").eqNullSafe(F.col("plan_id")) & (word_count(F.col("text")) == F.col("plan_size")) & F.col("source").eqNullSafe(F.col("plan_source"))
-    joined = docs.join(plan, same).filter("plan_times > 0")
-    return joined.withColumn("plan_copy", F.explode(F.sequence(F.lit(1).cast("long"), "plan_times"))).select(*(docs[c] for c in docs.columns))
+    planned = _planned(docs, weights, max_epochs, seed, ["doc_id", "source"])
+    return planned.select("row.doc_id", "row.source", "size", "source_size", "target", "epochs", (F.col("times") * F.col("size")).alias("taken"), "times")
+
+
+def mix(docs: DataFrame, weights: tuple[float, ...] = (1.0, 2.0, 3.0), max_epochs: int = 3, seed: int = 17) -> DataFrame:
+    """The rows of ``docs``, all columns whatever their names, each as many times as the plan (:func:`plan_mix`) takes it."""
+    planned = _planned(docs, weights, max_epochs, seed, docs.columns).filter("times > 0")
+    return planned.select("row", F.explode(F.sequence(F.lit(1).cast("long"), "times"))).select("row.*")
 
 
 ORACLE = r"""
 WITH sized AS (
-  SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^ 	-]+')) AS BIGINT) AS size,
+  SELECT doc_id, source, CAST(len(regexp_extract_all(coalesce(text, ''), '[^ 	-
+]+')) AS BIGINT) AS size,
     -ln((CAST('0x' || substr(md5('17:' || coalesce(CAST(doc_id AS VARCHAR), 'null')), 1, 12) AS BIGINT) + 0.5::DOUBLE) / 281474976710656.0::DOUBLE)
       / greatest(0.05::DOUBLE, coalesce(length(regexp_replace(text, '[^\p{L}]+', '', 'g'))::DOUBLE
-        / nullif(length(regexp_replace(text, '[ 	-]+', '', 'g')), 0), 0.05::DOUBLE)) AS key
+        / nullif(length(regexp_replace(text, '[ 	-
+]+', '', 'g')), 0), 0.05::DOUBLE)) AS key
   FROM documents),
 sources AS (
   SELECT source, CAST(sum(size) AS BIGINT) AS source_size, (3 * sum(size))::DOUBLE AS cap,

@@ -26,10 +26,11 @@ def judge_urls(pages: DataFrame, rules: DataFrame, default: str = "allow") -> Da
     ``rules`` has rule_host, rule_path and verdict. A rule fits its host and
     every subdomain where the path starts with the rule's path; of several the
     longest wins (host and path together, then the longer host, then the
-    smaller text). Every host suffix is combined with every path prefix whose
-    length some rule has, and the digests are joined on their first
-    hexadecimal digits. The set of path lengths is read from the rules and is
-    bounded by the longest rule path.
+    smaller text). Host suffixes of as many labels as some rule has are combined
+    with path prefixes of such lengths as some rule has, and the digests are
+    joined on their first hexadecimal digits. Both sets of lengths are read from
+    the rules, bounded by the longest rule, so work grows with a url's length
+    and not with its labels times its path.
 
     Null urls and urls without ``://`` have an empty host and path; they and
     urls with no fitting rule get ``default`` and a null rule. Repeated rows
@@ -42,12 +43,12 @@ def judge_urls(pages: DataFrame, rules: DataFrame, default: str = "allow") -> Da
         .withColumns({"rule_name": named, "digest": F.sha2(named, 256)})
         .withColumn("short", F.substring("digest", 1, PREFIX_HEX))
     )
-    lengths = [r[0] for r in table.select(F.length("rule_path")).distinct().sort(F.length("rule_path")).collect()]
-    parts = F.split("host", r"\.", -1)
-    suffixes = F.transform(F.sequence(F.lit(1), F.size(parts)), lambda i: F.array_join(F.slice(parts, i, F.size(parts)), "."))
-    prefixes = F.transform(
-        F.filter(F.array(*map(F.lit, lengths)).cast("array<int>"), lambda n: n <= F.length("path")), lambda n: F.substring(F.col("path"), F.lit(1), n)
-    )
+    distinct = lambda c: F.array(*(F.lit(r[0]) for r in table.select(c).distinct().sort(c).collect())).cast("array<int>")
+    labels = lambda host: F.length(host) - F.length(F.replace(host, F.lit("."), F.lit(""))) + 1
+    depths = F.filter(distinct(labels(F.col("rule_host"))), lambda n: n <= labels(F.col("host")))
+    suffixes = F.transform(depths, lambda n: F.call_function("substring_index", F.col("host"), F.lit("."), -n))
+    lengths = F.filter(distinct(F.length("rule_path")), lambda n: n <= F.length("path"))
+    prefixes = F.transform(lengths, lambda n: F.substring(F.col("path"), F.lit(1), n))
     every = F.flatten(F.transform(suffixes, lambda h: F.transform(prefixes, lambda p: F.concat(h, p))))
     read = pages.select("page_id", url_host(F.col("url")).alias("host"), url_path(F.col("url")).alias("path"))
     keyed = read.select("page_id", "host", "path", F.posexplode_outer(F.array_distinct(every)).alias("at", "expression"))

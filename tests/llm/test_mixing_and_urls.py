@@ -85,3 +85,38 @@ def test_verdicts_against_a_plain_form(spark):
     got = url_filter.judge_urls(pages, spark.createDataFrame(odd, "rule_host string, rule_path string, verdict string")).collect()
     assert all((r.rule, r.verdict) == judge(URLS[r.page_id], odd)[2:] for r in got)
     assert url_filter.judge_urls(pages.limit(0), rules).count() == 0
+
+
+def test_noise_alone_spreads_over_many_ranges_and_targets_hold(spark):
+    docs = spark.createDataFrame([(i, "12 34 56 " * (1 + i % 3), "digits" if i < 9000 else None, 1, "k") for i in range(12000)], DOCS)
+    keys = docs.select(mixing.F.floor(mixing.F.log2(-mixing.F.ln(mixing.draw(mixing.F.col("doc_id"), 17)) / 0.05) * mixing.RANGES_PER_DOUBLING).alias("r"))
+    assert keys.groupBy("r").count().agg({"count": "max"}).first()[0] < 12
+    plan = mixing.plan_mix(docs).collect()
+    for source in ("digits", None):
+        rows = [r for r in plan if r.source == source]
+        assert abs(sum(r.taken for r in rows) - rows[0].target) <= 9 and len({r.times for r in rows}) <= 2
+
+
+def test_mixed_rows_keep_clashing_columns(spark):
+    names = "doc_id long, text string, source string, plan_times int, row string, key_range int, size string, target double, more int"
+    docs = spark.createDataFrame([(i, "a b", "s", i, "r", 5, "z", 1.0, 2) for i in range(10)], names)
+    mixed = mixing.mix(docs)
+    assert mixed.columns == docs.columns
+    assert mixed.filter("plan_times = doc_id AND row = 'r' AND key_range = 5 AND size = 'z' AND more = 2").count() == mixed.count() == 10
+
+
+def test_many_sources_without_a_broadcast(spark, monkeypatch):
+    docs = spark.createDataFrame([(i, "word " * (i % 7), f"s{i % 50}" if i % 50 else None, 1, "k") for i in range(2000)], DOCS)
+    want = sorted(map(str, mixing.plan_mix(docs).collect()))
+    monkeypatch.setattr(mixing, "MOST_SOURCES", 3)
+    assert sorted(map(str, mixing.plan_mix(docs).collect())) == want
+
+
+def test_hosts_and_paths_of_any_length(spark):
+    import time
+
+    rules = spark.createDataFrame([*URL_RULES, ("a.b.c.d", "/x/", "block")], "rule_host string, rule_path string, verdict string")
+    urls = ["http://" + "a." * 200_000 + "net/", "http://" + "net." * 100_000 + "org/fr/" + "p/" * 300_000, "http://" + "x." * 50_000 + "a.b.c.d/x/"]
+    begun = time.time()
+    got = {r.page_id: (r.rule, r.verdict) for r in url_filter.judge_urls(spark.createDataFrame([*enumerate(urls)], "page_id long, url string"), rules).collect()}
+    assert got == {0: ("net/", "block"), 1: ("org/fr/", "allow"), 2: ("a.b.c.d/x/", "block")} and time.time() - begun < 30
