@@ -33,3 +33,59 @@ def test_odd_rows(spark):
     assert got == [(0, 1, 1, 1.0), (0, 2, 2, 1.0), (0, 3, 20, 0.0), (0, 4, 20, 0.0), (20, 1, 9, 1.0), (20, 2, 9, 1.0), (20, 3, 0, 0.0), (20, 4, 1, 0.0)]
     assert nearest.nearest(df.limit(0), df.limit(0)).count() == 0
     assert nearest.nearest(df, df.limit(0)).count() == 0
+
+
+def test_lists_keep_recall_and_double_scores(spark, monkeypatch):
+    monkeypatch.setattr(nearest, "LIST_VECTORS", 100)
+    monkeypatch.setattr(nearest, "FIRST_VECTORS", 400)
+    monkeypatch.setattr(nearest, "BLOCK_VECTORS", 90)
+    monkeypatch.setattr(nearest, "BLOCK_QUERIES", 40)
+    df = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    df = df.select("vec_id", nearest.F.expr("transform(embedding, x -> cast(x as double) + 1e-9)").alias("embedding"))
+    rows = [(r.vec_id, r.embedding) for r in df.collect()]
+    got = {}
+    for r in nearest.nearest(df, df.filter("vec_id % 20 = 0")).orderBy("query_id", "rank").collect():
+        got.setdefault(r.query_id, []).append((r.vec_id, r.score))
+    ids, m = np.array([i for i, _ in rows]), np.array([v for _, v in rows])
+    found = 0
+    for q, mine in got.items():
+        s = m @ m[ids == q][0]
+        s[ids == q] = -np.inf
+        top = ids[np.lexsort((ids, -s))[:20]]
+        found += len(set(top.tolist()) & {i for i, _ in mine})
+        assert len(mine) == 20 and all(abs(s[ids == i][0] - x) < 1e-13 for i, x in mine)
+    assert len(got) == 100 and found >= 0.99 * 2000
+
+
+def test_bounds_skip_lists_of_grouped_vectors():
+    rng = np.random.default_rng(5)
+    middle = rng.standard_normal((50, 32)).astype(np.float32)
+    v = np.repeat(middle, 40, axis=0) + 0.02 * rng.standard_normal((2000, 32)).astype(np.float32)
+    centres = nearest.fit_centres(v, 50)
+    at = nearest.nearest_centre(v, centres)
+    radius = np.array([np.linalg.norm(v[at == i] - centres[i], axis=1).max(initial=0.0) for i in range(50)])
+    scores = v.astype(np.float64) @ v[::40].T.astype(np.float64)
+    beat = np.sort(scores, axis=0)[-20]
+    may = nearest.reachable_lists(v[::40], centres, radius, beat)
+    for q in range(50):
+        assert may[q, at[scores[:, q] >= beat[q]]].all()
+    assert may.mean() < 0.1
+
+
+def test_estimates_come_from_common_bits():
+    rng = np.random.default_rng(6)
+    v, q = rng.standard_normal((500, 64)).astype(np.float32), rng.standard_normal(64).astype(np.float32)
+    packed, factor, error = nearest.encode(v)
+    turned = q @ nearest.rotation(64).T
+    signs = np.unpackbits(packed, axis=1).astype(float) * 2 - 1
+    words = packed.view(np.uint64)
+    got, rounding = nearest.bit_products(words, np.bitwise_count(words).sum(axis=1, dtype=np.int64), turned)
+    assert np.abs(got - signs @ turned).max() < 5 * rounding
+    assert (np.abs(factor * got - v @ q) <= error * np.linalg.norm(q) + 3 * factor * rounding).mean() > 0.98
+
+
+def test_huge_components(spark):
+    rows = [(0, [1e200, 0.0]), (1, [1e150, 1.0]), (2, [-1e200, 0.0]), (3, [1.0, 1.0])]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = [tuple(r)[2] for r in nearest.nearest(df, df.filter("vec_id % 20 = 0")).orderBy("rank").collect()]
+    assert got == [1, 3, 2]
