@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 
-from .common import materialize, partitions, spread, text_chunks
+from .common import materialize, partitions, text_chunks
 from .components import connected
 from .near_dups import CHUNK_MEMBERS, VALUES, _within
 from .shingles import shingle_hashes
@@ -100,7 +100,7 @@ def fingerprint_edits(docs: DataFrame, n: int = PERMUTATIONS, words: int = SHING
     order: they are edited with themselves. A table of one row is its own next;
     an empty table gives no rows. Other columns are not read.
 
-    One shuffle deals the texts out by id range; a task streams its rows in order.
+    One shuffle deals the texts out by id range, one range to a task, which streams its rows in order.
     """
     schema = "doc_id long, n_chars long, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double"
     plain = docs.select("doc_id", "text")
@@ -139,7 +139,7 @@ def fingerprint_edits(docs: DataFrame, n: int = PERMUTATIONS, words: int = SHING
             ["doc_id", "n_chars", "edited_sha256", "fingerprint", "edited_fingerprint", "near_edited", "near_next"],
         )
 
-    dealt = spread(with_next(plain), "part").sortWithinPartitions("part", "guest", F.desc("doc_id"), "text")
+    dealt = with_next(plain).repartitionById(partitions(docs.sparkSession), F.col("part")).sortWithinPartitions("part", "guest", F.desc("doc_id"), "text")
     ordered = dealt.mapInArrow(edit, schema)
 
     def alone(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
