@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import span_hashes, text_chunks, utf8
+from .common import materialize, span_hashes, text_chunks, utf8
 
 #: Labelled documents that a model is fitted on, at most about this many.
 MAX_TRAIN = 12_000
@@ -129,13 +129,15 @@ def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> Mod
     About ``max_train`` label rows are chosen by a hash of the id; their number
     bounds what is broadcast and what reaches the driver (one small bag of
     selected words for each document). A document with several labels counts
-    as toxic if one says so; null labels and ids are left out. With no labels,
-    or one class alone, the model is that class's share.
+    as toxic if one says so, repeated rows of an id count once (the least
+    text); null labels and ids are left out. With no labels, or one class
+    alone, the model is that class's share.
     """
     usable = labels.select("doc_id", "toxic").dropna().filter(~held_out(F.col("doc_id")))
     rate = min(1.0, max_train / max(1, usable.count()))
     chosen = usable.filter(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < int(rate * 1_000_000)).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
-    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("text", "toxic")
+    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
+    rows = materialize(rows.groupBy("doc_id", "toxic").agg(F.min("text").alias("text")).select("text", "toxic"), "labelled")
     n = {r[0]: r[1] for r in rows.groupBy("toxic").count().collect()}
     bad, good = n.get(1, 0), n.get(0, 0)
     nothing = np.zeros(0, np.uint64)
