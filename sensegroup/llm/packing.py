@@ -9,6 +9,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -17,7 +18,7 @@ from .common import materialize, ragged, text_chunks
 CAPACITY = 4096
 END_ID = 1
 #: A special token of the vocabulary that parts words while they are learnt, how special tokens begin, and words learnt at once.
-SEPARATOR, MARK, WORDS_IN_LINE = "<|endoftext|>", b"<|", 50
+SEPARATOR, MARK, WORDS_IN_LINE = "<|endoftext|>", "<|", 50
 #: Words whose ids a Python worker remembers before it starts afresh.
 REMEMBERED = 1_500_000
 #: Ranges that the pieces of one length are dealt to when they are numbered.
@@ -36,22 +37,22 @@ class WordEncoder:
         self.forget()
 
     def forget(self) -> None:
-        self.known: dict[bytes | None, int] = {None: 0}  # None stands for the end of a text
+        self.known: dict[str | None, int] = {None: 0, "": 1}  # None stands for the end of a text, and between separators is nothing
         self.ids, self.used = np.full(1 << 16, END_ID, np.uint32), 1
         self.starts, self.lengths = np.zeros(1 << 16, np.int64), np.zeros(1 << 16, np.int64)
         self.lengths[0] = 1
 
-    def learn(self, words: list[bytes]) -> None:
+    def learn(self, words: list[str]) -> None:
         words.sort(key=lambda w: MARK in w)
         odd = sum(MARK in w for w in words)
-        plain = [w.decode() for w in words[: len(words) - odd]]
+        plain = words[: len(words) - odd]
         lines = [SEPARATOR.join(plain[i : i + WORDS_IN_LINE]) + SEPARATOR for i in range(0, len(plain), WORDS_IN_LINE)]
         found = [e.ids for e in self.tokenizer.encode_batch_fast(lines, add_special_tokens=False)]
         flat = np.concatenate([np.array(f, np.uint32) for f in found]) if found else np.zeros(0, np.uint32)
         ends = np.flatnonzero(flat == self.separator)
         sizes, flat = np.diff(ends, prepend=-1) - 1, np.delete(flat, ends)
         if odd:
-            rest = [e.ids for e in self.tokenizer.encode_batch_fast([w.decode() for w in words[len(plain) :]], add_special_tokens=False)]
+            rest = [e.ids for e in self.tokenizer.encode_batch_fast(words[len(plain) :], add_special_tokens=False)]
             sizes, flat = np.concatenate([sizes, [len(r) for r in rest]]).astype(np.int64), np.concatenate([flat, *(np.array(r, np.uint32) for r in rest)])
         n, total = len(self.known), int(sizes.sum())
         while self.used + total > len(self.ids):
@@ -64,22 +65,22 @@ class WordEncoder:
         self.known.update(zip(words, range(n, n + len(words)), strict=True))
         self.used += total
 
-    def encode(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
-        """Ids of all texts, each ended by the end id, and where each begins (one more at the end)."""
+    def encode(self, texts: pa.Array | list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts (null: empty), each ended by the end id, and where each begins (one more at the end)."""
         if len(self.known) > REMEMBERED:
             self.forget()
-        words: list[bytes | None] = []
-        cuts = [0]
-        for t in texts:
-            words += (t if MARK in t else t.lower()).split()
-            words.append(None)
-            cuts.append(len(words))
-        if new := list(set(words).difference(self.known)):
+        texts = pc.fill_null(texts if isinstance(texts, pa.Array) else pa.array(texts, pa.string()), "")
+        lists = pc.ascii_split_whitespace(pc.if_else(pc.match_substring(texts, MARK), texts, pc.ascii_lower(texts)))
+        words = lists.flatten().dictionary_encode()
+        distinct = words.dictionary.to_pylist()
+        if new := [w for w in distinct if w not in self.known]:
             self.learn(new)
-        at = np.fromiter(map(self.known.__getitem__, words), np.int64, len(words))
+        numbers = np.fromiter(map(self.known.__getitem__, distinct), np.int64, len(distinct))
+        ends = np.cumsum(lists.value_lengths().to_numpy(zero_copy_only=False).astype(np.int64))
+        at = np.insert(numbers[words.indices.to_numpy()], ends, 0)
         sizes = self.lengths[at]
         before = np.concatenate([[0], np.cumsum(sizes)])
-        return self.ids[ragged(self.starts[at], sizes)], before[cuts]
+        return self.ids[ragged(self.starts[at], sizes)], before[np.concatenate([[0], ends + np.arange(1, len(ends) + 1)]).astype(np.int64)]
 
 
 @lru_cache(2)
@@ -97,7 +98,7 @@ def cut_pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY) -> Dat
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encoder = _encoder(tokenizer)
         for part in text_chunks(batches, "text"):
-            ids, cuts = encoder.encode([t or b"" for t in part.column("text").cast(pa.binary()).to_pylist()])
+            ids, cuts = encoder.encode(part.column("text"))
             n = np.diff(cuts)
             pieces = -(-n // capacity)
             doc = np.repeat(np.arange(len(n)), pieces)
@@ -139,17 +140,23 @@ def _times(left: np.ndarray, lengths: list[int]) -> int:
     return min(int(left[x]) // lengths.count(x) for x in lengths)
 
 
-def _complement(left: np.ndarray, pair_sums: np.ndarray, anchor: int, gap: int) -> list[int] | None:
-    """Lengths, at most three, that fill the gap beside the anchor exactly and are all available together."""
+def _complement(left: np.ndarray, sums: tuple[np.ndarray, np.ndarray], anchor: int, gap: int) -> list[int] | None:
+    """Lengths, at most three, that fill the gap beside the anchor exactly and are all available together.
+
+    The indexes of sums say at once whether two or three lengths can fill it; only then are they looked for.
+    """
+    pair_sums, triple_sums = sums
     free = left.copy()
     free[anchor] -= 1
     if free[gap] > 0:
         return [gap]
     have = free > 0
-    pairs = np.flatnonzero(have[1 : gap // 2 + 1] & have[gap - 1 : gap - gap // 2 - 1 : -1]) + 1
+    pairs = np.flatnonzero(have[1 : gap // 2 + 1] & have[gap - 1 : gap - gap // 2 - 1 : -1]) + 1 if pair_sums[gap] else []
     for x in pairs[::-1]:
         if _times(free, [int(x), gap - int(x)]) > 0:
             return [gap - int(x), int(x)]
+    if not triple_sums[gap]:
+        return None
     firsts = np.flatnonzero(have[1 : gap - 1] & pair_sums[gap - 1 : 1 : -1]) + 1
     for x in firsts[::-1]:
         rest = gap - int(x)
@@ -160,12 +167,12 @@ def _complement(left: np.ndarray, pair_sums: np.ndarray, anchor: int, gap: int)
     return None
 
 
-def _pair_sums(left: np.ndarray) -> np.ndarray:
-    """Which sums two available lengths have."""
+def _sums(left: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Indexes by sum: whether two, and whether three, of the available lengths add up to it."""
     have = (left > 0).astype(np.float64)
-    size = 2 * len(have)
+    size = 4 * len(have)
     spectrum = np.fft.rfft(have, size)
-    return np.fft.irfft(spectrum * spectrum, size)[: len(have)] > 0.5
+    return tuple(np.fft.irfft(spectrum**k, size)[: len(have)] > 0.5 for k in (2, 3))
 
 
 def plan_bins(counts: np.ndarray, capacity: int = CAPACITY) -> tuple[np.ndarray, int]:
@@ -184,7 +191,7 @@ def plan_bins(counts: np.ndarray, capacity: int = CAPACITY) -> tuple[np.ndarray,
         gap, sums = capacity - anchor, None
         while bins.left[anchor] > 0:
             if sums is None:
-                sums = _pair_sums(bins.left)
+                sums = _sums(bins.left)
             found = _complement(bins.left, sums, anchor, gap)
             if not found:
                 break
