@@ -10,6 +10,8 @@ from .common import WORD, materialize
 #: Ranges of the sampling key to each doubling of it. Keys are exponential, so whatever the qualities are, a range holds
 #: about one part in 16,000 of a source at most, and a key is one of some 250,000 ranges.
 RANGES_PER_DOUBLING = 4096
+#: Ranges that are first looked at together, so that sums are never put in order over all ranges of a source.
+RANGES_IN_PART = 128
 #: Sources whose targets are broadcast; with more they are joined by a shuffle.
 MOST_SOURCES = 100_000
 
@@ -67,13 +69,21 @@ def _planned(docs: DataFrame, weights: tuple[float, ...], max_epochs: int, seed:
     epochs = F.coalesce(F.floor(F.col("target") / F.when(F.col("source_size") > 0, F.col("source_size"))), F.lit(0))
     totals = totals.withColumn("epochs", F.least(epochs, F.lit(max_epochs)))
     totals = totals.withColumn("rest", F.col("target") - F.col("epochs") * F.col("source_size"))
-    before = Window.partitionBy("source").orderBy("key_range").rowsBetween(Window.unboundedPreceding, -1)
-    starts = ranges.withColumn("words_before", F.coalesce(F.sum("range_size").over(before), F.lit(0)))
-    named = lambda df: df.withColumnRenamed("source", "total_source")
-    ends = named(starts).join(totals.select(F.col("source").alias("s"), "rest"), F.col("total_source").eqNullSafe(F.col("s")))
-    # the first range that does not end within the budget; without one all of the source is taken once more
-    ends = ends.filter(F.col("words_before") + F.col("range_size") >= F.col("rest")).groupBy("total_source").agg(F.min(F.struct("key_range", "words_before")).alias("end"))
-    limits = named(totals).join(ends.withColumnRenamed("total_source", "s"), F.col("total_source").eqNullSafe(F.col("s")), "left").drop("s")
+    bounds = totals.select(F.col("source").alias("s"), "rest")
+
+    def reaching(sums: DataFrame, unit: str) -> DataFrame:
+        """Of every source the first unit (source, unit, n, ahead) that does not end within the budget, and the words before it."""
+        before = Window.partitionBy("source").orderBy(unit).rowsBetween(Window.unboundedPreceding, -1)
+        upto = sums.withColumn("words_before", F.col("ahead") + F.coalesce(F.sum("n").over(before), F.lit(0)))
+        rows = upto.join(bounds, F.col("source").eqNullSafe(F.col("s"))).filter(F.col("words_before") + F.col("n") >= F.col("rest"))
+        return rows.groupBy(F.col("source").alias("total_source")).agg(F.min(F.struct(unit, "words_before")).alias("end"))
+
+    part = F.floor(F.col("key_range") / RANGES_IN_PART)
+    parts = ranges.groupBy("source", part.alias("part")).agg(F.sum("range_size").alias("n"), F.lit(0).alias("ahead"))
+    inside = ranges.join(reaching(parts, "part"), F.col("source").eqNullSafe(F.col("total_source")) & (part == F.col("end.part")))
+    ends = reaching(inside.select("source", "key_range", F.col("range_size").alias("n"), F.col("end.words_before").alias("ahead")), "key_range")
+    # a source without such a range is taken once more as a whole
+    limits = totals.withColumnRenamed("source", "s").join(ends, F.col("s").eqNullSafe(F.col("total_source")), "left").drop("total_source").withColumnRenamed("s", "total_source")
     limits = materialize(limits, "mix-limits")
     limits = F.broadcast(limits) if limits.count() <= MOST_SOURCES else limits
     placed = sized.join(limits, F.col("source").eqNullSafe(F.col("total_source")))

@@ -14,12 +14,14 @@ from pyspark.sql import types as T
 from .common import materialize
 
 #: Bits of a code: vectors are padded with zeros to this many dimensions (or their own, if more) before the rotation.
-BITS = 256
+BITS = 128
 #: Bits that a rotated query's components are rounded to, so that an estimate is a few counts of common bits.
 QUERY_BITS = 4
 #: Deviations that the error bound allows for.
 CONFIDENCE = 3.0
 BLOCK_VECTORS, BLOCK_QUERIES = 32_768, 4_096
+#: Pairs of a query and a vector that are estimated together.
+PAIRS_AT_ONCE = 1 << 17
 #: Vectors that the lists' centres are fitted on, at most about this many; vectors to a list, and lists at most.
 CENTRE_SAMPLE, LIST_VECTORS, MOST_LISTS = 20_000, 2_000, 1_024
 #: Vectors in the lists that a query searches first, to get a score that other lists must be able to beat.
@@ -55,52 +57,61 @@ def encode(rest: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return np.packbits(turned > 0, axis=1), np.where(sound, factor, 0).astype(np.float32), np.where(sound, error, np.inf).astype(np.float32)
 
 
-def bit_products(codes: np.ndarray, set_bits: np.ndarray, turned: np.ndarray) -> tuple[np.ndarray, float]:
-    """Inner products of one rotated query with the codes' signs, from common bits alone, and the deviation that rounding the query adds.
+def bit_products(words: np.ndarray, turned: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Inner products of rotated queries with the codes' signs (a row for each query), from common bits alone, and the deviation that rounding a query adds.
 
-    A rounded component is low + step * u; the bits of all u at one place make a
-    plane, and the sum of u over a code's set bits is the planes' common bits with it, weighed by place.
+    ``words`` holds the codes, one row for every 64 bits. A rounded component is
+    low + step * u; the bits of all u at one place make a plane, and the sum of u
+    over a code's set bits is the planes' common bits with it, weighed by place.
     """
-    low, high = float(turned.min()), float(turned.max())
-    step = (high - low) / (2**QUERY_BITS - 1) or 1.0
+    low, high = turned.min(axis=1, keepdims=True), turned.max(axis=1, keepdims=True)
+    step = (high - low) / (2**QUERY_BITS - 1)
+    step[step == 0] = 1.0
     u = np.rint((turned - low) / step).astype(np.uint8)
-    common = np.zeros(len(codes), np.int64)
+    common = np.zeros((len(turned), words.shape[1]), np.int32)
     for place in range(QUERY_BITS):
-        plane = np.packbits((u >> place) & 1).view(np.uint64)
-        common += np.bitwise_count(codes & plane).sum(axis=1, dtype=np.int64) << place
-    total = len(turned) * low + step * float(u.sum())
-    return 2 * (low * set_bits + step * common) - total, step * np.sqrt(len(turned) / 12)
+        planes = np.packbits((u >> place) & 1, axis=1).view(np.uint64)
+        held = np.zeros(common.shape, np.uint16)
+        for w, codes in enumerate(words):
+            held += np.bitwise_count(codes[None, :] & planes[:, w, None])
+        common += held.astype(np.int32) << place
+    set_bits = np.bitwise_count(words).sum(axis=0, dtype=np.float32)
+    total = turned.shape[1] * low + step * u.sum(axis=1, keepdims=True, dtype=np.float32)
+    return 2 * (low * set_bits + step * common) - total, step[:, 0] * np.sqrt(turned.shape[1] / 12)
 
 
-def search_block(ids: np.ndarray, vectors: np.ndarray, codes: tuple, centre: np.ndarray, query_ids: np.ndarray, queries: np.ndarray, beat: np.ndarray, k: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """For each query its id, and ids and scores of its ``k`` nearest of the block, nearest first, ties to the smaller id.
+def search_block(ids: np.ndarray, vectors: np.ndarray, codes: tuple, centre: np.ndarray, query_ids: np.ndarray, queries: np.ndarray, beat: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Query ids, ids and scores of each query's ``k`` nearest of the block, nearest first, ties to the smaller id.
 
     The estimates' best ``k`` give a score to beat, if they better the one known
     (``beat``); all vectors whose upper bound reaches it are reranked exactly.
     """
     packed, factor, error = codes
-    words = np.ascontiguousarray(packed).view(np.uint64)
-    set_bits = np.bitwise_count(words).sum(axis=1, dtype=np.int64)
-    turned = queries.astype(np.float32) @ rotation(vectors.shape[1]).T
-    for n, query in enumerate(queries.astype(np.float64)):
-        product, rounding = bit_products(words, set_bits, turned[n])
-        slack = error * np.linalg.norm(query) + factor * (rounding * CONFIDENCE)
-        guess = factor * product + float(query @ centre)
-        sound = np.isfinite(guess) & np.isfinite(slack)
-        guess, slack = np.where(sound, guess, 0.0), np.where(sound, slack, np.inf)
-        free = ids != query_ids[n]
-        score = lambda c, x=query: (vectors[c].astype(np.float64) * x).sum(axis=1)
-        most = min(k, int(free.sum()))
-        if not most:
-            continue
-        top = np.argpartition(np.where(free, -guess, np.inf), most - 1)[:most]
-        least = max(score(top).min(), beat[n]) if most == k else beat[n]
-        chosen = np.flatnonzero((guess + slack + 1e-5 * abs(least) >= least) & free) if np.isfinite(least) else np.flatnonzero(free)
-        s = score(chosen)
-        best = np.lexsort((ids[chosen], -s))[:k]
-        best = best[s[best] >= beat[n]]
-        if len(best):
-            yield query_ids[n], ids[chosen[best]], s[best]
+    words = np.ascontiguousarray(np.ascontiguousarray(packed).view(np.uint64).T)
+    exact, found = vectors.astype(np.float64), []
+    at_once = max(1, PAIRS_AT_ONCE // len(ids))
+    for a in range(0, len(queries), at_once):
+        q, known, own = queries[a : a + at_once].astype(np.float64), beat[a : a + at_once], query_ids[a : a + at_once]
+        with np.errstate(all="ignore"):
+            product, rounding = bit_products(words, q.astype(np.float32) @ rotation(vectors.shape[1]).T)
+            slack = error * np.linalg.norm(q, axis=1)[:, None] + factor * (rounding * CONFIDENCE)[:, None]
+            guess = factor * product + (q @ centre)[:, None]
+        unsound = ~(np.isfinite(guess) & np.isfinite(slack))
+        guess[unsound], slack[unsound] = 0.0, np.inf
+        free = ids[None, :] != own[:, None]
+        guess[~free] = -np.inf
+        most = min(k, len(ids))
+        top = np.argpartition(-guess, most - 1, axis=1)[:, :most]
+        least = np.where(free.sum(axis=1) >= k, np.einsum("qkd,qd->qk", exact[top], q).min(axis=1), -np.inf)
+        least = np.maximum(least, known)[:, None]
+        row, col = np.nonzero(free & (guess + slack + 1e-5 * np.abs(least) >= least))
+        score = np.einsum("ij,ij->i", exact[col], q[row])
+        order = np.lexsort((ids[col], -score, row))
+        row, col, score = row[order], col[order], score[order]
+        rank = np.arange(len(row)) - np.searchsorted(row, np.arange(len(q)))[row]
+        keep = (rank < k) & (score >= known[row])
+        found.append((own[row[keep]], ids[col[keep]], score[keep]))
+    return tuple(np.concatenate(x) for x in zip(*found, strict=True))
 
 
 def _matrix(column) -> np.ndarray:
@@ -206,18 +217,14 @@ def nearest(vectors: DataFrame, queries: DataFrame, k: int = 20) -> DataFrame:
         return asked.mapInArrow(pick, T.StructType([*fields, T.StructField("beat", T.DoubleType()), T.StructField("list", T.IntegerType())]))
 
     def search(left: pa.Table, right: pa.Table) -> pa.Table:
-        out: list[list] = [[], [], []]
+        out = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0)
         if left.num_rows and right.num_rows:
             codes = np.frombuffer(b"".join(left.column("code").to_pylist()), np.uint8).reshape(left.num_rows, -1)
             own = (left.column(c).to_numpy() for c in ("factor", "error"))
             ids, q = left.column("vec_id").to_numpy(), right.column("vec_id").to_numpy()
             centre = centres[left.column("list")[0].as_py()].astype(np.float64)
-            for query, found, score in search_block(ids, _matrix(left.column("v")), (codes, *own), centre, q, _matrix(right.column("v")), right.column("beat").to_numpy(), k):
-                out[0].append(np.full(len(found), query))
-                out[1].append(found)
-                out[2].append(score)
-        join = lambda x, t: pa.array(np.concatenate(x) if x else np.zeros(0, t), pa.from_numpy_dtype(t))
-        return pa.table([join(out[0], np.int64), join(out[1], np.int64), join(out[2], np.float64)], ["query_id", "vec_id", "score"])
+            out = search_block(ids, _matrix(left.column("v")), (codes, *own), centre, q, _matrix(right.column("v")), right.column("beat").to_numpy(), k)
+        return pa.table([pa.array(x) for x in out], ["query_id", "vec_id", "score"])
 
     def searched(wanted: DataFrame) -> DataFrame:
         """The best of every list for the queries that ask it; lists without queries are not moved."""

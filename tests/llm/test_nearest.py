@@ -78,8 +78,8 @@ def test_estimates_come_from_common_bits():
     packed, factor, error = nearest.encode(v)
     turned = q @ nearest.rotation(64).T
     signs = np.unpackbits(packed, axis=1).astype(float) * 2 - 1
-    words = packed.view(np.uint64)
-    got, rounding = nearest.bit_products(words, np.bitwise_count(words).sum(axis=1, dtype=np.int64), turned)
+    got, rounding = nearest.bit_products(np.ascontiguousarray(packed.view(np.uint64).T), turned[None])
+    got, rounding = got[0], rounding[0]
     assert np.abs(got - signs @ turned).max() < 5 * rounding
     assert (np.abs(factor * got - v @ q) <= error * np.linalg.norm(q) + 3 * factor * rounding).mean() > 0.98
 
