@@ -4,23 +4,26 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..sources.tables import settle
-from .similarity import cosine_pairs
+from .components import components
+from .similarity import cosine_pairs, dot_pairs
 
 LINKAGES = ("single", "complete", "average", "profile")
-#: Items of one query that one task may hold; larger groups need the engine of rounds.
-MAX_GROUP = 20_000
+#: Items of one query that one task may hold, and bytes of its matrices; larger groups need the engine of rounds.
+MAX_GROUP, MAX_BYTES = 4_000, 1 << 30
 ASSIGNMENT = "query_id long, item_id long, cluster_id long"
 MERGES = "query_id long, step int, a long, b long, height double"
 
 
 def dense_rows(items: np.ndarray, concepts: np.ndarray, weights: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Items in order, and their vectors over the axes that occur, of length 1 where not empty."""
+    """Items in order, and their vectors over the axes that occur. Groups too large for a task are refused before anything is allocated."""
     names, row = np.unique(items, return_inverse=True)
     axes, col = np.unique(concepts, return_inverse=True)
+    if len(names) > MAX_GROUP or 8 * len(names) * (len(axes) + 4 * len(names)) > MAX_BYTES:
+        raise ValueError(f"a query has {len(names)} items over {len(axes)} axes, more than one task holds: use engine='rounds'")
     x = np.zeros((len(names), max(1, len(axes))))
     np.add.at(x, (row, col), weights)
     return names, x
@@ -41,6 +44,7 @@ def merges(x: np.ndarray, threshold: float, linkage: str, n_clusters: int | None
     """
     s = similarities(x) if sim is None else np.round(sim.astype(float), 12)
     n = len(s)
+    total = s.copy() if linkage == "average" else None
     np.fill_diagonal(s, -np.inf)
     sizes, alive, profile = np.ones(n), np.ones(n, bool), x.copy() if linkage == "profile" else None
     best = s.argmax(axis=1) if n else np.zeros(0, int)
@@ -57,7 +61,9 @@ def merges(x: np.ndarray, threshold: float, linkage: str, n_clusters: int | None
         elif linkage == "complete":
             row = np.minimum(s[a], s[b])
         elif linkage == "average":
-            row = np.round((sizes[a] * s[a] + sizes[b] * s[b]) / (sizes[a] + sizes[b]), 12)
+            total[a] += total[b]
+            total[:, a] = total[a]
+            row = np.round(total[a] / ((sizes[a] + sizes[b]) * sizes), 12)
         else:
             profile[a] += profile[b]
             length = np.sqrt((profile * profile).sum(axis=1))
@@ -89,23 +95,18 @@ def labels_of(n: int, log: list[tuple[int, int, float]], threshold: float = -np.
     return label
 
 
-def _guard(n: int) -> None:
-    if n > MAX_GROUP:
-        raise ValueError(f"a query has {n} items, more than {MAX_GROUP}: use engine='rounds'")
-
-
 def hac(vectors: DataFrame, items: DataFrame, threshold: float, linkage: str = "average", n_clusters: int | None = None, engine: str = "grouped") -> DataFrame:
     """query_id, item_id, cluster_id (lowest item) of every row of ``items``; items without a vector stay alone.
 
-    ``grouped``: one task holds the vectors of one query. ``rounds``: pairs as
-    a table, for groups too large for a task (not for profile linkage).
+    ``n_clusters`` ends the merges at that number of clusters of items with a
+    vector. ``grouped``: one task holds the vectors of one query. ``rounds``:
+    pairs as a table, for groups too large for a task.
     """
     if engine == "rounds":
-        return hac_rounds(vectors, items, threshold, linkage)
+        return hac_rounds(vectors, items, threshold, linkage, n_clusters)
 
     def cluster(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         names, x = dense_rows(rows["item_id"].to_numpy(), rows["concept_id"].to_numpy(), rows["weight"].to_numpy())
-        _guard(len(names))
         label = labels_of(len(names), merges(x, threshold, linkage, n_clusters))
         return pd.DataFrame({"query_id": key[0], "item_id": names, "cluster_id": names[label]})
 
@@ -119,7 +120,6 @@ def dendrogram(vectors: DataFrame, linkage: str = "average") -> DataFrame:
 
     def log(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         names, x = dense_rows(rows["item_id"].to_numpy(), rows["concept_id"].to_numpy(), rows["weight"].to_numpy())
-        _guard(len(names))
         found = merges(x, 0.0, linkage)
         return pd.DataFrame({"query_id": key[0], "step": np.arange(len(found), dtype=np.int32), "a": [int(names[a]) for a, _, _ in found], "b": [int(names[b]) for _, b, _ in found], "height": [h for *_, h in found]})
 
@@ -141,36 +141,51 @@ def cut(merge_log: DataFrame, items: DataFrame, thresholds: list[float]) -> Data
     return rows.unionByName(merge_log).groupBy("query_id").applyInPandas(replay, "query_id long, threshold double, item_id long, cluster_id long")
 
 
-def hac_rounds(vectors: DataFrame, items: DataFrame, threshold: float, linkage: str) -> DataFrame:
+def hac_rounds(vectors: DataFrame, items: DataFrame, threshold: float, linkage: str, n_clusters: int | None = None) -> DataFrame:
     """The same by rounds: clusters that are each other's best partner merge, all at once.
 
-    For linkages where a merge never creates a better partner this cuts the
-    same dendrogram. Pairs hold the sum, count, least and greatest of the item
-    similarities; pairs that share nothing count as 0.
+    For single, complete and average linkage a merge never creates a better
+    partner, so this cuts the same dendrogram; with ``n_clusters`` its highest
+    merges are kept, as many as leave that number in each query. Profile linkage
+    lacks that property: where a merge draws its cluster nearer to a third one,
+    the partition may differ from that of one merge at a time. Pairs hold the
+    sum, count, least and greatest of the item similarities (of the plain
+    products for profiles); pairs that share nothing count as 0.
     """
-    if linkage not in ("single", "complete", "average"):
-        raise ValueError(f"rounds need single, complete or average linkage, not {linkage}")
-    pairs = cosine_pairs(vectors).withColumn("sim", F.round("sim", 12))
-    pairs = settle(pairs.select("query_id", F.col("i").alias("a"), F.col("j").alias("b"), F.col("sim").alias("total"), F.lit(1).cast("long").alias("n"), F.col("sim").alias("low"), F.col("sim").alias("high")), "pairs")
-    members = items.select("query_id", "item_id").distinct().withColumn("cluster_id", F.col("item_id"))
+    if linkage not in LINKAGES:
+        raise ValueError(f"no such linkage: {linkage}")
+    profile = linkage == "profile"
+    start = dot_pairs(vectors) if profile else cosine_pairs(vectors).withColumn("sim", F.round("sim", 12))
+    pairs = settle(start.select("query_id", F.col("i").alias("a"), F.col("j").alias("b"), F.col("sim").alias("total"), F.lit(1).cast("long").alias("n"), F.col("sim").alias("low"), F.col("sim").alias("high")), "pairs")
+    squares = vectors.groupBy("query_id", F.col("item_id").alias("cluster_id")).agg(F.sum(F.col("weight") * F.col("weight")).alias("square"))
+    own = items.select("query_id", "item_id").distinct().withColumn("cluster_id", F.col("item_id"))
+    sizes = settle(own.join(squares, ["query_id", "cluster_id"], "left").select("query_id", "cluster_id", F.lit(1).cast("long").alias("size"), F.coalesce("square", F.lit(0.0)).alias("square")), "sizes")
+    log = None
     while True:
-        sizes = members.groupBy("query_id", "cluster_id").agg(F.count("*").alias("size"))
-        size = lambda c: sizes.select("query_id", F.col("cluster_id").alias(c), F.col("size").alias(f"size_{c}"))
+        of = lambda c: sizes.select("query_id", F.col("cluster_id").alias(c), F.col("size").alias(f"size_{c}"), F.col("square").alias(f"square_{c}"))
         full = F.col("size_a") * F.col("size_b")
-        value = {"single": F.col("high"), "average": F.col("total") / full, "complete": F.when(F.col("n") == full, F.col("low")).otherwise(0.0)}[linkage]
-        sims = pairs.join(size("a"), ["query_id", "a"]).join(size("b"), ["query_id", "b"]).withColumn("sim", F.round(value, 12)).filter((F.col("sim") >= threshold) & (F.col("sim") > 0))
-        both = sims.select("query_id", "a", "b", "sim").union(sims.select("query_id", "b", "a", "sim"))
-        best = both.groupBy("query_id", "a").agg(F.max_by("b", F.struct("sim", -F.col("b"))).alias("b"))
+        length = F.sqrt(F.col("square_a")) * F.sqrt(F.col("square_b"))
+        value = {"single": F.col("high"), "average": F.col("total") / full, "complete": F.when(F.col("n") == full, F.col("low")).otherwise(0.0), "profile": F.col("total") / F.when(length > 0, length)}[linkage]
+        sims = pairs.join(of("a"), ["query_id", "a"]).join(of("b"), ["query_id", "b"]).withColumn("sim", F.round(value, 12)).filter((F.col("sim") >= threshold) & (F.col("sim") > 0))
+        both = sims.select("query_id", "a", "b", "sim", "total").union(sims.select("query_id", "b", "a", "sim", "total"))
+        best = both.groupBy("query_id", "a").agg(F.max_by(F.struct("b", "sim", "total"), F.struct("sim", -F.col("b"))).alias("best")).select("query_id", "a", "best.*")
         mutual = best.join(best.select("query_id", F.col("a").alias("b"), F.col("b").alias("a")), ["query_id", "a", "b"]).filter("a < b")
         mutual = settle(mutual, "mutual")
         if mutual.isEmpty():
-            return members
-        to = lambda c: mutual.select("query_id", F.col("b").alias(c), F.col("a").alias(f"to_{c}"))
-        members = members.join(to("cluster_id"), ["query_id", "cluster_id"], "left").select("query_id", "item_id", F.coalesce("to_cluster_id", "cluster_id").alias("cluster_id"))
-        members = settle(members, "members")
-        moved = pairs.join(to("a"), ["query_id", "a"], "left").join(to("b"), ["query_id", "b"], "left")
+            break
+        log = mutual if log is None else log.unionByName(mutual)
+        to = lambda c: mutual.select("query_id", F.col("b").alias(c), F.col("a").alias(f"to_{c}"), F.col("total").alias("between"))
+        moved = sizes.join(to("cluster_id"), ["query_id", "cluster_id"], "left")
+        grown = moved.groupBy("query_id", F.coalesce("to_cluster_id", "cluster_id").alias("cluster_id")).agg(F.sum("size").alias("size"), F.sum(F.col("square") + 2 * F.coalesce("between", F.lit(0.0))).alias("square"))
+        sizes = settle(grown, "sizes")
+        moved = pairs.join(to("a").drop("between"), ["query_id", "a"], "left").join(to("b").drop("between"), ["query_id", "b"], "left")
         moved = moved.withColumns({"x": F.coalesce("to_a", "a"), "y": F.coalesce("to_b", "b")}).filter("x <> y")
         ends = [F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")]
         pairs = settle(moved.groupBy("query_id", *ends).agg(F.sum("total").alias("total"), F.sum("n").alias("n"), F.min("low").alias("low"), F.max("high").alias("high")), "pairs")
-
-
+    if log is None:
+        return own
+    if n_clusters is not None:
+        counts = vectors.groupBy("query_id").agg(F.countDistinct("item_id").alias("n_items"))
+        order = Window.partitionBy("query_id").orderBy(F.desc("sim"), "a", "b")
+        log = log.join(counts, "query_id").withColumn("nth", F.row_number().over(order)).filter(F.col("nth") <= F.col("n_items") - n_clusters)
+    return components(own.select("query_id", "item_id"), settle(log.select("query_id", F.col("a").alias("i"), F.col("b").alias("j")), "merges"))

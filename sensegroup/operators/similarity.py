@@ -47,6 +47,11 @@ def cosine_pairs(vectors: DataFrame, min_sim: float = 0.0, prune: str | None = N
     return _join(unit, group).filter((F.col("sim") >= min_sim) & (F.col("sim") > 0))
 
 
+def dot_pairs(vectors: DataFrame, group=GROUP) -> DataFrame:
+    """group, i < j, sim: the plain products of the vectors that share an axis."""
+    return _join(vectors.select(*group, "item_id", "concept_id", F.col("weight").alias("w")), group)
+
+
 def _of(candidates: DataFrame, unit: DataFrame, group) -> DataFrame:
     """Similarities of the candidate pairs alone."""
     left = unit.select(*group, F.col("item_id").alias("i"), "concept_id", F.col("w").alias("wi"))

@@ -9,6 +9,7 @@ from ..config import RunConfig
 from ..sources.tables import settle
 from .hac import hac
 from .linking import rank_concepts
+from .metrics import contingency
 
 CLUSTER = ("query_id", "cluster_id")
 
@@ -92,3 +93,14 @@ def sections(assignment: DataFrame, results: DataFrame, m: int = 5, top_clusters
     ranked = assignment.join(largest, ["query_id", "cluster_id"]).join(results.select("query_id", F.col("page_id").alias("item_id"), "rank"), ["query_id", "item_id"])
     place = F.row_number().over(Window.partitionBy("query_id", "cluster_id").orderBy("rank", "item_id"))
     return ranked.withColumn("place", place).filter(F.col("place") <= m).select("query_id", "section", "cluster_id", "size", "place", "item_id")
+
+
+def largest_groups(assignment: DataFrame, gold: DataFrame, top: int = 2) -> DataFrame:
+    """query_id, section, cluster_id, size, majority, misplaced: the largest clusters, their most frequent label (ties: the first) and the items without it."""
+    sizes = assignment.groupBy("query_id", "cluster_id").agg(F.count("*").alias("size"))
+    order = Window.partitionBy("query_id").orderBy(F.desc("size"), "cluster_id")
+    largest = sizes.withColumn("section", F.row_number().over(order)).filter(F.col("section") <= top)
+    cells = contingency(assignment, gold)
+    best = cells.groupBy("query_id", "cluster_id").agg(F.min(F.struct((-F.col("n")).alias("n"), "label")).alias("b"), F.sum("n").alias("labelled"))
+    known = best.select("query_id", "cluster_id", F.col("b.label").alias("majority"), (F.col("labelled") + F.col("b.n")).alias("misplaced"))
+    return largest.join(known, ["query_id", "cluster_id"]).select("query_id", "section", "cluster_id", "size", "majority", "misplaced")

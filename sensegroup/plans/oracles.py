@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from ..config import all_configs
+from ..config import RunConfig, all_configs
 from ..operators.corpus import LABELLED
 
 
@@ -26,7 +26,7 @@ PARTS: dict[str, tuple[tuple[str, ...], str]] = {
     "total": (("art",), "SELECT count(*) AS n FROM art"),
     "wdf": (("art",), f"SELECT word, count(*) AS df FROM (SELECT DISTINCT article_id, unnest({words('text')}) AS word FROM art) GROUP BY word"),
     "fit": (("wdf", "total"), "SELECT word, df FROM wdf, total WHERE df BETWEEN 2 AND greatest(50, n // 20) AND length(word) >= 4"),
-    "heads": (("art",), f"SELECT article_id, lang, unnest(list_slice({words('split_part(text, chr(10), 1)')}, 1, 60)) AS word FROM art"),
+    "heads": (("art",), f"SELECT article_id, lang, unnest({words('split_part(text, chr(10), 1)')}) AS word FROM art"),
     "kb": (("heads", "fit"), "SELECT article_id, article_id AS concept_id, (list(word ORDER BY df DESC, word DESC))[1] AS surface, any_value(lang) AS lang FROM heads JOIN fit USING (word) GROUP BY article_id"),
     "links": (
         ("heads", "kb"),
@@ -63,7 +63,7 @@ PARTS: dict[str, tuple[tuple[str, ...], str]] = {
     "men": (
         ("pg", "kb"),
         f"""SELECT item_id, CAST(pos AS INTEGER) AS pos, word AS surface FROM (SELECT page_id AS item_id, unnest(ws) AS word, unnest(range(len(ws))) AS pos
-        FROM (SELECT page_id, list_slice({words("text")}, 1, 100) AS ws FROM pg)) WHERE word IN (SELECT surface FROM kb)""",
+        FROM (SELECT page_id, {words("text")} AS ws FROM pg)) WHERE word IN (SELECT surface FROM kb)""",
     ),
     "best": (
         ("kb", "prior"),
@@ -108,7 +108,7 @@ PARTS: dict[str, tuple[tuple[str, ...], str]] = {
     ),
     "bow": (
         ("pg",),
-        f"SELECT page_id AS item_id, word, count(*) AS tf FROM (SELECT page_id, unnest(list_slice({words('text')}, 1, 100)) AS word FROM pg) GROUP BY ALL",
+        f"SELECT page_id AS item_id, word, count(*) AS tf FROM (SELECT page_id, unnest({words('text')}) AS word FROM pg) GROUP BY ALL",
     ),
     "hist": (
         (),
@@ -129,12 +129,37 @@ PARTS: dict[str, tuple[tuple[str, ...], str]] = {
         ("qvec",),
         "SELECT query_id, item_id, concept_id, weight FROM (SELECT *, row_number() OVER (PARTITION BY query_id, item_id ORDER BY round(weight, 12) DESC, concept_id) AS r FROM qvec) WHERE r <= 5",
     ),
+    "rel": (
+        ("co", "cdf"),
+        "SELECT c1, c2, shared / (a.df + b.df - shared) AS rel FROM co JOIN cdf a ON c1 = a.concept_id JOIN cdf b ON c2 = b.concept_id",
+    ),
+    "kept": (
+        ("pieces", "bigrams"),
+        """SELECT token FROM (SELECT token, unnest([substr('^' || token || '$', CAST(k AS BIGINT), 2) for k in range(1, length(token) + 2)]) AS bigram
+        FROM (SELECT DISTINCT unnest(url_tokens) AS token FROM pieces) WHERE length(token) > 0) LEFT JOIN bigrams USING (bigram) GROUP BY token HAVING avg(coalesce(log_odds, 0)) > 0""",
+    ),
+    "tagvec": (
+        ("pieces", "kept", "best", "idf", "res"),
+        f"""SELECT query_id, page_id AS item_id, concept_id, weight FROM res JOIN (SELECT page_id, concept_id, count(*) * any_value(idf) AS weight FROM (
+          SELECT page_id, unnest({words("token")}) AS word FROM (SELECT page_id, unnest(url_tokens) AS token FROM pieces) WHERE token IN (SELECT token FROM kept)
+          UNION ALL SELECT page_id, unnest({words("alt")}) FROM pieces) JOIN best ON word = surface JOIN idf USING (concept_id) GROUP BY page_id, concept_id) USING (page_id) WHERE weight > 0""",
+    ),
+    "qitem": (("res",), "SELECT query_id, page_id AS item_id FROM res"),
+    "qbow": (
+        ("bow", "qitem"),
+        """SELECT * FROM (SELECT query_id, item_id, word AS concept_id, tf * ln((sum(CASE WHEN first THEN 1 ELSE 0 END) OVER (PARTITION BY query_id)) / count(*) OVER (PARTITION BY query_id, word)) AS weight
+        FROM (SELECT q.query_id, q.item_id, b.word, b.tf, row_number() OVER (PARTITION BY q.query_id, q.item_id) = 1 AS first FROM qitem q LEFT JOIN bow b ON q.item_id = b.item_id)) WHERE weight > 0""",
+    ),
+    "seen": (
+        ("qitem",),
+        "SELECT query_id, item_id, generate_subscripts(embedding, 1) - 1 AS concept_id, unnest(embedding)::DOUBLE AS weight FROM qitem JOIN embeddings ON vec_id = item_id % (SELECT count(*) FROM embeddings)",
+    ),
     "ev": ((), "SELECT *, epoch_us(ts) AS us FROM events"),
 }
 
 
-def statement(body: str, *parts: str, recursive: str = "") -> str:
-    """The body after WITH clauses for the parts and all they need."""
+def statement(body: str, *parts: str, recursive: str | list[str] = "") -> str:
+    """The body after WITH clauses for the parts and all they need, and further ones."""
     order: list[str] = []
 
     def add(name: str) -> None:
@@ -145,10 +170,76 @@ def statement(body: str, *parts: str, recursive: str = "") -> str:
 
     for p in parts:
         add(p)
-    ctes = [f"{p} AS MATERIALIZED ({PARTS[p][1]})" for p in order] + ([recursive] if recursive else [])
+    ctes = [f"{p} AS MATERIALIZED ({PARTS[p][1]})" for p in order] + ([recursive] if isinstance(recursive, str) and recursive else [*recursive])
     return (f"WITH {'RECURSIVE ' if recursive else ''}" + ",\n".join(ctes) + "\n" if ctes else "") + body
 
 
+def agglomeration(name: str, pairs: str, items: str, threshold: float, linkage: str) -> list[str]:
+    """Recursive parts ``name_log`` (every state, with its best pair) and ``name`` (query_id, item_id, cluster_id): one merge a step.
+
+    ``pairs`` has query_id, i < j, sim of all pairs of items with a vector
+    (0 included); for profiles the plain products, i = j included.
+    """
+    own = "JOIN {0}_log x ON x.query_id = s.query_id AND x.step = s.step AND x.kind = 0 AND x.a = s.a AND x.b = s.a JOIN {0}_log y ON y.query_id = s.query_id AND y.step = s.step AND y.kind = 0 AND y.a = s.b AND y.b = s.b"
+    value = {
+        "single": "s.high", "complete": "s.low", "average": "round(s.total / s.n, 12)",
+        "profile": "round(s.total / nullif(sqrt(x.total) * sqrt(y.total), 0), 12)",
+    }[linkage]
+    selves = own.format(name) if linkage == "profile" else ""
+    log = f"""{name}_log(step, kind, query_id, a, b, total, n, low, high) AS (
+      SELECT 0, 0, query_id, i, j, sim::DOUBLE, 1::BIGINT, sim::DOUBLE, sim::DOUBLE FROM ({pairs})
+      UNION ALL SELECT 0, 1, query_id, item_id, item_id, 0, 0, 0, 0 FROM ({items})
+      UNION ALL
+      SELECT step + 1, kind, query_id, CASE WHEN kind = 0 THEN least(x, y) ELSE x END, CASE WHEN kind = 0 THEN greatest(x, y) ELSE b END,
+        sum(CASE WHEN kind = 0 AND x = y AND a <> b THEN 2 * total ELSE total END), sum(n)::BIGINT, min(low), max(high)
+      FROM (SELECT s.*, CASE WHEN s.a = m.b THEN m.a ELSE s.a END AS x, CASE WHEN s.b = m.b THEN m.a ELSE s.b END AS y
+        FROM {name}_log s JOIN (
+          SELECT query_id, a, b FROM (SELECT s.query_id, s.a, s.b, {value} AS v FROM {name}_log s {selves} WHERE s.kind = 0 AND s.a < s.b)
+          WHERE v >= {threshold}::DOUBLE AND v > 0 QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY v DESC, a, b) = 1) m ON s.query_id = m.query_id)
+      WHERE kind = 1 OR x <> y OR {str(linkage == "profile").lower()}
+      GROUP BY 1, 2, 3, 4, 5)"""
+    done = f"{name} AS MATERIALIZED (SELECT query_id, b AS item_id, a AS cluster_id FROM {name}_log WHERE kind = 1 QUALIFY step = max(step) OVER (PARTITION BY query_id))"
+    return [log, done]
+
+
+def all_pairs(vectors: str, raw: bool = False) -> str:
+    """Cosines (or plain products, with an item's own) of all pairs of items that have a vector: query_id, i, j, sim."""
+    unit = "weight" if raw else "weight / sqrt(sum(weight * weight) OVER (PARTITION BY query_id, item_id))"
+    rows, less = f"(SELECT query_id, item_id, concept_id, {unit} AS w FROM {vectors})", "<=" if raw else "<"
+    ends = f"(SELECT DISTINCT query_id, item_id FROM {vectors})"
+    return f"""SELECT p.query_id, p.i, p.j, round(coalesce(sum(c.part), 0), {15 if raw else 12}) AS sim
+      FROM (SELECT a.query_id, a.item_id AS i, b.item_id AS j FROM {ends} a JOIN {ends} b ON a.query_id = b.query_id AND a.item_id {less} b.item_id) p
+      LEFT JOIN (SELECT a.query_id, a.item_id AS i, b.item_id AS j, a.w * b.w AS part FROM {rows} a JOIN {rows} b
+        ON a.query_id = b.query_id AND a.concept_id = b.concept_id AND a.item_id {less} b.item_id) c USING (query_id, i, j) GROUP BY p.query_id, p.i, p.j"""
+
+
+def groups(name: str, vectors: str, items: str, threshold: float, linkage: str) -> list[str]:
+    """Parts for the agglomeration of sparse vectors; the last one is called ``name``."""
+    pairs = f"{name}_pairs AS MATERIALIZED ({all_pairs(vectors, linkage == 'profile')})"
+    return [pairs, *agglomeration(name, f"SELECT * FROM {name}_pairs", f"SELECT DISTINCT query_id, item_id FROM {items}", threshold, linkage)]
+
+
+def next_stage(name: str, before: str, vectors: str, threshold: float, top: int | None = None) -> list[str]:
+    """Parts that merge the clusters of ``before`` by profile linkage, over sums of their items' vectors or over what their ``top`` concepts link to."""
+    sums = f"{name}_sums AS MATERIALIZED (SELECT b.query_id, b.cluster_id AS item_id, v.concept_id, sum(v.weight) AS weight FROM {before} b JOIN {vectors} v ON b.query_id = v.query_id AND b.item_id = v.item_id GROUP BY ALL)"
+    used, more = f"{name}_sums", []
+    if top:
+        used = f"{name}_wide"
+        more = [f"""{used} AS MATERIALIZED (SELECT * FROM (SELECT t.query_id, t.item_id, coalesce(nb.neighbour, t.concept_id) AS concept_id, sum(CASE WHEN nb.neighbour IS NULL THEN t.weight ELSE t.weight / nb.out_degree END) AS weight
+          FROM (SELECT * FROM {name}_sums QUALIFY row_number() OVER (PARTITION BY query_id, item_id ORDER BY round(weight, 12) DESC, concept_id) <= {top}) t LEFT JOIN nb ON t.concept_id = nb.concept_id GROUP BY ALL) WHERE weight > 0)"""]
+    ends = f"{name}_ends AS MATERIALIZED (SELECT DISTINCT query_id, cluster_id AS item_id FROM {before})"
+    whole = f"{name} AS MATERIALIZED (SELECT b.query_id, b.item_id, g.cluster_id FROM {before} b JOIN {name}_groups g ON b.query_id = g.query_id AND b.cluster_id = g.item_id)"
+    return [sums, *more, ends, *groups(f"{name}_groups", used, f"{name}_ends", threshold, "profile"), whole]
+
+
+def panel(source: str) -> str:
+    """f1 and nmi of (method, query_id, item_id, cluster_id) against the pages' languages, and the methods' means (query null)."""
+    cells, scores = "panel_cells", PARTS["scores"][1].replace("mcells", "panel_cells")
+    return f"""{cells} AS MATERIALIZED (SELECT method, query_id, cluster_id, lang AS label, count(*) AS n FROM {source} JOIN pg ON item_id = page_id GROUP BY ALL),
+    panel_scores AS MATERIALIZED ({scores}),
+    panel AS MATERIALIZED (SELECT method, query_id, f1, nmi FROM panel_scores UNION ALL SELECT method, NULL, avg(f1), avg(nmi) FROM panel_scores GROUP BY method)"""
+
+
 def _components(condition: str, extra: str = "") -> str:
     """Least item that each item reaches over pairs that meet the condition."""
     return f"""reach(query_id, item_id, other{extra and ", t"}) AS (
@@ -175,6 +266,7 @@ _PURITY, _INVERSE = _measure("cluster_id", "sum(m) / sum(s) AS purity"), _measur
 _HC, _HL = _measure("cluster_id", "abs(sum(s / t * ln(s / t))) AS h_c"), _measure("label", "abs(sum(s / t * ln(s / t))) AS h_l")
 _MI = """SELECT query_id, sum(n / t * ln(t * n / (c * l))) + 0.0 AS mi FROM (SELECT *, sum(n) OVER (PARTITION BY query_id) AS t,
   sum(n) OVER (PARTITION BY query_id, cluster_id) AS c, sum(n) OVER (PARTITION BY query_id, label) AS l FROM cells) GROUP BY query_id"""
+_STAGES = " UNION ALL ".join(f"SELECT query_id, item_id, {n}::TINYINT AS stage, cluster_id FROM st{n}" for n in (1, 2, 3))
 _HOURS = 3600 * 1_000_000
 
 
@@ -186,6 +278,13 @@ def _windows(size: int, slide: int) -> str:
 
 def oracle_sql() -> dict[str, str]:
     s = statement
+    cfg = RunConfig()
+    stages = [*groups("st1", "tagvec", "qitem", cfg.tag_sim, "average"), *next_stage("st2", "st1", "qvec", cfg.text_sim), *next_stage("st3", "st2", "qvec", cfg.expand_sim, cfg.expand_top_k)]
+    two_phase = [*groups("one", "qbow", "qitem", 0.05, "average"), *next_stage("two", "one", "seen", 0.3)]
+    every = ("tagvec", "qvec", "qitem", "nb", "qbow", "seen", "pg")
+    methods = {"tri_stage": "st3", "bow": "g", "two_phase": "two", "one_list": "(SELECT query_id, item_id, 0 AS cluster_id FROM qitem)"}
+    union = " UNION ALL ".join(f"SELECT '{k}' AS method, query_id, item_id, cluster_id FROM {v}" for k, v in methods.items())
+    compared = [*stages, *groups("g", "qbow", "qitem", cfg.threshold, "average"), *two_phase, f"compared AS MATERIALIZED ({union})", panel("compared")]
     legal = ", ".join(f"('{c.context}', '{c.representation}', '{c.clusterer}', {str(c.legal).lower()})" for c in all_configs())
     return {
         "kb_titles": s("SELECT article_id, surface, lang FROM kb", "kb"),
@@ -258,6 +357,35 @@ def oracle_sql() -> dict[str, str]:
         "cosine_dense": "SELECT a.vec_id % 25 AS query_id, a.vec_id AS i, b.vec_id AS j, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) AS sim FROM embeddings a JOIN embeddings b ON a.vec_id % 25 = b.vec_id % 25 AND a.vec_id < b.vec_id",
         "components_at_threshold": s("SELECT query_id, item_id, min(other) AS cluster_id FROM reach GROUP BY ALL", "res", "pairs", recursive=_components("0.1::DOUBLE")),
         "hac_single": s("SELECT query_id, item_id, min(other) AS cluster_id FROM reach GROUP BY ALL", "res", "pairs", recursive=_components("0.1::DOUBLE")),
+        "hac_complete": s("SELECT * FROM g", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.1, "complete")),
+        "hac_average": s("SELECT * FROM g", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.1, "average")),
+        "hac_rounds": s("SELECT * FROM g", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.1, "average")),
+        "hac_profile": s("SELECT * FROM g", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.1, "profile")),
+        "dendrogram": s(
+            """SELECT query_id, CAST(step AS INTEGER) AS step, a, b, round(v, 6) AS height FROM (SELECT *, round(total / n, 12) AS v FROM g_log WHERE kind = 0) WHERE v > 0
+            QUALIFY row_number() OVER (PARTITION BY query_id, step ORDER BY v DESC, a, b) = 1""", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.0, "average")),
+        "visual_clusters": s(
+            "SELECT * FROM g", recursive=["seen_all AS (SELECT vec_id % 25 AS query_id, vec_id AS item_id, embedding::DOUBLE[] AS v FROM embeddings)",
+            *agglomeration("g", "SELECT a.query_id, a.item_id AS i, b.item_id AS j, round(list_cosine_similarity(a.v, b.v), 12) AS sim FROM seen_all a JOIN seen_all b ON a.query_id = b.query_id AND a.item_id < b.item_id", "SELECT query_id, item_id FROM seen_all", 0.3, "average")]),
+        "linked_by_context": s(
+            """SELECT item_id, pos, surface, concept_id FROM men JOIN (SELECT item_id, surface, concept_id FROM (
+              SELECT f.item_id, f.surface, k.concept_id, round((coalesce(any_value(p.prior), 0) + 1e-6::DOUBLE) * (1 + coalesce(sum(r.rel), 0)), 12) AS value
+              FROM (SELECT DISTINCT item_id, surface FROM men) f JOIN kb k ON f.surface = k.surface LEFT JOIN prior p ON p.surface = k.surface AND p.concept_id = k.concept_id
+              LEFT JOIN sure s ON s.item_id = f.item_id LEFT JOIN (SELECT c1, c2, rel FROM rel UNION ALL SELECT c2, c1, rel FROM rel) r ON r.c1 = s.anchor AND r.c2 = k.concept_id GROUP BY ALL)
+              QUALIFY row_number() OVER (PARTITION BY item_id, surface ORDER BY value DESC, concept_id) = 1) USING (item_id, surface)""",
+            "men", "kb", "prior", "rel", recursive="sure AS MATERIALIZED (SELECT DISTINCT item_id, anchor FROM men JOIN (SELECT surface, min(concept_id) AS anchor FROM kb GROUP BY surface HAVING count(DISTINCT concept_id) = 1) USING (surface))"),
+        "tri_stage_pages": s(f"{_STAGES}", "tagvec", "qvec", "qitem", "nb", recursive=stages),
+        "bow_groups": s("SELECT * FROM g", "qbow", "qitem", recursive=groups("g", "qbow", "qitem", cfg.threshold, "average")),
+        "two_phase_pages": s("SELECT * FROM two", "qbow", "qitem", "seen", recursive=two_phase),
+        "table_pages": s("SELECT method, query_id, round(f1, 6) AS f1, round(nmi, 6) AS nmi FROM panel", *every, recursive=compared),
+        "winners_pages": s("SELECT query_id, method, round(f1, 6) AS score FROM panel WHERE query_id IS NOT NULL QUALIFY row_number() OVER (PARTITION BY query_id ORDER BY round(f1, 9) DESC, method) = 1", *every, recursive=compared),
+        "gains_pages": s("SELECT m.method, round(m.f1 - b.f1, 6) AS f1_gain, round(m.nmi - b.nmi, 6) AS nmi_gain FROM panel m, panel b WHERE m.query_id IS NULL AND b.query_id IS NULL AND b.method = 'bow'", *every, recursive=compared),
+        "largest_pages": s(
+            """SELECT g.query_id, CAST(g.section AS INTEGER) AS section, g.cluster_id, g.size, t.majority, CAST(count(*) FILTER (p.lang <> t.majority) AS BIGINT) AS misplaced FROM three_ t_
+            JOIN (SELECT query_id, cluster_id, count(*) AS size, row_number() OVER (PARTITION BY query_id ORDER BY count(*) DESC, cluster_id) AS section FROM three_ GROUP BY query_id, cluster_id) g ON t_.query_id = g.query_id AND t_.cluster_id = g.cluster_id AND g.section <= 2
+            JOIN pg p ON p.page_id = t_.item_id
+            JOIN (SELECT query_id, cluster_id, (list(lang ORDER BY n DESC, lang))[1] AS majority FROM (SELECT query_id, cluster_id, lang, count(*) AS n FROM three_ JOIN pg ON item_id = page_id GROUP BY ALL) GROUP BY ALL) t ON t.query_id = g.query_id AND t.cluster_id = g.cluster_id
+            GROUP BY g.query_id, g.section, g.cluster_id, g.size, t.majority""", "tagvec", "qvec", "qitem", "nb", "pg", recursive=[*stages, "three_ AS (SELECT * FROM st3)"]),
         "threshold_sweep": s("SELECT query_id, t AS threshold, count(DISTINCT c) AS n_clusters FROM (SELECT query_id, item_id, t, min(other) AS c FROM reach GROUP BY ALL) GROUP BY query_id, t", "res", "pairs",
             recursive=_components("r.t", ", (SELECT unnest([0.05::DOUBLE, 0.1::DOUBLE, 0.2::DOUBLE, 0.4::DOUBLE]) AS t) AS g")),
         "histogram_features": s("SELECT vec_id, array_to_string(counts, ',') AS counts FROM hist", "hist"),

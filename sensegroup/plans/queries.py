@@ -14,8 +14,7 @@ from ..streaming import streams
 from . import workloads
 
 ITEM = ("item_id",)
-#: Words of a page and of a first line that the SQL of a query reads; queries without SQL read all of them.
-WINDOW, HEAD, MIN_SIM = 100, 60, 0.05
+MIN_SIM = 0.05
 r6 = lambda c: F.round(c, 6)
 
 
@@ -26,30 +25,29 @@ def rounded(df: DataFrame, *columns: str) -> DataFrame:
 # ---- inputs that several queries share --------------------------------------------------------------------------
 
 
-def _base(spark, d, whole: bool = False):
-    head = None if whole else HEAD
-    articles, kb = knowledge.text_kb(spark, d, head)
-    return articles, kb, knowledge.seed_links(articles, kb, head)
+def _base(spark, d):
+    articles, kb = knowledge.text_kb(spark, d)
+    return articles, kb, knowledge.seed_links(articles, kb)
 
 
 def _items(spark, d) -> DataFrame:
     return corpus.pages(spark, d).select(F.col("page_id").alias("item_id"), "text")
 
 
-def _linked(spark, d, whole: bool = False):
-    articles, kb, links = _base(spark, d, whole)
-    mentions = linking.detect_mentions(_items(spark, d), kb, window=None if whole else WINDOW, keys=ITEM)
+def _linked(spark, d):
+    articles, kb, links = _base(spark, d)
+    mentions = linking.detect_mentions(_items(spark, d), kb, keys=ITEM)
     return articles, links, linking.link_mentions(mentions, kb, links, "prior", keys=ITEM)
 
 
-def _vectors(spark, d, whole: bool = False) -> DataFrame:
-    articles, links, linked = _linked(spark, d, whole)
+def _vectors(spark, d) -> DataFrame:
+    articles, links, linked = _linked(spark, d)
     return linking.cf_idf(linking.concept_frequency(linked, keys=ITEM), linking.idf_of(links, articles.count()), ITEM)
 
 
-def _query_vectors(spark, d, whole: bool = False) -> DataFrame:
+def _query_vectors(spark, d) -> DataFrame:
     results = corpus.results(spark, d).select("query_id", F.col("page_id").alias("item_id"))
-    return results.join(_vectors(spark, d, whole), "item_id").select("query_id", "item_id", "concept_id", "weight")
+    return results.join(_vectors(spark, d), "item_id").select("query_id", "item_id", "concept_id", "weight")
 
 
 def _result_items(spark, d) -> DataFrame:
@@ -103,16 +101,16 @@ def _events(spark, d) -> DataFrame:
 
 
 def kb_titles(spark, d):
-    return knowledge.text_kb(spark, d, HEAD)[1].select("article_id", "surface", "lang")
+    return knowledge.text_kb(spark, d)[1].select("article_id", "surface", "lang")
 
 
 def kb_surfaces(spark, d):
-    dictionary = knowledge.sense_dictionary(knowledge.text_kb(spark, d, HEAD)[1])
+    dictionary = knowledge.sense_dictionary(knowledge.text_kb(spark, d)[1])
     return dictionary.select("surface", "n_senses", F.array_join(F.col("senses").cast("array<string>"), ",").alias("senses"))
 
 
 def kb_polysemy(spark, d):
-    return knowledge.polysemy(knowledge.text_kb(spark, d, HEAD)[1])
+    return knowledge.polysemy(knowledge.text_kb(spark, d)[1])
 
 
 def kb_polysemy_parts(spark, d):
@@ -133,7 +131,7 @@ def kb_completion_round1(spark, d):
 
 
 def kb_completion(spark, d):
-    articles, kb, links = _base(spark, d, whole=True)
+    articles, kb, links = _base(spark, d)
     done = completion.complete_links(articles, kb, links)
     return done.groupBy("round").agg(F.count("*").alias("links"), F.countDistinct("article_id").alias("articles"))
 
@@ -201,11 +199,11 @@ def ctx_window(spark, d):
 
 
 def ctx_has_title(spark, d):
-    return html_context.has_concept(_items(spark, d), knowledge.text_kb(spark, d, HEAD)[1]).select("item_id")
+    return html_context.has_concept(_items(spark, d), knowledge.text_kb(spark, d)[1]).select("item_id")
 
 
 def ctx_without_title(spark, d):
-    return html_context.has_concept(_items(spark, d), knowledge.text_kb(spark, d, HEAD)[1], keep=False).select("item_id")
+    return html_context.has_concept(_items(spark, d), knowledge.text_kb(spark, d)[1], keep=False).select("item_id")
 
 
 def ctx_union(spark, d):
@@ -286,19 +284,19 @@ def url_filter_logistic(spark, d):
 
 
 def mentions_unigram(spark, d):
-    kb = knowledge.text_kb(spark, d, HEAD)[1]
-    return linking.detect_mentions(_items(spark, d), kb, window=WINDOW, keys=ITEM).select("item_id", "pos", "surface")
+    kb = knowledge.text_kb(spark, d)[1]
+    return linking.detect_mentions(_items(spark, d), kb, keys=ITEM).select("item_id", "pos", "surface")
 
 
 def bag_of_concepts(spark, d):
-    kb = knowledge.text_kb(spark, d, HEAD)[1]
-    bag = linking.bag_of_concepts(linking.detect_mentions(_items(spark, d), kb, window=WINDOW, keys=ITEM), kb)
+    kb = knowledge.text_kb(spark, d)[1]
+    bag = linking.bag_of_concepts(linking.detect_mentions(_items(spark, d), kb, keys=ITEM), kb)
     return rounded(linking.concept_frequency(bag, keys=ITEM), "cf")
 
 
 def bag_of_all_senses(spark, d):
-    kb = knowledge.text_kb(spark, d, HEAD)[1]
-    bag = linking.bag_of_concepts(linking.detect_mentions(_items(spark, d), kb, window=WINDOW, keys=ITEM), kb, "all")
+    kb = knowledge.text_kb(spark, d)[1]
+    bag = linking.bag_of_concepts(linking.detect_mentions(_items(spark, d), kb, keys=ITEM), kb, "all")
     return rounded(linking.concept_frequency(bag, keys=ITEM), "cf")
 
 
@@ -307,7 +305,7 @@ def linked_by_prior(spark, d):
 
 
 def linked_by_context(spark, d):
-    _, kb, links = _base(spark, d, whole=True)
+    _, kb, links = _base(spark, d)
     mentions = linking.detect_mentions(_items(spark, d), kb, keys=ITEM)
     return linking.link_mentions(mentions, kb, links, "context", keys=ITEM).select("item_id", "pos", "surface", "concept_id")
 
@@ -338,12 +336,12 @@ def rank_concepts(spark, d):
 
 def bow_vectors(spark, d):
     items = _items(spark, d).withColumn("query_id", F.lit(0).cast("long"))
-    return rounded(baselines.bow_vectors(items, window=WINDOW), "weight").select("item_id", "word", "weight")
+    return rounded(baselines.bow_vectors(items), "weight").select("item_id", "word", "weight")
 
 
 def bow_terms_vectors(spark, d):
     items = _items(spark, d).withColumn("query_id", F.lit(0).cast("long"))
-    return rounded(baselines.bow_vectors(items, kb=knowledge.text_kb(spark, d, HEAD)[1], window=WINDOW), "weight").select("item_id", "word", "weight")
+    return rounded(baselines.bow_vectors(items, kb=knowledge.text_kb(spark, d)[1]), "weight").select("item_id", "word", "weight")
 
 
 # ---- similarity and clusters --------------------------------------------------------------------------------------
@@ -359,7 +357,7 @@ def cosine_pruned(spark, d):
 
 def cosine_lsh_recall(spark, d):
     """Share of the pairs at 0.3 and more that the approximate candidates hold."""
-    vectors = settle(_query_vectors(spark, d, whole=True), "query-vectors")
+    vectors = settle(_query_vectors(spark, d), "query-vectors")
     exact, near = similarity.cosine_pairs(vectors, 0.3), similarity.cosine_pairs(vectors, 0.3, "lsh")
     found = exact.join(near.select("query_id", "i", "j"), ["query_id", "i", "j"], "left_semi")
     return exact.agg(F.count("*").alias("pairs")).crossJoin(F.broadcast(found.agg(F.count("*").alias("found"))))  # two single rows
@@ -383,23 +381,23 @@ def hac_single(spark, d):
 
 
 def hac_complete(spark, d):
-    return hac.hac(_query_vectors(spark, d, whole=True), _result_items(spark, d), 0.1, "complete")
+    return hac.hac(_query_vectors(spark, d), _result_items(spark, d), 0.1, "complete")
 
 
 def hac_average(spark, d):
-    return hac.hac(_query_vectors(spark, d, whole=True), _result_items(spark, d), 0.1, "average")
+    return hac.hac(_query_vectors(spark, d), _result_items(spark, d), 0.1, "average")
 
 
 def hac_profile(spark, d):
-    return hac.hac(_query_vectors(spark, d, whole=True), _result_items(spark, d), 0.1, "profile")
+    return hac.hac(_query_vectors(spark, d), _result_items(spark, d), 0.1, "profile")
 
 
 def hac_rounds(spark, d):
-    return hac.hac(settle(_query_vectors(spark, d, whole=True), "query-vectors"), _result_items(spark, d), 0.1, "average", engine="rounds")
+    return hac.hac(settle(_query_vectors(spark, d), "query-vectors"), _result_items(spark, d), 0.1, "average", engine="rounds")
 
 
 def dendrogram(spark, d):
-    return rounded(hac.dendrogram(_query_vectors(spark, d, whole=True)), "height")
+    return rounded(hac.dendrogram(_query_vectors(spark, d)), "height")
 
 
 def threshold_sweep(spark, d):
@@ -409,7 +407,7 @@ def threshold_sweep(spark, d):
 
 
 def affinity_groups(spark, d):
-    return affinity.affinity(_query_vectors(spark, d, whole=True), _result_items(spark, d))
+    return affinity.affinity(_query_vectors(spark, d), _result_items(spark, d))
 
 
 def visual_clusters(spark, d):
@@ -484,7 +482,7 @@ def tri_stage_groups(spark, d):
 
 
 def describe_clusters(spark, d):
-    described = tri_stage.describe_clusters(_families(spark, d), _query_vectors(spark, d), knowledge.text_kb(spark, d, HEAD)[1], 10)
+    described = tri_stage.describe_clusters(_families(spark, d), _query_vectors(spark, d), knowledge.text_kb(spark, d)[1], 10)
     return rounded(described, "score")
 
 
@@ -512,6 +510,66 @@ def trivial_groups(spark, d):
     return baselines.trivial(items, "one").withColumn("kind", F.lit("one")).unionByName(baselines.trivial(items, "alone").withColumn("kind", F.lit("alone")))
 
 
+# ---- the methods over page texts, which SQL can follow: senses by prior, the image table for tags -------------------
+
+
+def _tag_vectors(spark, d) -> DataFrame:
+    """Vectors of the image table: the address' pieces that the bigram filter keeps, and the label."""
+    articles, kb, links = _base(spark, d)
+    tagged = html_context.tag_context(corpus.images(spark, d)).withColumnRenamed("page_id", "item_id")
+    pieces = tagged.select("item_id", F.explode("url_tokens").alias("token"))
+    kept = url_filter.score_tokens(pieces, _bigrams(spark, d)).filter("keep").select("token")
+    words = pieces.join(kept, "token", "left_semi").unionByName(tagged.select("item_id", F.explode("alt_tokens").alias("token")))
+    texts = words.groupBy("item_id").agg(F.array_join(F.collect_list("token"), " ").alias("text"))
+    made = linking.conceptualize(texts, kb, links, articles.count(), "prior", keys=ITEM)
+    return _result_items(spark, d).join(made, "item_id").select("query_id", "item_id", "concept_id", "weight")
+
+
+def _page_bow(spark, d) -> DataFrame:
+    texts = _result_items(spark, d).join(_items(spark, d), "item_id")
+    return baselines.bow_vectors(texts).drop("word")
+
+
+def tri_stage_pages(spark, d):
+    articles, kb, links = _base(spark, d)
+    neighbours, idf = knowledge.concept_neighbours(links, kb), linking.idf_of(links, articles.count())
+    texts = settle(_query_vectors(spark, d), "text-vectors")
+    return tri_stage.tri_stage(_result_items(spark, d), _tag_vectors(spark, d), texts, settle(neighbours, "neighbours"), idf, RunConfig())
+
+
+def bow_groups(spark, d):
+    return hac.hac(_page_bow(spark, d), _result_items(spark, d), RunConfig().threshold, "average")
+
+
+def two_phase_pages(spark, d):
+    visual = baselines.visual_features(corpus.results(spark, d), baselines.embeddings_of(spark, d))
+    return baselines.hybrid(_page_bow(spark, d), visual, _result_items(spark, d), "two_phase")
+
+
+def _compared(spark, d) -> DataFrame:
+    items = _result_items(spark, d)
+    made = {"tri_stage": tri_stage_pages(spark, d).filter("stage = 3"), "bow": bow_groups(spark, d), "two_phase": two_phase_pages(spark, d), "one_list": baselines.trivial(items, "one")}
+    return metrics.score_table(settle(workloads.together(made), "methods"), _gold(spark, d))
+
+
+def table_pages(spark, d):
+    return rounded(_compared(spark, d), "f1", "nmi")
+
+
+def winners_pages(spark, d):
+    return rounded(metrics.winners(_compared(spark, d)), "score")
+
+
+def gains_pages(spark, d):
+    return rounded(metrics.gain(_compared(spark, d), "bow"), "f1_gain", "nmi_gain")
+
+
+def largest_pages(spark, d):
+    """Each query's two largest groups of the three stages, and how many of their items are misplaced."""
+    done = settle(tri_stage_pages(spark, d).filter("stage = 3").drop("stage"), "groups")
+    return tri_stage.largest_groups(done, _gold(spark, d), 2)
+
+
 # ---- measures -----------------------------------------------------------------------------------------------------
 
 

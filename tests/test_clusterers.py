@@ -76,7 +76,32 @@ def test_engines_cuts_and_components_agree(spark):
         assert grouped[1, 30] == 30
     assert parts(hac.hac(vectors, items, 0.5, "single")) == parts(components.components(items, similarity.cosine_pairs(vectors, 0.5)))
     with pytest.raises(ValueError):
-        hac.hac(vectors, items, 0.5, "profile", engine="rounds")
+        hac.hac(vectors, items, 0.5, "ward", engine="rounds")
+    assert parts(hac.hac(vectors, items, 0.0, "average", n_clusters=7)) == parts(hac.hac(vectors, items, 0.0, "average", 7, "rounds"))
+
+
+def test_profile_linkage_by_rounds_on_separate_groups(spark):
+    rng = np.random.default_rng(4)
+    rows = [(1, i, int(5 * (i % 4) + c), float(w)) for i in range(40) for c, w in enumerate(rng.random(5) + 1)]
+    vectors = spark.createDataFrame(rows, "query_id long, item_id long, concept_id long, weight double")
+    items = vectors.select("query_id", "item_id").distinct()
+    grouped = parts(hac.hac(vectors, items, 0.5, "profile"))
+    assert grouped == parts(hac.hac(vectors, items, 0.5, "profile", engine="rounds")) and len(set(grouped.values())) == 4
+
+
+def test_groups_too_large_for_a_task_are_refused_before_allocation():
+    with pytest.raises(ValueError):
+        hac.dense_rows(np.arange(hac.MAX_GROUP + 1), np.zeros(hac.MAX_GROUP + 1, int), np.ones(hac.MAX_GROUP + 1))
+    with pytest.raises(ValueError):
+        hac.dense_rows(np.repeat(np.arange(1000), 200), np.arange(200_000), np.ones(200_000))
+
+
+def test_affinity_by_rounds_sends_the_same_messages(spark):
+    vectors, items = some_vectors(spark, 3, 9)
+    for preference in (0.4, "median"):
+        dense = {(r.query_id, r.item_id): (r.cluster_id, r.exemplar) for r in affinity.affinity(vectors, items, preference, max_iter=10).collect()}
+        edges = {(r.query_id, r.item_id): (r.cluster_id, r.exemplar) for r in affinity.affinity_rounds(vectors, items, preference, max_iter=10).collect()}
+        assert dense == edges
 
 
 def test_pruned_pairs_are_all_pairs(spark):

@@ -117,5 +117,5 @@ def test_queries_without_sql_read_whole_pages(spark):
     kb = queries.knowledge.text_kb(spark, AT)[1]  # of whole first lines
     mentions = linking.detect_mentions(queries._items(spark, AT), kb, keys=queries.ITEM)
     assert queries.linked_by_context(spark, AT).count() == mentions.count() > 2 * registry.queries()["mentions_unigram"](spark, AT).count()
-    whole = linking.concept_frequency(queries._linked(spark, AT, whole=True)[2], keys=queries.ITEM)
+    whole = linking.concept_frequency(queries._linked(spark, AT)[2], keys=queries.ITEM)
     assert whole.agg({"cf": "sum"}).first()[0] == mentions.count()
