@@ -240,6 +240,36 @@ def panel(source: str) -> str:
     panel AS MATERIALIZED (SELECT method, query_id, f1, nmi FROM panel_scores UNION ALL SELECT method, NULL, avg(f1), avg(nmi) FROM panel_scores GROUP BY method)"""
 
 
+def exemplars(name: str, vectors: str, items: str, damping: float, most: int, settled: int) -> list[str]:
+    """Parts for affinity propagation at the median preference, by one round of messages a step; ``name`` has query_id, item_id, cluster_id, exemplar, converged."""
+    new_r = f"{damping} * r + {1 - damping} * (s - CASE WHEN place = 1 THEN second ELSE first END)"
+    new_a = f"{damping} * a + {1 - damping} * CASE WHEN i = k THEN offer ELSE least(offer, 0) END"
+    return [
+        f"{name}_pairs AS MATERIALIZED ({all_pairs(vectors)})",
+        f"{name}_nth AS MATERIALIZED (SELECT query_id, item_id, row_number() OVER (PARTITION BY query_id ORDER BY item_id) - 1 AS nth FROM (SELECT DISTINCT query_id, item_id FROM {vectors}))",
+        f"""{name}_s AS MATERIALIZED (SELECT e.query_id, i, k, s - 1e-9::DOUBLE * (x.nth + y.nth * 0.5::DOUBLE) AS s FROM (
+          SELECT query_id, i, j AS k, sim AS s FROM {name}_pairs UNION ALL SELECT query_id, j, i, sim FROM {name}_pairs
+          UNION ALL SELECT query_id, item_id, item_id, median FROM {name}_nth JOIN (SELECT query_id, median(sim) AS median FROM {name}_pairs GROUP BY query_id) USING (query_id)) e
+          JOIN {name}_nth x ON x.query_id = e.query_id AND x.item_id = i JOIN {name}_nth y ON y.query_id = e.query_id AND y.item_id = k)""",
+        f"""{name}_log(turn, query_id, i, k, s, r, a, chosen, stable, done) AS (
+          SELECT 0, query_id, i, k, s, 0.0::DOUBLE, 0.0::DOUBLE, NULL::BOOLEAN, 0::BIGINT, false FROM {name}_s
+          UNION ALL
+          SELECT turn, query_id, i, k, s, r, a, picked, stable, stable >= {settled} AND coalesce(bool_or(picked) OVER (PARTITION BY query_id), false) FROM (
+            SELECT *, CASE WHEN bool_and(coalesce(picked = chosen, i <> k)) OVER (PARTITION BY query_id) THEN held + 1 ELSE 0 END AS stable FROM (
+              SELECT turn, query_id, i, k, s, r, {new_a} AS a, chosen, held, CASE WHEN i = k THEN {new_a} + r > 0 END AS picked FROM (
+                SELECT *, sum(CASE WHEN i = k THEN r ELSE greatest(r, 0) END) OVER (PARTITION BY query_id, k) - CASE WHEN i = k THEN r ELSE greatest(r, 0) END AS offer FROM (
+                  SELECT turn + 1 AS turn, query_id, i, k, s, {new_r} AS r, a, chosen, stable AS held FROM (
+                    SELECT *, row_number() OVER o AS place, first_value(a + s) OVER o AS first, nth_value(a + s, 2) OVER (o ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second
+                    FROM {name}_log WHERE NOT done AND turn < {most} WINDOW o AS (PARTITION BY query_id, i ORDER BY a + s DESC, k)))))))""",
+        f"{name}_last AS MATERIALIZED (SELECT * FROM {name}_log QUALIFY turn = max(turn) OVER (PARTITION BY query_id))",
+        f"""{name}_at AS MATERIALIZED (SELECT query_id, i AS item_id, k AS exemplar, stable >= {settled} AS converged FROM {name}_last JOIN (SELECT query_id, k FROM {name}_last WHERE chosen) USING (query_id, k)
+          QUALIFY row_number() OVER (PARTITION BY query_id, i ORDER BY i = k DESC, s DESC, k) = 1)""",
+        f"""{name} AS MATERIALIZED (SELECT query_id, item_id, min(item_id) OVER (PARTITION BY query_id, exemplar) AS cluster_id, exemplar, converged FROM (
+          SELECT query_id, item_id, coalesce(exemplar, item_id) AS exemplar, coalesce(converged, l.stable >= {settled}, true) AS converged FROM {items} LEFT JOIN {name}_at USING (query_id, item_id)
+          LEFT JOIN (SELECT query_id, i AS item_id, stable FROM {name}_last WHERE i = k) l USING (query_id, item_id)))""",
+    ]
+
+
 def _components(condition: str, extra: str = "") -> str:
     """Least item that each item reaches over pairs that meet the condition."""
     return f"""reach(query_id, item_id, other{extra and ", t"}) AS (
@@ -357,6 +387,7 @@ def oracle_sql() -> dict[str, str]:
         "cosine_dense": "SELECT a.vec_id % 25 AS query_id, a.vec_id AS i, b.vec_id AS j, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 6) AS sim FROM embeddings a JOIN embeddings b ON a.vec_id % 25 = b.vec_id % 25 AND a.vec_id < b.vec_id",
         "components_at_threshold": s("SELECT query_id, item_id, min(other) AS cluster_id FROM reach GROUP BY ALL", "res", "pairs", recursive=_components("0.1::DOUBLE")),
         "hac_single": s("SELECT query_id, item_id, min(other) AS cluster_id FROM reach GROUP BY ALL", "res", "pairs", recursive=_components("0.1::DOUBLE")),
+        "affinity": s("SELECT * FROM g", "qvec", "qitem", recursive=exemplars("g", "qvec", "qitem", cfg.damping, cfg.max_iter, 15)),
         "hac_complete": s("SELECT * FROM g", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.1, "complete")),
         "hac_average": s("SELECT * FROM g", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.1, "average")),
         "hac_rounds": s("SELECT * FROM g", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.1, "average")),
