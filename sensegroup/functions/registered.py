@@ -56,6 +56,67 @@ class Mentions:
             at += 1
 
 
+class Groups:
+    """Agglomeration for SQL: TABLE(vectors) PARTITION BY (query_id) gives query_id, item_id, cluster_id of items with a vector."""
+
+    def __init__(self):
+        self.rows: list[tuple] = []
+
+    def eval(self, row, threshold: float, linkage: str):
+        self.threshold, self.linkage = threshold, linkage
+        self.rows.append((row["query_id"], row["item_id"], row["concept_id"], row["weight"]))
+
+    def terminate(self):
+        from sensegroup.operators.hac import dense_rows, labels_of, merges
+
+        if self.rows:
+            query, items, concepts, weights = map(np.array, zip(*self.rows, strict=True))
+            names, x = dense_rows(items, concepts, weights)
+            label = labels_of(len(names), merges(x, self.threshold, self.linkage))
+            for item, cluster in zip(names, names[label], strict=True):
+                yield int(query[0]), int(item), int(cluster)
+
+
+class Exemplars:
+    """Affinity propagation for SQL, with the median preference: TABLE(vectors) PARTITION BY (query_id) gives query_id, item_id, exemplar."""
+
+    def __init__(self):
+        self.rows: list[tuple] = []
+
+    def eval(self, row, damping: float):
+        self.damping = damping
+        self.rows.append((row["query_id"], row["item_id"], row["concept_id"], row["weight"]))
+
+    def terminate(self):
+        from sensegroup.operators.affinity import propagate
+        from sensegroup.operators.hac import dense_rows, similarities
+
+        if self.rows:
+            query, items, concepts, weights = map(np.array, zip(*self.rows, strict=True))
+            names, x = dense_rows(items, concepts, weights)
+            for item, exemplar in zip(names, names[propagate(similarities(x), damping=self.damping)[0]], strict=True):
+                yield int(query[0]), int(item), int(exemplar)
+
+
+def _cells(clusters: pd.Series, labels: pd.Series) -> np.ndarray:
+    return pd.crosstab(clusters.to_numpy(), labels.to_numpy()).to_numpy().astype(float)
+
+
+def purity(clusters: pd.Series, labels: pd.Series) -> float:
+    cells = _cells(clusters, labels)
+    return float(cells.max(axis=1).sum() / cells.sum())
+
+
+def nmi(clusters: pd.Series, labels: pd.Series) -> float:
+    share = _cells(clusters, labels)
+    share /= share.sum()
+    c, l = share.sum(axis=1), share.sum(axis=0)
+    entropy = -(c * np.log(c)).sum() - (l * np.log(l)).sum()
+    held = share > 0
+    information = (share[held] * np.log(share[held] / np.outer(c, l)[held])).sum()
+    return float(information / (entropy / 2)) if entropy > 0 else 1.0
+
+
 def vector_sum(values: pd.Series) -> list[float]:
     return np.sum(np.stack(values.to_numpy()), axis=0).astype(float).tolist()
 
@@ -72,4 +133,8 @@ def register_all(spark: SparkSession) -> list[str]:
     spark.udf.register("decode_entities", F.pandas_udf(decode_entities, T.StringType()))
     spark.udtf.register("html_context", F.udtf(HtmlContext, returnType="image_no: int, src: string, alt: string, text: string, depth: int, stop: string"))
     spark.udtf.register("mentions", F.udtf(Mentions, returnType="pos: int, surface: string"))
-    return [*EXPRESSIONS, "vector_sum", "decode_entities", "html_context", "mentions"]
+    for name, measure in (("purity", purity), ("nmi", nmi)):
+        spark.udf.register(name, F.pandas_udf(measure, T.DoubleType(), F.PandasUDFType.GROUPED_AGG))
+    spark.udtf.register("cluster_hac", F.udtf(Groups, returnType="query_id: bigint, item_id: bigint, cluster_id: bigint"))
+    spark.udtf.register("cluster_affinity", F.udtf(Exemplars, returnType="query_id: bigint, item_id: bigint, exemplar: bigint"))
+    return [*EXPRESSIONS, "vector_sum", "decode_entities", "purity", "nmi", "html_context", "mentions", "cluster_hac", "cluster_affinity"]

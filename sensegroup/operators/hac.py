@@ -155,7 +155,9 @@ def hac_rounds(vectors: DataFrame, items: DataFrame, threshold: float, linkage:
     if linkage not in LINKAGES:
         raise ValueError(f"no such linkage: {linkage}")
     profile = linkage == "profile"
-    start = dot_pairs(vectors) if profile else cosine_pairs(vectors).withColumn("sim", F.round("sim", 12))
+    # single and complete linkage never look at a pair below the threshold, so frequent axes are pruned
+    some = cosine_pairs(vectors, threshold, "prefix") if linkage in ("single", "complete") and threshold > 0 else None if profile else cosine_pairs(vectors)
+    start = dot_pairs(vectors) if profile else some.withColumn("sim", F.round("sim", 12))
     pairs = settle(start.select("query_id", F.col("i").alias("a"), F.col("j").alias("b"), F.col("sim").alias("total"), F.lit(1).cast("long").alias("n"), F.col("sim").alias("low"), F.col("sim").alias("high")), "pairs")
     squares = vectors.groupBy("query_id", F.col("item_id").alias("cluster_id")).agg(F.sum(F.col("weight") * F.col("weight")).alias("square"))
     own = items.select("query_id", "item_id").distinct().withColumn("cluster_id", F.col("item_id"))

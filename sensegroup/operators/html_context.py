@@ -253,7 +253,8 @@ def contexts(results: DataFrame, pages: DataFrame, mode: str = "sibling", titles
     fixed = None if by_page else titles
     found = titles_on_pages(rows, titles) if by_page else None
     rows = rows.join(found, "page_id", "left") if by_page else rows.withColumn("titles", F.lit(None).cast("array<string>"))
-    rows = rows.repartition(results.sparkSession.sparkContext.defaultParallelism, "page_id")
+    spark = results.sparkSession
+    rows = rows.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "page_id")  # as many as a shuffle of this data is set to have
 
     def extract(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:

@@ -57,10 +57,12 @@ def seed_links(articles: DataFrame, kb: DataFrame, head: int | None = None) -> D
     Of several senses the article's own comes first, then those of its language, then the smaller id.
     """
     heads = first_line(articles, head).select("article_id", "lang", "word").distinct()
-    senses = kb.select("surface", "concept_id", F.col("lang").alias("sense_lang"))
-    kind = F.when(F.col("article_id") == F.col("concept_id"), 0).when(F.col("lang") == F.col("sense_lang"), 1).otherwise(2)
-    best = heads.join(senses, F.col("word") == F.col("surface")).groupBy("article_id", "surface").agg(F.min(F.struct(kind.alias("kind"), F.col("concept_id"))).alias("s"))
-    return best.select("article_id", "surface", F.col("s.concept_id").alias("concept_id"), F.lit(1).cast("long").alias("n"), F.lit(0).alias("round"))
+    # one candidate of each kind is enough, so a head word never meets all senses of a surface
+    own = kb.filter("article_id = concept_id").select("article_id", F.col("surface").alias("word"), F.col("concept_id").alias("own")).distinct()
+    near = kb.filter("lang IS NOT NULL").groupBy("lang", F.col("surface").alias("word")).agg(F.min("concept_id").alias("near"))
+    least = kb.groupBy(F.col("surface").alias("word")).agg(F.min("concept_id").alias("least"))
+    best = heads.join(least, "word").join(near, ["lang", "word"], "left").join(own, ["article_id", "word"], "left")
+    return best.select("article_id", F.col("word").alias("surface"), F.coalesce("own", "near", "least").alias("concept_id"), F.lit(1).cast("long").alias("n"), F.lit(0).alias("round"))
 
 
 def concept_df(links: DataFrame, mode: str = "exact") -> DataFrame:
@@ -94,10 +96,24 @@ def concept_neighbours(links: DataFrame, kb: DataFrame) -> DataFrame:
 
 
 def relatedness(links: DataFrame, kind: str = "jaccard", n_articles: int | None = None) -> DataFrame:
-    """c1 < c2 and rel, from the articles that link to both: Jaccard, or the normalized link distance turned into a similarity."""
+    """c1 < c2 and rel, from the articles that link to both: Jaccard, or the normalized link distance turned into a similarity.
+
+    This is the whole table of pairs, as large as the articles' link lists squared; what linking needs comes from :func:`relatedness_between`.
+    """
     linked = links.select("article_id", "concept_id").distinct()
+    return _related(linked, linked, links, kind, n_articles, F.col("c1") < F.col("c2"))
+
+
+def relatedness_between(links: DataFrame, some: DataFrame, others: DataFrame, kind: str = "jaccard", n_articles: int | None = None) -> DataFrame:
+    """c1, c2, rel for the concepts of two tables (concept_id) alone: within each article only their links meet."""
+    linked = links.select("article_id", "concept_id").distinct()
+    left, right = (linked.join(x.select("concept_id").distinct(), "concept_id", "left_semi").select("article_id", "concept_id") for x in (some, others))
+    return _related(left, right, links, kind, n_articles, F.col("c1") != F.col("c2"))
+
+
+def _related(left: DataFrame, right: DataFrame, links: DataFrame, kind: str, n_articles: int | None, wanted) -> DataFrame:
     df = concept_df(links)
-    pairs = linked.withColumnRenamed("concept_id", "c1").join(linked.withColumnRenamed("concept_id", "c2"), "article_id").filter("c1 < c2")
+    pairs = left.withColumnRenamed("concept_id", "c1").join(right.withColumnRenamed("concept_id", "c2"), "article_id").filter(wanted)
     both = pairs.groupBy("c1", "c2").agg(F.count("*").alias("both"))
     both = both.join(df.withColumnsRenamed({"concept_id": "c1", "df": "d1"}), "c1").join(df.withColumnsRenamed({"concept_id": "c2", "df": "d2"}), "c2")
     if kind == "jaccard":

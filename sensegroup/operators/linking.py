@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.text import clip_window, ngrams, tokens
-from .knowledge import concept_df, concept_idf, link_prior, relatedness
+from .knowledge import concept_df, concept_idf, link_prior, relatedness_between
 
 KEYS = ("query_id", "item_id")
 
@@ -51,10 +51,11 @@ def link_mentions(mentions: DataFrame, kb: DataFrame, links: DataFrame, method:
         return mentions.join(best, "surface")
     single = priors.groupBy("surface").agg(F.count("*").alias("senses"), F.min("concept_id").alias("anchor")).filter("senses = 1")
     anchors = mentions.join(single, "surface").select(*keys, "anchor").distinct()
-    rel = relatedness(links)
-    both = rel.union(rel.select("c2", "c1", "rel")).toDF("anchor", "concept_id", "rel")
     surfaces = mentions.select(*keys, "surface").distinct().join(priors, "surface")
-    near = surfaces.select(*keys, "surface", "concept_id").join(anchors, [*keys]).join(both, ["anchor", "concept_id"]).groupBy(*keys, "surface", "concept_id").agg(F.sum("rel").alias("rel"))
+    # a mention with one sense needs no choice, so only the senses of the others are compared with the anchors
+    open_ = surfaces.join(single, "surface", "left_anti")
+    both = relatedness_between(links, anchors.select(F.col("anchor").alias("concept_id")), open_).toDF("anchor", "concept_id", "rel")
+    near = open_.select(*keys, "surface", "concept_id").join(anchors, [*keys]).join(both, ["anchor", "concept_id"]).groupBy(*keys, "surface", "concept_id").agg(F.sum("rel").alias("rel"))
     value = F.pow(F.col("prior") + 1e-6, F.lit(alpha)) * F.pow(1 + F.coalesce("rel", F.lit(0.0)), F.lit(beta))
     joined = surfaces.join(near, [*keys, "surface", "concept_id"], "left").withColumn("value", F.round(value, 12))
     best = joined.groupBy(*keys, "surface").agg(F.max_by("concept_id", F.struct("value", -F.col("concept_id"))).alias("concept_id"))

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-RANKS = {"row_number": F.row_number, "rank": F.rank, "dense_rank": F.dense_rank, "percent_rank": F.percent_rank, "cume_dist": F.cume_dist}
+RANKS = {"row_number": F.row_number, "rank": F.rank, "dense_rank": F.dense_rank, "percent_rank": F.percent_rank, "cume_dist": F.cume_dist, "ntile": lambda: F.ntile(4)}
 
 
 def rank_within(df: DataFrame, keys: list[str], order: list[Column | str], k: int | None = None, method: str = "row_number") -> DataFrame:
@@ -68,10 +68,51 @@ def hash_sample(df: DataFrame, key: str, rate: float) -> DataFrame:
 
 
 def neighbours_lateral(concepts: DataFrame, neighbours: DataFrame, k: int) -> DataFrame:
-    """Each concept with its k most linked neighbours."""
-    order = Window.partitionBy("concept_id").orderBy(F.desc("n"), "neighbour")
-    best = neighbours.withColumn("r", F.row_number().over(order)).filter(F.col("r") <= k)
-    return concepts.join(best, "concept_id").select("concept_id", "neighbour", "n")
+    """Each concept with its k most linked neighbours, by a lateral join; the optimizer turns it into a ranked window."""
+    mine = neighbours.filter(F.col("concept_id") == F.col("asked").outer()).orderBy(F.desc("n"), "neighbour").limit(k)
+    return concepts.select(F.col("concept_id").alias("asked")).lateralJoin(mine.select("neighbour", "n")).withColumnRenamed("asked", "concept_id")
+
+
+def merges_above(merges: DataFrame, thresholds: list[float]) -> DataFrame:
+    """threshold, n_merges: merges of a dendrogram at or above each threshold; a join on an inequality with the few thresholds."""
+    few = merges.sparkSession.createDataFrame([(t,) for t in thresholds], "threshold double")
+    joined = merges.hint("shuffle_replicate_nl").join(F.broadcast(few), F.col("height") >= F.col("threshold"))  # as many rows as thresholds
+    return joined.groupBy("threshold").agg(F.count("*").alias("n_merges"))
+
+
+def capped_postings(postings: DataFrame, axis: str, most: int) -> tuple[DataFrame, DataFrame]:
+    """Rows of axes with at most ``most`` rows, and the rows of the others, which the caller must serve in another exact way."""
+    counts = postings.groupBy(axis).agg(F.count("*").alias("held"))
+    marked = postings.join(counts, axis)
+    return marked.filter(F.col("held") <= most).drop("held"), marked.filter(F.col("held") > most).drop("held")
+
+
+def shared_rows(a: DataFrame, b: DataFrame) -> DataFrame:
+    """Rows of both, as often as both have them."""
+    return a.intersectAll(b)
+
+
+def stratified_sample(df: DataFrame, key: str, stratum: str, rates: dict[str, float]) -> DataFrame:
+    """Rows whose key's digest falls below the rate of their stratum (strata without one: none)."""
+    rate = F.coalesce(*(F.when(F.col(stratum) == k, F.lit(v)) for k, v in rates.items()), F.lit(0.0))
+    return df.filter(F.conv(F.substring(F.md5(F.col(key).cast("string")), 1, 8), 16, 10).cast("double") < rate * float(1 << 32))
+
+
+def page_of(df: DataFrame, order: list[Column | str], offset: int, n: int) -> DataFrame:
+    """Rows from ``offset`` on, ``n`` of them, in a global order."""
+    return df.orderBy(*order).offset(offset).limit(n)
+
+
+def unpivoted(table: DataFrame, keys: list[str], measures: list[str]) -> DataFrame:
+    """keys, measure, value: one row for every measure column."""
+    return table.unpivot(keys, measures, "measure", "value")
+
+
+def kll_quantiles(rows: DataFrame, keys: list[str], value: str, ranks: list[float]) -> DataFrame:
+    """keys, rank, near: quantiles from a mergeable sketch, which needs no sort."""
+    made = rows.groupBy(*keys).agg(F.expr(f"kll_sketch_agg_double({value})").alias("sketch"))
+    near = F.array(*(F.struct(F.lit(r).alias("rank"), F.expr(f"kll_sketch_get_quantile_double(sketch, {r}D)").alias("near")) for r in ranks))
+    return made.select(*keys, F.explode(near).alias("q")).select(*keys, "q.*")
 
 
 def shared_concepts(a: DataFrame, b: DataFrame) -> DataFrame:

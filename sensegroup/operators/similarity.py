@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -17,20 +19,22 @@ def normalized(vectors: DataFrame, group=GROUP) -> DataFrame:
 
 
 def _join(unit: DataFrame, group) -> DataFrame:
-    """Sums of products over the axes that two items share; the key (group, axis) is salted by AQE where an axis is frequent."""
+    """Sums of products over the axes that two items share. An axis that many items have makes all their pairs, which are
+    all in the result; with a least similarity, ``prefix`` is the exact way round frequent axes."""
     left = unit.select(*group, "concept_id", F.col("item_id").alias("i"), F.col("w").alias("wi"))
     right = unit.select(*group, "concept_id", F.col("item_id").alias("j"), F.col("w").alias("wj"))
     pairs = left.join(right, [*group, "concept_id"]).filter("i < j")
     return pairs.groupBy(*group, "i", "j").agg(F.sum(F.col("wi") * F.col("wj")).alias("sim"))
 
 
-def cosine_pairs(vectors: DataFrame, min_sim: float = 0.0, prune: str | None = None, group=GROUP, tables: int = 8, bits: int = 8) -> DataFrame:
+def cosine_pairs(vectors: DataFrame, min_sim: float = 0.0, prune: str | None = None, group=GROUP, tables: int | None = None, bits: int = 5, missed: float = 0.02) -> DataFrame:
     """group, i < j, sim for all pairs with sim >= min_sim (> 0).
 
     ``prefix``: axes are ordered from rare to frequent; an item indexes only
     its first axes, until the rest's length falls below the threshold, so
     exactly the pairs below it may be missed. ``lsh``: only pairs that agree on
-    the signs of random projections in one of ``tables`` tables, which may lose pairs.
+    the ``bits`` signs of random projections in one of ``tables`` tables, by
+    default so many that a pair just at the threshold is missed with the chance ``missed``.
     """
     unit = normalized(vectors, group)
     if prune == "prefix" and min_sim > 0:
@@ -43,6 +47,8 @@ def cosine_pairs(vectors: DataFrame, min_sim: float = 0.0, prune: str | None = N
         candidates = left.join(right, [*group, "concept_id"]).filter("i < j").select(*group, "i", "j").distinct()
         return _of(candidates, unit, group).filter(F.col("sim") >= min_sim)
     if prune == "lsh":
+        agree = 1 - math.acos(min(1.0, max(0.0, min_sim))) / math.pi  # chance of one equal sign at the threshold
+        tables = tables or math.ceil(math.log(missed) / math.log(1 - agree**bits)) if agree < 1 else 1
         return _of(_lsh(unit, group, tables, bits), unit, group).filter(F.col("sim") >= min_sim)
     return _join(unit, group).filter((F.col("sim") >= min_sim) & (F.col("sim") > 0))
 

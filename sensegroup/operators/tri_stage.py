@@ -55,7 +55,7 @@ def expand(vectors: DataFrame, neighbours: DataFrame, idf: DataFrame, weight: st
     return rows.groupBy("query_id", "item_id", "concept_id").agg(F.sum("weight").alias("weight")).filter("weight > 0")
 
 
-def tri_stage(items: DataFrame, tag_vectors: DataFrame, text_vectors: DataFrame, neighbours: DataFrame, idf: DataFrame, cfg: RunConfig) -> DataFrame:
+def tri_stage(items: DataFrame, tag_vectors: DataFrame, text_vectors: DataFrame, neighbours: DataFrame, idf: DataFrame, cfg: RunConfig, engine: str = "grouped") -> DataFrame:
     """query_id, item_id, stage, cluster_id: three partitions, each coarser than the one before.
 
     All queries advance together; between the stages lie tables in the shared
@@ -72,7 +72,7 @@ def tri_stage(items: DataFrame, tag_vectors: DataFrame, text_vectors: DataFrame,
                 vectors, threshold, linkage = profile(now, text_vectors), cfg.text_sim, "profile"
             if stage == 3:
                 vectors, threshold = expand(top_concepts(vectors, cfg.expand_top_k), neighbours, idf, cfg.expand_weight, cfg.keep_source), cfg.expand_sim
-            now = settle(compose(now, hac(vectors, clusters_of(now), threshold, linkage)), f"stage-{stage}")
+            now = settle(compose(now, hac(vectors, clusters_of(now), threshold, linkage, engine=engine)), f"stage-{stage}")
         rows = now.select("query_id", "item_id", F.lit(stage).cast("byte").alias("stage"), "cluster_id")
         out = rows if out is None else out.unionByName(rows)
     return out

@@ -337,6 +337,10 @@ def oracle_sql() -> dict[str, str]:
             shares AS (SELECT article_id, surface, concept_id, n, round(prior * (1 + coalesce(near, 0)) / sum(prior * (1 + coalesce(near, 0))) OVER (PARTITION BY article_id, surface), 9) AS share
               FROM cand LEFT JOIN near USING (article_id, surface, concept_id))""",
         ),
+        "kb_benchmark_titles": s(
+            f"""SELECT article_id, (list(word ORDER BY df DESC, word DESC))[1] AS surface FROM (SELECT article_id, unnest({words("split_part(text, chr(10), 1)")}) AS word FROM bart) JOIN (
+              SELECT word, df FROM (SELECT word, count(*) AS df FROM (SELECT DISTINCT article_id, unnest({words("text")}) AS word FROM bart) GROUP BY word), (SELECT count(*) AS n FROM bart) WHERE df BETWEEN 2 AND greatest(50, n // 20) AND length(word) >= 4) USING (word) GROUP BY article_id""",
+            recursive="bart AS MATERIALIZED (SELECT min(item_id) AS article_id, text FROM benchmark WHERE text IS NOT NULL GROUP BY text)"),
         "kb_concept_df": s("SELECT * FROM cdf", "cdf"),
         "kb_concept_df_orders": s("SELECT concept_id, count(DISTINCT article_id) AS df FROM olinks GROUP BY concept_id", "olinks"),
         "kb_idf": s("SELECT concept_id, df, round(idf, 6) AS idf FROM idf", "idf"),
@@ -457,9 +461,8 @@ def oracle_sql() -> dict[str, str]:
             """SELECT f.query_id, f.item_id, f.cluster_id % 5 AS cluster_id, p.lang AS label, t.majority FROM fam f JOIN pg p ON f.item_id = p.page_id
             JOIN (SELECT query_id, cluster_id, (list(label ORDER BY n DESC, label))[1] AS majority FROM cells GROUP BY ALL) t ON t.query_id = f.query_id AND t.cluster_id = f.cluster_id % 5 WHERE p.lang <> t.majority""", "fam", "pg", "cells"),
         "partition_diff": s(
-            """SELECT coalesce(a.query_id, b.query_id) AS query_id, coalesce(a.item_id, b.item_id) AS item_id, a.cluster_id AS cluster_a, b.cluster_id AS cluster_b FROM fam a
-            FULL JOIN (SELECT query_id, item_id, CASE WHEN item_id % 3 = 0 THEN item_id ELSE cluster_id END AS cluster_id FROM fam WHERE item_id % 7 <> 0) b ON a.query_id = b.query_id AND a.item_id = b.item_id
-            WHERE a.cluster_id IS DISTINCT FROM b.cluster_id""", "fam"),
+            "SELECT query_id, item_id, a.cluster_id AS cluster_a, b.cluster_id AS cluster_b FROM g a FULL JOIN h b USING (query_id, item_id) WHERE a.cluster_id IS DISTINCT FROM b.cluster_id",
+            "qvec", "qitem", recursive=[*groups("g", "qvec", "qitem", 0.1, "average"), *groups("h", "qvec", "qitem", 0.1, "complete")]),
         "events_tumbling": s(_windows(6, 6), "ev"),
         "events_sliding": s(_windows(6, 3), "ev"),
         "events_session": s(
@@ -481,8 +484,59 @@ def oracle_sql() -> dict[str, str]:
         "agg_percentile": "SELECT event_type, round(quantile_cont(value, 0.5), 6) AS median_sim FROM events GROUP BY event_type",
         "window_frames": "SELECT event_id, round(sum(value) OVER (w ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 4) AS framed, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY event_id)",
         "window_ranks": "SELECT p_partkey, CAST(rank() OVER w AS INTEGER) AS r, CAST(dense_rank() OVER w AS INTEGER) AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd FROM part WINDOW w AS (PARTITION BY p_brand ORDER BY p_size)",
-        "set_intersect": s("SELECT concept_id FROM links WHERE article_id % 2 = 0 INTERSECT SELECT concept_id FROM links WHERE article_id % 2 = 1", "links"),
-        "set_except": s("SELECT concept_id FROM links WHERE article_id % 2 = 0 EXCEPT ALL SELECT concept_id FROM links WHERE article_id % 2 = 1", "links"),
+        "set_intersect": s("SELECT concept_id FROM links JOIN art USING (article_id) WHERE lang = 'en' INTERSECT SELECT concept_id FROM links JOIN art USING (article_id) WHERE lang <> 'en'", "links", "art"),
+        "set_except": s("SELECT concept_id FROM links JOIN art USING (article_id) WHERE lang = 'en' EXCEPT ALL SELECT concept_id FROM links JOIN art USING (article_id) WHERE lang <> 'en'", "links", "art"),
+        "set_intersect_all": s("SELECT surface FROM links JOIN art USING (article_id) WHERE lang = 'en' INTERSECT ALL SELECT surface FROM links JOIN art USING (article_id) WHERE lang <> 'en'", "links", "art"),
+        "set_union": s("SELECT surface, count(*) AS n FROM (SELECT surface FROM kb UNION ALL SELECT surface FROM links) GROUP BY surface", "kb", "links"),
+        "stratified_sample": "SELECT doc_id, lang FROM documents WHERE CAST('0x' || substr(md5(CAST(doc_id AS VARCHAR)), 1, 8) AS BIGINT) < CASE lang WHEN 'en' THEN 0.1::DOUBLE WHEN 'de' THEN 0.3::DOUBLE WHEN 'fr' THEN 0.5::DOUBLE ELSE 0 END * 4294967296",
+        "join_nested_loop": s(
+            """SELECT threshold, count(*) AS n_merges FROM (SELECT round(total / n, 12) AS v, row_number() OVER (PARTITION BY query_id, step ORDER BY round(total / n, 12) DESC, a, b) AS r FROM g_log WHERE kind = 0) JOIN (SELECT unnest([0.05::DOUBLE, 0.1::DOUBLE, 0.25::DOUBLE, 0.5::DOUBLE]) AS threshold) ON v >= threshold
+            WHERE r = 1 GROUP BY threshold""", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.0, "average")),
+        "score_unpivot": s(
+            """SELECT query_id, method || '_' || measure AS measure, round(value, 6) AS value FROM (SELECT method, query_id, unnest(['f1', 'nmi']) AS measure, unnest([f1, nmi]) AS value FROM table_rows WHERE method IN ('families', 'one'))""", "table_rows"),
+        "score_cube": s("SELECT method, query_id, round(avg(nmi), 6) AS nmi, CAST(grouping(method, query_id) AS INTEGER) AS level FROM scores GROUP BY CUBE (method, query_id)", "scores"),
+        "window_tiles": """SELECT p_partkey, CAST(ntile(4) OVER w AS INTEGER) AS quarter, first_value(p_partkey) OVER w AS smallest, last_value(p_partkey) OVER f AS largest, nth_value(p_partkey, 2) OVER f AS second,
+            round(p_retailprice / sum(p_retailprice) OVER (PARTITION BY p_brand), 9) AS share FROM part
+            WINDOW w AS (PARTITION BY p_brand ORDER BY p_size, p_partkey), f AS (PARTITION BY p_brand ORDER BY p_size, p_partkey ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING)""",
+        "window_range_frame": "SELECT p_partkey, CAST(sum(p_partkey) OVER (PARTITION BY p_brand ORDER BY p_size RANGE BETWEEN 5 PRECEDING AND CURRENT ROW) AS BIGINT) AS framed FROM part",
+        "offset_page": "SELECT o_orderkey, o_totalprice FROM orders ORDER BY o_totalprice DESC, o_orderkey LIMIT 20 OFFSET 40",
+        "agg_filtered": """SELECT o_custkey, count(*) FILTER (o_orderstatus = 'F') AS finished, round(stddev(o_totalprice), 2) AS spread, arg_max(o_orderstatus, o_totalprice) AS dearest FROM orders GROUP BY o_custkey
+            HAVING count(*) FILTER (o_orderstatus = 'F') >= 2""",
+        "fn_strings": s(
+            """SELECT article_id, upper(surface[1:1]) || surface[2:] AS capital, reverse(surface) AS backwards, CAST(levenshtein(regexp_replace(surface, '[^a-z]', '', 'g'), reverse(regexp_replace(surface, '[^a-z]', '', 'g'))) AS INTEGER) AS distance, CAST(instr(surface, 'e') AS INTEGER) AS first_e,
+            translate(surface, 'aeiou', 'AEIOU') AS vowels, substr(surface, 1, 2) || '-' || length(surface) AS code FROM kb""", "kb"),
+        "fn_urls": "SELECT page_id, regexp_extract(url, '://([^/?#]*)', 1) AS host, regexp_extract(url, '://[^/?#]*([^?#]*)', 1) AS path, md5(url_decode(url_encode(url))) AS decoded_md5 FROM pages",
+        "fn_dates": "SELECT event_type, strftime(ts, '%Y-%m-%d') AS day, count(*) AS n, CAST(sum(hour(ts)) AS BIGINT) AS hours, CAST(max(date_diff('day', DATE '2020-01-01', CAST(ts AS DATE))) AS INTEGER) AS days FROM events GROUP BY 1, 2",
+        "fn_maps": f"SELECT item_id, word, count(*) * length(word) AS letters FROM (SELECT item_id, unnest({words('text')}) AS word FROM benchmark) GROUP BY item_id, word HAVING count(*) >= 2",
+        "fn_sparse_dot": """WITH m AS (SELECT l_orderkey, l_partkey % 10 AS k, sum(l_quantity) AS q FROM lineitem GROUP BY ALL)
+            SELECT a.l_orderkey, round(coalesce(sum(x.q * y.q), 0), 4) AS dot FROM (SELECT DISTINCT l_orderkey FROM m) a JOIN (SELECT DISTINCT l_orderkey FROM m) b ON b.l_orderkey = a.l_orderkey + 1
+            LEFT JOIN m x ON x.l_orderkey = a.l_orderkey LEFT JOIN m y ON y.l_orderkey = b.l_orderkey AND y.k = x.k GROUP BY a.l_orderkey""",
+        "fn_variant": "SELECT event_id, CAST(props->>'$.k' AS INTEGER) AS k FROM events",
+        "fn_math": """SELECT p_partkey, round(sqrt(p_retailprice), 6) AS root, round(ln(p_retailprice), 6) AS ln, round(p_retailprice / nullif(p_size, 1), 6) AS each, greatest(p_size, 20) AS at_least,
+            CASE WHEN p_size > 25 THEN 'large' ELSE 'small' END AS kind, round(power(p_size, 2), 0) AS square FROM part""",
+        "copies_together": s("SELECT s.query_id, p.doc_id, count(*) AS n, count(DISTINCT s.cluster_id) AS n_clusters FROM st3 s JOIN pg p ON s.item_id = p.page_id GROUP BY s.query_id, p.doc_id HAVING count(*) > 1", "tagvec", "qvec", "qitem", "nb", "pg", recursive=stages),
+        "result_list_names": s(
+            f"""SELECT * FROM (SELECT query_id, query, page_id, hits, CAST(row_number() OVER (PARTITION BY query_id ORDER BY hits DESC, page_id) AS INTEGER) AS rank FROM pw JOIN (
+              SELECT query_id, query FROM q UNION ALL SELECT nth + {len(LABELLED) - 1}, word FROM (SELECT word, row_number() OVER (ORDER BY n_pages DESC, word) AS nth FROM (
+                SELECT word, n_pages FROM (SELECT word, lang, count(*) AS n, sum(count(*)) OVER (PARTITION BY word) AS n_pages FROM pw GROUP BY word, lang)
+                WHERE n >= 3 AND n >= 0.10::DOUBLE * n_pages GROUP BY word, n_pages HAVING count(*) >= 2 ORDER BY n_pages DESC, word LIMIT 56)) WHERE word NOT IN (SELECT query FROM q)) ON word = query) WHERE rank <= 100""", "pw", "q"),
+        "k_slider": s(
+            "SELECT query_id // 1000 AS query_id, CAST(query_id % 1000 AS INTEGER) AS k, count(*) AS n_items, count(DISTINCT cluster_id) AS n_clusters FROM g GROUP BY ALL", "vec", "res",
+            recursive=["kitem AS MATERIALIZED (SELECT query_id * 1000 + k AS query_id, page_id AS item_id FROM res JOIN (SELECT unnest([10, 20, 50, 100]) AS k) ON rank <= k)",
+            "kvec AS MATERIALIZED (SELECT query_id, item_id, concept_id, weight FROM kitem JOIN vec USING (item_id))", *groups("g", "kvec", "kitem", 0.1, "average")]),
+        "adhoc_words": s(
+            f"""SELECT word, turns, n_pages, n_langs FROM (SELECT word, count(*) AS turns FROM (SELECT DISTINCT conv_id, turn, row_number() OVER () AS r, unnest(list_distinct({words("text")})) AS word FROM conversations WHERE role = 'user') GROUP BY word)
+            JOIN (SELECT word, count(*) AS n_pages, count(DISTINCT lang) AS n_langs FROM pw GROUP BY word) USING (word)""", "pw"),
+        "score_panel": s(
+            f"""SELECT query_id, round(purity, 6) AS purity, round(inv_purity, 6) AS inv_purity, round(2 * purity * inv_purity / (purity + inv_purity), 6) AS f1, round(mi, 6) AS mi, round(h_c, 6) AS h_c, round(h_l, 6) AS h_l,
+            round(CASE WHEN h_c + h_l > 0 THEN mi / ((h_c + h_l) / 2) ELSE 1 END, 6) AS nmi FROM ({_PURITY}) JOIN ({_INVERSE}) USING (query_id) JOIN ({_MI}) USING (query_id) JOIN ({_HC}) USING (query_id) JOIN ({_HL}) USING (query_id)""".replace("FROM cells", "FROM mine"),
+            "tagvec", "qvec", "qitem", "nb", "pg", recursive=[*stages, "mine AS MATERIALIZED (SELECT s.query_id, s.cluster_id, p.lang AS label, count(*) AS n FROM st3 s JOIN pg p ON s.item_id = p.page_id GROUP BY ALL)"]),
+        "w11_relational": s(
+            f"""SELECT query_id, round(purity, 6) AS purity, round(inv_purity, 6) AS inv_purity, round(2 * purity * inv_purity / (purity + inv_purity), 6) AS f1, round(mi, 6) AS mi, round(h_c, 6) AS h_c, round(h_l, 6) AS h_l,
+            round(CASE WHEN h_c + h_l > 0 THEN mi / ((h_c + h_l) / 2) ELSE 1 END, 6) AS nmi FROM ({_PURITY}) JOIN ({_INVERSE}) USING (query_id) JOIN ({_MI}) USING (query_id) JOIN ({_HC}) USING (query_id) JOIN ({_HL}) USING (query_id)""".replace("FROM cells", "FROM mine"),
+            "ovec", recursive=["titem AS MATERIALIZED (SELECT o_custkey AS query_id, o_orderkey AS item_id FROM orders JOIN customer ON o_custkey = c_custkey)",
+            "tvec AS MATERIALIZED (SELECT query_id, item_id, concept_id, weight FROM titem JOIN ovec USING (item_id) WHERE weight > 0)", *groups("g", "tvec", "titem", 0.05, "average"),
+            "mine AS MATERIALIZED (SELECT query_id, cluster_id, o_orderpriority AS label, count(*) AS n FROM g JOIN orders ON item_id = o_orderkey GROUP BY ALL)"]),
         "hash_sample": "SELECT doc_id, lang FROM documents WHERE CAST('0x' || substr(md5(CAST(doc_id AS VARCHAR)), 1, 8) AS BIGINT) < 0.2::DOUBLE * 4294967296",
         "topk_group": "SELECT o_custkey, o_orderkey, CAST(r AS INTEGER) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY o_custkey ORDER BY o_totalprice DESC, o_orderkey) AS r FROM orders) WHERE r <= 3",
         "text_bigrams": f"SELECT gram, count(*) AS n FROM (SELECT unnest([ws[CAST(k AS BIGINT)] || ' ' || ws[CAST(k + 1 AS BIGINT)] for k in range(1, len(ws))]) AS gram FROM (SELECT {words('text')} AS ws FROM benchmark)) GROUP BY gram",

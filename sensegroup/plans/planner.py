@@ -22,15 +22,16 @@ class Plan:
         self.decisions.append((what, choice, why))
         return choice
 
+    def choice(self, what: str) -> str:
+        return next(c for w, c, _ in self.decisions if w == what)
 
-def explain_plan(cfg: RunConfig, largest_group: int, n_titles: int, n_concepts: int, min_sim: float | None = None) -> Plan:
-    """Engine of the clusterer, form of the title rule, join of the idf, pruning of the cosine, bucket of a query."""
+
+def explain_plan(cfg: RunConfig, largest_group: int, n_titles: int = 0, n_concepts: int = 0, min_sim: float | None = None) -> Plan:
+    """Engine of the clusterer, form of the title rule, join of the idf, pruning of the cosine."""
     plan = Plan()
     fits = largest_group <= MAX_GROUP
     plan.decide("clusterer", "grouped" if fits else "rounds", f"largest query has {largest_group} items, one task holds {MAX_GROUP}")
-    if not fits and (cfg.clusterer == "affinity" or cfg.linkage == "profile"):
-        plan.decide("refused", cfg.clusterer, "neither affinity propagation nor profile linkage has a form by rounds")
-    plan.decide("titles", "set in the workers" if n_titles <= MAX_TITLES else "semi-join", f"{n_titles} titles")
+    plan.decide("titles", "set in the workers" if n_titles <= MAX_TITLES else "join before the parse", f"{n_titles} titles")
     plan.decide("idf", "broadcast" if n_concepts <= BROADCAST_ROWS else "shuffle", f"{n_concepts} concepts")
     threshold = cfg.threshold if min_sim is None else min_sim
     plan.decide("cosine", "prefix" if threshold > 0 and largest_group > 2_000 else "full", f"threshold {threshold}")

@@ -570,6 +570,53 @@ def largest_pages(spark, d):
     return tri_stage.largest_groups(done, _gold(spark, d), 2)
 
 
+def copies_together(spark, d):
+    """Of every query and page family with several results: results, and clusters of the three stages they fall in."""
+    done = tri_stage_pages(spark, d).filter("stage = 3").drop("stage")
+    pages = load(spark, d, "pages", ["page_id", "url"]).select(F.col("page_id").alias("item_id"), corpus.page_doc().alias("doc_id"))
+    made = done.join(pages, "item_id").groupBy("query_id", "doc_id").agg(F.count("*").alias("n"), F.countDistinct("cluster_id").alias("n_clusters"))
+    return made.filter("n > 1")
+
+
+def result_list_names(spark, d):
+    """The first 100 results of all query words, labelled or not."""
+    return corpus.results(spark, d, corpus.sense_queries(spark, d)).select("query_id", "query", "page_id", "hits", "rank")
+
+
+def k_slider(spark, d):
+    """Clusters of the first k results of every query, for several k."""
+    ranked = corpus.results(spark, d).select("query_id", F.col("page_id").alias("item_id"), "rank")
+    each = ranked.withColumn("k", F.explode(F.array(*map(F.lit, (10, 20, 50, 100))))).filter("rank <= k")
+    each = each.withColumn("query_id", F.col("query_id") * 1000 + F.col("k")).select("query_id", "item_id")
+    vectors = each.join(_vectors(spark, d), "item_id").select("query_id", "item_id", "concept_id", "weight")
+    done = hac.hac(vectors, each, 0.1, "average").groupBy("query_id").agg(F.count("*").alias("n_items"), F.countDistinct("cluster_id").alias("n_clusters"))
+    return done.select(F.floor(F.col("query_id") / 1000).alias("query_id"), (F.col("query_id") % 1000).cast("int").alias("k"), "n_items", "n_clusters")
+
+
+def adhoc_words(spark, d):
+    """Words that users say in conversations and that pages hold: turns, pages and languages of each."""
+    said = load(spark, d, "conversations", ["conv_id", "turn", "role", "text"]).filter("role = 'user'")
+    turns = said.select("conv_id", "turn", F.explode(F.array_distinct(T.tokens(F.col("text")))).alias("word")).groupBy("word").agg(F.count("*").alias("turns"))
+    held = corpus.page_words(spark, d).groupBy("word").agg(F.count("*").alias("n_pages"), F.countDistinct("lang").alias("n_langs"))
+    return turns.join(held, "word")
+
+
+def search_adhoc(spark, d):
+    """Sections of the ambiguous word that most user turns hold, outside the labelled ones."""
+    asked = adhoc_words(spark, d).filter((F.col("n_langs") > 1) & ~F.col("word").isin(corpus.LABELLED)).orderBy(F.desc("turns"), "word").first()
+    return workloads.search(spark, d, asked["word"] if asked else "la", 100)
+
+
+def w2_protocol(spark, d):
+    return workloads.w2_protocol(spark, d)
+
+
+def score_panel(spark, d):
+    """All measures of the three stages' groups, query by query."""
+    done = tri_stage_pages(spark, d).filter("stage = 3").drop("stage")
+    return rounded(metrics.scores(settle(done, "groups"), _gold(spark, d)), "purity", "inv_purity", "f1", "mi", "h_c", "h_l", "nmi")
+
+
 # ---- measures -----------------------------------------------------------------------------------------------------
 
 
@@ -627,8 +674,9 @@ def misplaced(spark, d):
 
 
 def partition_diff(spark, d):
-    a = _families(spark, d)
-    return metrics.compare_partitions(a, a.withColumn("cluster_id", F.when(F.col("item_id") % 3 == 0, F.col("item_id")).otherwise(F.col("cluster_id"))).filter("item_id % 7 <> 0"))
+    """Where average and complete linkage differ."""
+    vectors, items = settle(_query_vectors(spark, d), "query-vectors"), _result_items(spark, d)
+    return metrics.compare_partitions(hac.hac(vectors, items, 0.1, "average"), hac.hac(vectors, items, 0.1, "complete"))
 
 
 # ---- workloads ----------------------------------------------------------------------------------------------------
@@ -662,14 +710,38 @@ def w8_cost(spark, d):
     return workloads.cost_log(spark, d)
 
 
+def _twin(spark, d):
+    """Orders as items of their customer's query, their weighted parts, and two golds."""
+    orders = load(spark, d, "orders", ["o_orderkey", "o_custkey", "o_orderpriority"])
+    customers = load(spark, d, "customer", ["c_custkey", "c_mktsegment"])
+    joined = orders.join(customers, F.col("o_custkey") == F.col("c_custkey"))
+    items = joined.select(F.col("o_custkey").alias("query_id"), F.col("o_orderkey").alias("item_id"))
+    gold = {k: joined.select(F.col("o_orderkey").alias("item_id"), F.col(c).alias("label")) for k, c in (("priority", "o_orderpriority"), ("segment", "c_mktsegment"))}
+    return items, _order_vectors(spark, d).join(items, "item_id").select("query_id", "item_id", "concept_id", "weight"), gold
+
+
 def w11_relational(spark, d):
     """Orders of a customer grouped by their parts, scored against the order's priority."""
-    orders = load(spark, d, "orders", ["o_orderkey", "o_custkey", "o_orderpriority"])
-    items = orders.select(F.col("o_custkey").alias("query_id"), F.col("o_orderkey").alias("item_id"))
-    vectors = _order_vectors(spark, d).join(items, "item_id")
+    items, vectors, gold = _twin(spark, d)
     done = hac.hac(vectors, items, 0.05, "average")
-    gold = orders.select(F.col("o_orderkey").alias("item_id"), F.col("o_orderpriority").alias("label"))
-    return metrics.scores(done, gold)
+    return rounded(metrics.scores(done, gold["priority"]), "purity", "inv_purity", "f1", "mi", "h_c", "h_l", "nmi")
+
+
+def w11_stages(spark, d):
+    """The three stages on orders: the parts of finished lines for tags, all parts, and parts of the same supplier for expansion; mean scores against both golds."""
+    items, vectors, gold = _twin(spark, d)
+    vectors = settle(vectors, "orders")
+    lines = load(spark, d, "lineitem", ["l_orderkey", "l_partkey", "l_suppkey", "l_linestatus"])
+    tags = vectors.join(lines.filter("l_linestatus = 'F'").select(F.col("l_orderkey").alias("item_id"), F.col("l_partkey").alias("concept_id")).distinct(), ["item_id", "concept_id"], "left_semi")
+    sold = lines.groupBy(F.col("l_partkey").alias("concept_id"), F.col("l_suppkey").alias("neighbour")).agg(F.count("*").alias("n"))
+    neighbours = settle(sold.withColumn("out_degree", F.count("*").over(Window.partitionBy("concept_id"))), "suppliers")
+    idf = neighbours.select(F.col("neighbour").alias("concept_id"), F.lit(1.0).alias("idf")).distinct()
+    done = settle(tri_stage.tri_stage(items, tags, vectors, neighbours, idf, RunConfig(tag_sim=0.3, text_sim=0.1, expand_sim=0.1)), "twin")
+    out = None
+    for name, labels in gold.items():
+        rows = metrics.scores(done, labels, ("query_id", "stage")).groupBy("stage").agg(F.round(F.avg("f1"), 6).alias("f1"), F.round(F.avg("nmi"), 6).alias("nmi")).withColumn("gold", F.lit(name))
+        out = rows if out is None else out.unionByName(rows)
+    return out
 
 
 # ---- streams' table forms and general operators ---------------------------------------------------------------------
@@ -726,6 +798,7 @@ def join_range(spark, d):
 def join_lateral(spark, d):
     _, kb, links = _base(spark, d)
     neighbours = knowledge.concept_neighbours(links, kb)
+    neighbours = settle(neighbours, "neighbours")
     return relational.neighbours_lateral(neighbours.select("concept_id").distinct(), neighbours, 3)
 
 
@@ -764,13 +837,15 @@ def window_ranks(spark, d):
 
 
 def set_intersect(spark, d):
-    links = _base(spark, d)[2]
-    return relational.shared_concepts(links.filter("article_id % 2 = 0"), links.filter("article_id % 2 = 1"))
+    """Concepts that English and other articles link to."""
+    links = _base(spark, d)[2].join(knowledge.text_kb(spark, d)[0].select("article_id", "lang"), "article_id")
+    return relational.shared_concepts(links.filter("lang = 'en'"), links.filter("lang <> 'en'"))
 
 
 def set_except(spark, d):
-    links = _base(spark, d)[2]
-    return relational.changed_items(links.filter("article_id % 2 = 0").select("concept_id"), links.filter("article_id % 2 = 1").select("concept_id"))
+    """Links of English articles beyond those of the others, concept by concept."""
+    links = _base(spark, d)[2].join(knowledge.text_kb(spark, d)[0].select("article_id", "lang"), "article_id")
+    return relational.changed_items(links.filter("lang = 'en'").select("concept_id"), links.filter("lang <> 'en'").select("concept_id"))
 
 
 def hash_sample(spark, d):
@@ -787,6 +862,127 @@ def text_bigrams(spark, d):
     return words.groupBy("gram").agg(F.count("*").alias("n"))
 
 
+def join_nested_loop(spark, d):
+    """How many merges of the average-linkage dendrograms lie at or above each threshold."""
+    return relational.merges_above(settle(hac.dendrogram(_query_vectors(spark, d)), "dendrogram"), [0.05, 0.1, 0.25, 0.5])
+
+
+def score_unpivot(spark, d):
+    wide = rounded(metrics.score_pivot(_table(spark, d), ["families", "one"]), "families_f1", "families_nmi", "one_f1", "one_nmi")
+    return relational.unpivoted(wide, ["query_id"], ["families_f1", "families_nmi", "one_f1", "one_nmi"])
+
+
+def score_cube(spark, d):
+    rows = _table(spark, d).filter("query_id IS NOT NULL")
+    return rounded(relational.score_cube(rows, ["method", "query_id"], "nmi"), "nmi")
+
+
+def kll_quantiles(spark, d):
+    """Exact and sketched quantiles of the event values, by type."""
+    rows = _events(spark, d).select("event_type", "value")
+    near = relational.kll_quantiles(rows, ["event_type"], "value", [0.1, 0.5, 0.9])
+    exact = rows.groupBy("event_type").agg(F.percentile("value", [0.1, 0.5, 0.9]).alias("q"))
+    exact = exact.select("event_type", F.explode(F.arrays_zip(F.array(F.lit(0.1), F.lit(0.5), F.lit(0.9)).alias("rank"), F.col("q").alias("value"))).alias("x")).select("event_type", "x.*")
+    return near.join(exact, ["event_type", "rank"])
+
+
+def window_tiles(spark, d):
+    rows = load(spark, d, "part", ["p_partkey", "p_brand", "p_size", "p_retailprice"])
+    order = Window.partitionBy("p_brand").orderBy("p_size", "p_partkey")
+    whole = order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return rows.select(
+        "p_partkey", F.ntile(4).over(order).alias("quarter"), F.first("p_partkey").over(order).alias("smallest"), F.last("p_partkey").over(whole).alias("largest"), F.nth_value("p_partkey", 2).over(whole).alias("second"),
+        F.round(F.col("p_retailprice") / F.sum("p_retailprice").over(Window.partitionBy("p_brand")), 9).alias("share"),
+    )
+
+
+def window_range_frame(spark, d):
+    rows = load(spark, d, "part", ["p_partkey", "p_brand", "p_size"])
+    out = relational.framed_sum(rows, ["p_brand"], "p_size", "p_partkey", -5, 0, "range")
+    return out.select("p_partkey", "framed")
+
+
+def offset_page(spark, d):
+    return relational.page_of(load(spark, d, "orders", ["o_orderkey", "o_totalprice"]), [F.desc("o_totalprice"), "o_orderkey"], 40, 20)
+
+
+def set_intersect_all(spark, d):
+    links = _base(spark, d)[2].join(knowledge.text_kb(spark, d)[0].select("article_id", "lang"), "article_id")
+    return relational.shared_rows(links.filter("lang = 'en'").select("surface"), links.filter("lang <> 'en'").select("surface"))
+
+
+def set_union(spark, d):
+    """Titles and linked surfaces, each once, and with repeats counted."""
+    _, kb, links = _base(spark, d)
+    both = kb.select("surface").unionByName(links.select("surface"))
+    return both.distinct().join(both.groupBy("surface").agg(F.count("*").alias("n")), "surface")
+
+
+def stratified_sample(spark, d):
+    return relational.stratified_sample(load(spark, d, "documents", ["doc_id", "lang"]), "doc_id", "lang", {"en": 0.1, "de": 0.3, "fr": 0.5})
+
+
+def agg_filtered(spark, d):
+    rows = load(spark, d, "orders", ["o_custkey", "o_orderstatus", "o_totalprice"])
+    made = rows.groupBy("o_custkey").agg(F.count_if(F.col("o_orderstatus") == "F").alias("finished"), F.round(F.stddev("o_totalprice"), 2).alias("spread"), F.max_by("o_orderstatus", "o_totalprice").alias("dearest"))
+    return made.filter("finished >= 2")
+
+
+def fn_strings(spark, d):
+    rows = knowledge.text_kb(spark, d)[1].select("article_id", "surface")
+    bare = F.regexp_replace("surface", "[^a-z]", "")
+    return rows.select(
+        "article_id", F.initcap("surface").alias("capital"), F.reverse("surface").alias("backwards"), F.levenshtein(bare, F.reverse(bare)).alias("distance"), F.instr("surface", "e").alias("first_e"),
+        F.translate("surface", "aeiou", "AEIOU").alias("vowels"), F.concat_ws("-", F.substring("surface", 1, 2), F.length("surface")).alias("code"),
+    )
+
+
+def fn_soundex(spark, d):
+    return knowledge.text_kb(spark, d)[1].groupBy(F.soundex("surface").alias("code")).agg(F.countDistinct("surface").alias("n"))
+
+
+def fn_urls(spark, d):
+    rows = load(spark, d, "pages", ["page_id", "url"])
+    decoded = F.url_decode(F.url_encode(F.col("url")))
+    return rows.select("page_id", F.parse_url("url", F.lit("HOST")).alias("host"), F.parse_url("url", F.lit("PATH")).alias("path"), F.md5(decoded).alias("decoded_md5"))
+
+
+def fn_dates(spark, d):
+    rows = _events(spark, d).select("event_type", F.date_trunc("day", "ts").alias("day"), F.hour("ts").alias("hour"), F.datediff("ts", F.lit("2020-01-01").cast("date")).alias("days"))
+    return rows.groupBy("event_type", F.date_format("day", "yyyy-MM-dd").alias("day")).agg(F.count("*").alias("n"), F.sum("hour").alias("hours"), F.max("days").alias("days"))
+
+
+def fn_maps(spark, d):
+    """Words of a benchmark passage that occur twice at least, with their counts, put together as a map and taken apart again."""
+    words = load(spark, d, "benchmark", ["item_id", "text"]).select("item_id", F.explode(T.tokens(F.col("text"))).alias("word")).groupBy("item_id", "word").agg(F.count("*").alias("n"))
+    maps = words.groupBy("item_id").agg(F.map_from_entries(F.collect_list(F.struct("word", "n"))).alias("m"))
+    often = F.transform_values(F.map_filter("m", lambda k, v: v >= 2), lambda k, v: v * F.length(k))
+    return maps.select("item_id", F.explode(often).alias("word", "letters"))
+
+
+def fn_sparse_dot(spark, d):
+    """The dot product of neighbouring orders' line quantities, by part, as maps."""
+    kind = (F.col("l_partkey") % 10).alias("k")  # ten groups of parts, so that neighbouring orders share some
+    lines = load(spark, d, "lineitem", ["l_orderkey", "l_partkey", "l_quantity"]).groupBy("l_orderkey", kind).agg(F.sum("l_quantity").alias("q"))
+    maps = lines.groupBy("l_orderkey").agg(F.map_from_entries(F.collect_list(F.struct("k", "q"))).alias("m"))
+    pairs = maps.select("l_orderkey", "m").join(maps.select((F.col("l_orderkey") - 1).alias("l_orderkey"), F.col("m").alias("next")), "l_orderkey")
+    zipped = F.map_values(F.map_zip_with("m", "next", lambda k, a, b: F.coalesce(a, F.lit(0.0)) * F.coalesce(b, F.lit(0.0))))
+    return pairs.select("l_orderkey", F.round(F.aggregate(zipped, F.lit(0.0), lambda s, x: s + x), 4).alias("dot"))
+
+
+def fn_variant(spark, d):
+    rows = _events(spark, d).select("event_id", F.try_parse_json("props").alias("v"))
+    return rows.select("event_id", F.variant_get("v", "$.k", "int").alias("k"))
+
+
+def fn_math(spark, d):
+    rows = load(spark, d, "part", ["p_partkey", "p_size", "p_retailprice"])
+    return rows.select(
+        "p_partkey", F.round(F.sqrt("p_retailprice"), 6).alias("root"), F.round(F.log("p_retailprice"), 6).alias("ln"), F.round(F.try_divide("p_retailprice", F.nullif("p_size", F.lit(1))), 6).alias("each"),
+        F.greatest("p_size", F.lit(20)).alias("at_least"), F.when(F.col("p_size") > 25, "large").otherwise("small").alias("kind"), F.round(F.pow("p_size", F.lit(2)), 0).alias("square"),
+    )
+
+
 def vector_self_cosine(spark, d):
     rows = load(spark, d, "embeddings", ["vec_id", "embedding"])
     return rows.select("vec_id", r6(dense_cosine(F.col("embedding"), F.col("embedding"))).alias("sim"))

@@ -3,15 +3,16 @@
 from __future__ import annotations
 
 import time
-from functools import cached_property
+from functools import cached_property, reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..config import RunConfig, legal_configs
 from ..functions.text import tokens
-from ..operators import affinity, baselines, completion, corpus, hac, html_context, knowledge, linking, metrics, tri_stage, url_filter
+from ..operators import affinity, baselines, completion, corpus, hac, html_context, knowledge, linking, metrics, similarity, tri_stage, url_filter
 from ..sources.tables import load, settle
+from . import planner
 
 #: A log grid of thresholds, and the quantiles that affinity propagation's preference is tuned over.
 GRID = [0.002, 0.003, 0.004, 0.006, 0.008, 0.012, 0.016, 0.024, 0.032, 0.048, 0.064, 0.09, 0.13, 0.18, 0.25, 0.35, 0.45, 0.6, 0.75, 0.9]
@@ -123,11 +124,17 @@ class Study:
             return stages.filter(F.col("stage") == 3).drop("stage")
         vectors = self.vectors(cfg.context, cfg.representation)
         if cfg.clusterer == "affinity":
-            return affinity.affinity(vectors, self.items, cfg.preference, cfg.damping, cfg.max_iter).select("query_id", "item_id", "cluster_id")
-        return hac.hac(vectors, self.items, cfg.threshold, cfg.linkage)
+            propagate = affinity.affinity if self.engine(cfg) == "grouped" else affinity.affinity_rounds
+            return propagate(vectors, self.items, cfg.preference, cfg.damping, cfg.max_iter).select("query_id", "item_id", "cluster_id")
+        return hac.hac(vectors, self.items, cfg.threshold, cfg.linkage, engine=self.engine(cfg))
+
+    def engine(self, cfg: RunConfig) -> str:
+        """One task a query, or rounds of joins; a query has at most ``top_k`` items, so only larger settings need a count."""
+        most = self.cfg.top_k if self.cfg.top_k <= hac.MAX_GROUP else planner.largest_group(self.results)
+        return planner.explain_plan(cfg, most).choice("clusterer")
 
     def stages(self, cfg: RunConfig, context: str = "sibling") -> DataFrame:
-        return tri_stage.tri_stage(self.items, self.tag_vectors(cfg.url_filter), self.vectors(context, "concepts"), self.neighbours, self.idf, cfg)
+        return tri_stage.tri_stage(self.items, self.tag_vectors(cfg.url_filter), self.vectors(context, "concepts"), self.neighbours, self.idf, cfg, self.engine(cfg))
 
     def gold(self, kind: str = "lang") -> DataFrame:
         return corpus.gold(self.spark, self.sf_dir, kind).withColumnRenamed("page_id", "item_id")
@@ -165,6 +172,41 @@ def w2_table(spark, sf_dir, cfg: RunConfig | None = None, gold: str = "lang") ->
     return metrics.score_table(settle(together(methods(study, cfg)), "methods"), study.gold(gold))
 
 
+def w2_protocol(spark, sf_dir, grid: list[float] | None = None, gold: str = "lang") -> DataFrame:
+    """role, method, threshold, query_id, f1, nmi: every method's threshold is chosen on the queries outside the labelled
+    ones, by mean F1 over one grid for all, and frozen; then the labelled queries are scored (role ``scored``; ``tuned`` rows show the choice)."""
+    grid = grid or [0.01, 0.02, 0.05, 0.1, 0.2, 0.4]
+    queries, base, out = corpus.sense_queries(spark, sf_dir), RunConfig(), None
+    outside = Study(spark, sf_dir, queries.filter("NOT labelled"))
+    scored = Study(spark, sf_dir)
+    scored.__dict__ |= {k: getattr(outside, k) for k in ("kb", "articles", "n_articles", "links", "idf", "neighbours", "titles")}  # the same base serves both
+
+    def visual(study: Study) -> DataFrame:
+        return settle(baselines.visual_features(study.results, baselines.embeddings_of(spark, sf_dir)), "visual")
+
+    def fused(study: Study) -> DataFrame:
+        return settle(baselines.fused_pairs(study.vectors("sibling", "bow"), visual(study)), "fused")
+
+    pairs = {id(study): fused(study) for study in (outside, scored)}
+    run = {
+        "tri_stage": lambda study, t: study.run(base.with_(text_sim=t, expand_sim=t)),
+        "bow": lambda study, t: hac.hac(study.vectors("sibling", "bow"), study.items, t),
+        "hybrid": lambda study, t: baselines.cluster_pairs(pairs[id(study)], study.items, t),
+    }
+    for method, make in run.items():
+        tried = [make(outside, t).select(F.lit(t).alias("threshold"), "query_id", "item_id", "cluster_id") for t in grid]
+        every = settle(reduce(DataFrame.unionByName, tried), "tried")
+        means = metrics.scores(every, outside.gold(gold), ("query_id", "threshold")).groupBy("threshold").agg(F.avg("f1").alias("f1"), F.avg("nmi").alias("nmi"))
+        means = settle(means, "means")
+        best = means.orderBy(F.desc(F.round("f1", 9)), "threshold").first()
+        frozen = best["threshold"] if best else grid[0]
+        table = metrics.score_table(settle(together({method: make(scored, frozen)}), method), scored.gold(gold))
+        rows = table.select(F.lit("scored").alias("role"), "method", F.lit(frozen).alias("threshold"), "query_id", "f1", "nmi")
+        rows = rows.unionByName(means.select(F.lit("tuned").alias("role"), F.lit(method).alias("method"), "threshold", F.lit(None).cast("long").alias("query_id"), "f1", "nmi"))
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
 def w3_grid(spark, sf_dir, cfg: RunConfig | None = None, configs: list[RunConfig] | None = None) -> DataFrame:
     """method (context/representation/clusterer), query_id, f1, nmi of the 19 legal combinations."""
     study = Study(spark, sf_dir, cfg=cfg)
@@ -189,9 +231,9 @@ def w5_sweep(spark, sf_dir, representation: str = "concepts", labelled: bool = F
     return tune(study, study.vectors("sibling", representation))
 
 
-def w5_preferences(spark, sf_dir, quantiles: list[float] | None = None) -> DataFrame:
-    """preference (quantile of the similarities), f1, nmi of affinity propagation."""
-    study = Study(spark, sf_dir)
+def w5_preferences(spark, sf_dir, quantiles: list[float] | None = None, labelled: bool = False) -> DataFrame:
+    """preference (quantile of the similarities), f1, nmi of affinity propagation, on the queries outside the labelled ones (or on those)."""
+    study = Study(spark, sf_dir, corpus.sense_queries(spark, sf_dir).filter(F.col("labelled") == labelled))
     vectors = study.vectors("sibling", "concepts")
     parts = {f"q{q}": affinity.affinity(vectors, study.items, f"q{q}") for q in quantiles or QUANTILES}
     table = metrics.score_table(settle(together(parts), "preferences"), study.gold())
@@ -222,13 +264,19 @@ def w12_planted(spark, sf_dir, strengths: tuple[float, ...] = (0.0, 0.5, 1.0, 2.
 
 
 def cost_log(spark, sf_dir) -> DataFrame:
-    """step, seconds, rows of the main steps of one run."""
+    """step, seconds, rows of the main steps of one run, and counters: links of each completion round, candidate pairs, merges."""
     study, rows = Study(spark, sf_dir), []
-    steps = {"results": lambda: study.results, "knowledge base": lambda: study.kb, "links": lambda: study.links, "contexts": lambda: study.contexts("sibling"), "vectors": lambda: study.vectors("sibling", "concepts"), "tag vectors": study.tag_vectors, "three stages": lambda: study.stages(RunConfig())}
+    steps = {
+        "results": lambda: study.results, "knowledge base": lambda: study.kb, "links": lambda: study.links, "contexts": lambda: study.contexts("sibling"),
+        "vectors": lambda: study.vectors("sibling", "concepts"), "tag vectors": study.tag_vectors, "candidate pairs": lambda: similarity.cosine_pairs(study.vectors("sibling", "concepts")),
+        "merges": lambda: hac.dendrogram(study.vectors("sibling", "concepts")), "three stages": lambda: study.stages(RunConfig()),
+    }
     for name, step in steps.items():
         begun = time.time()
         n = step().count()
         rows.append((name, round(time.time() - begun, 3), n))
+    rounds = study.links.groupBy("round").count().orderBy("round").collect()
+    rows += [(f"links of round {r['round']}", None, r["count"]) for r in rounds]
     return spark.createDataFrame(rows, "step string, seconds double, rows long")
 
 
@@ -240,20 +288,30 @@ def search(spark, sf_dir, text: str, k: int = 100, cfg: RunConfig | None = None)
 
 
 def trace(study: Study, page_id: int, k: int = 10) -> DataFrame:
-    """query_id, src, alt, fragments, text and ranked concepts of one page's image."""
-    one = study.contexts("sibling").filter(F.col("item_id") == page_id)
-    ranked = linking.rank_concepts(study.vectors("sibling", "concepts").filter(F.col("item_id") == page_id), k)
+    """query_id, item_id, src, alt, fragments, text and ranked concepts of one page's image; only that page is parsed and linked."""
+    mine = study.results.filter(F.col("page_id") == page_id)
+    page = corpus.illustrated_pages(study.spark, study.sf_dir).filter(F.col("page_id") == page_id)
+    options = {"window": study.cfg.window_tokens, "max_hits": study.cfg.max_query_hits, "list_rule": study.cfg.list_rule}
+    found = html_context.contexts(mine, page, "sibling", study.titles if study.cfg.require_concept else None, **options)
+    one = settle(found.withColumnsRenamed({"page_id": "item_id", "plain_text": "text"}), "trace")
+    linked = linking.link_mentions(linking.detect_mentions(one.select("query_id", "item_id", "text"), study.kb), study.kb, study.links, "context")
+    ranked = linking.rank_concepts(linking.cf_idf(linking.concept_frequency(linked), study.idf), k)
     lists = ranked.groupBy("query_id").agg(F.array_sort(F.collect_list(F.struct("rank", "concept_id", "weight"))).alias("concepts"))
     return one.join(lists, "query_id", "left").select("query_id", "item_id", "src", "alt", "fragments", "text", "concepts")
 
 
+#: The word of the live query: two languages use it.
+LIVE_WORD = "la"
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """One query end to end: clusters by size with their concepts, and the scores of the partition."""
-    queries = corpus.labelled_queries(spark).filter("query_id = 0")
+    """One query end to end: clusters by size with their concepts, the items they misplace, and the scores of the partition."""
+    queries = corpus.labelled_queries(spark).filter(F.col("query") == LIVE_WORD)
     study = Study(spark, sf_dir, queries)
     done = settle(study.run(RunConfig()), "flagship")
     described = tri_stage.describe_clusters(done, study.vectors("sibling", "concepts"), study.kb, 10)
     lists = described.groupBy("query_id", "cluster_id").agg(F.array_sort(F.collect_list(F.struct("rank", "title"))).alias("concepts"))
     sizes = done.groupBy("query_id", "cluster_id").agg(F.count("*").alias("size"))
+    wrong = metrics.misplaced(done, study.gold()).groupBy("query_id", "cluster_id").agg(F.array_sort(F.collect_list(F.struct("item_id", "label"))).alias("misplaced"))
     scores = metrics.scores(done, study.gold()).select("query_id", "purity", "inv_purity", "f1", "nmi")
-    return sizes.join(lists, ["query_id", "cluster_id"], "left").join(scores, "query_id")
+    return sizes.join(lists, ["query_id", "cluster_id"], "left").join(wrong, ["query_id", "cluster_id"], "left").join(scores, "query_id")

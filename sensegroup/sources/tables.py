@@ -27,8 +27,12 @@ def load(spark: SparkSession, sf_dir: str, name: str, columns: list[str] | None
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir, or one of our own where it is unset."""
-    return spark.sparkContext.getConf().get("spark.checkpoint.dir") or "file:///tmp/checkpoints/sensegroup"
+    """The folder in spark.checkpoint.dir; a local session may do without, a cluster may not."""
+    at = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
+    master = spark.sparkContext.master
+    if not at and master != "local" and not master.startswith("local["):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that driver and executors share")
+    return at or "file:///tmp/checkpoints/sensegroup"
 
 
 def settle(df: DataFrame, name: str) -> DataFrame:
@@ -75,15 +79,40 @@ def read_vectors(spark: SparkSession, path: str, query_id: int | None = None) ->
     return df.drop("bucket")
 
 
+def read_warc_text(spark: SparkSession, path: str) -> DataFrame:
+    """page_id, url and html of text files that hold one record after another, WARC-like: header lines with the
+    target address, an empty line, and the page up to the next record. The id is a hash of the address."""
+    records = spark.read.option("lineSep", "WARC/1.0").text(path).filter(F.length(F.trim("value")) > 0)
+    text = F.regexp_replace("value", "\r\n", "\n")
+    url = F.regexp_extract(text, r"(?im)^WARC-Target-URI:\s*(\S+)", 1)
+    html = F.regexp_extract(text, r"(?s)\n\n(.*)$", 1)
+    return records.select(F.xxhash64(url).alias("page_id"), url.alias("url"), F.regexp_replace(html, r"\s+$", "").alias("html")).filter("url <> ''")
+
+
+def save_kb(links: DataFrame, table: str, path: str | None = None, buckets: int = BUCKETS) -> None:
+    """Links as a table (in the warehouse, or at a path) bucketed and sorted by concept, so that joins and counts by concept need no shuffle."""
+    writer = links.repartition(buckets, "concept_id").write.mode("overwrite").bucketBy(buckets, "concept_id").sortBy("concept_id").format("parquet")
+    (writer.option("path", path) if path else writer).saveAsTable(table)
+
+
 def publish_kb(links: DataFrame, path: str, version: int) -> None:
-    """A numbered snapshot of the links; older ones stay."""
+    """A numbered snapshot of the links, and a line in the manifest with its size; older ones stay."""
     links.write.mode("overwrite").parquet(f"{path}/version={version}")
+    spark = links.sparkSession
+    concepts = F.countDistinct("concept_id") if "concept_id" in links.columns else F.lit(0).cast("long")
+    made = spark.read.parquet(f"{path}/version={version}").agg(F.count("*").alias("links"), concepts.alias("concepts"))
+    made.select(F.lit(version).alias("of_version"), "links", "concepts").coalesce(1).write.mode("overwrite").json(f"{path}/_manifest/{version}")
+
+
+def read_manifest(spark: SparkSession, path: str) -> DataFrame:
+    """of_version, links, concepts of every snapshot."""
+    return spark.read.schema("of_version int, links long, concepts long").json(f"{path}/_manifest/*")
 
 
 def read_kb(spark: SparkSession, path: str, version: int | None = None) -> DataFrame:
-    df = spark.read.parquet(path)
-    version = df.agg(F.max("version")).first()[0] if version is None else version
-    return df.filter(F.col("version") == version).drop("version")
+    """One snapshot, by default the newest that the manifest names."""
+    version = read_manifest(spark, path).agg(F.max("of_version")).first()[0] if version is None else version
+    return spark.read.parquet(f"{path}/version={version}")
 
 
 def matching(pages: DataFrame, query: str, text: str = "text") -> DataFrame:

@@ -138,6 +138,27 @@ def grow_df(links: DataFrame) -> DataFrame:
     return links.groupBy("concept_id").agg(F.count("*").alias("n"))
 
 
+def merge_df(links: DataFrame, path: str):
+    """A running query that keeps concept_id, n in a folder: every batch's counts are added to the newest table and written as the next one.
+
+    A batch that is run again after a failure finds its number taken and overwrites that table from the one before, so nothing is counted twice.
+    """
+
+    def merge(batch: DataFrame, number: int) -> None:
+        counts = grow_df(batch)
+        before = batch.sparkSession.read.parquet(f"{path}/batch={number - 1}") if number else None
+        every = counts if before is None else counts.unionByName(before).groupBy("concept_id").agg(F.sum("n").alias("n"))
+        every.write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    return links.writeStream.foreachBatch(merge).option("checkpointLocation", f"{path}/_checkpoint").trigger(availableNow=True).start()
+
+
+def merged_df(spark: SparkSession, path: str) -> DataFrame:
+    """The newest table of :func:`merge_df`."""
+    rows = spark.read.parquet(path)
+    return rows.filter(F.col("batch") == rows.agg(F.max("batch")).first()[0]).drop("batch")
+
+
 def late_report(query) -> dict:
     """Rows behind the watermark that the last batches dropped, and the watermark reached."""
     dropped = sum(int(op.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for op in p["stateOperators"])

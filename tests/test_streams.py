@@ -72,6 +72,14 @@ def test_growing_counts(spark, split):
     assert rows(made) == rows(streams.grow_df(table))
 
 
+def test_merged_counts_equal_the_table_form_and_survive_a_second_run(spark, split, tmp_path):
+    table = spark.read.parquet(f"{AT}/events.parquet").select(F.col("user_id").alias("concept_id"))
+    for _ in range(2):  # the second run finds nothing new
+        query = streams.merge_df(streams.stream_events(spark, split, 3).select(F.col("user_id").alias("concept_id")), str(tmp_path / "df"))
+        query.awaitTermination()
+        assert rows(streams.merged_df(spark, str(tmp_path / "df"))) == rows(streams.grow_df(table))
+
+
 def test_page_vectors_equal_the_table_form(spark, tmp_path):
     from sensegroup.operators import corpus, html_context, knowledge, linking
 

@@ -75,7 +75,22 @@ def test_plans(spark):
 def test_planner():
     small, large = planner.explain_plan(RunConfig(), 100, 10, 10), planner.explain_plan(RunConfig(linkage="profile"), 10**6, 10**7, 10**7)
     assert dict(d[:2] for d in small.decisions) == {"clusterer": "grouped", "titles": "set in the workers", "idf": "broadcast", "cosine": "full"}
-    assert {"rounds", "semi-join", "shuffle", "prefix", "tri_stage"} == {d[1] for d in large.decisions}
+    assert {"rounds", "join before the parse", "shuffle", "prefix"} == {d[1] for d in large.decisions} and large.choice("clusterer") == "rounds"
+
+
+def test_study_takes_rounds_for_large_queries(spark, monkeypatch):
+    """Both engines give the same partitions when a low bound forces the rounds."""
+    from sensegroup.operators import hac
+    from sensegroup.plans import workloads
+
+    queries = corpus.labelled_queries(spark).filter("query = 'la'")
+    study = workloads.Study(spark, AT, queries, complete=False)
+    cfg = RunConfig(clusterer="hac", context="whole", representation="bow", threshold=0.05)
+    got = sorted(map(tuple, study.run(cfg).select("query_id", "item_id", "cluster_id").collect()))
+    monkeypatch.setattr(planner, "MAX_GROUP", 5)
+    monkeypatch.setattr(hac, "MAX_GROUP", 5)
+    assert study.engine(cfg) == "rounds"
+    assert sorted(map(tuple, study.run(cfg).select("query_id", "item_id", "cluster_id").collect())) == got and len(got) > 5
 
 
 def test_salted_and_range_joins(spark):
@@ -86,7 +101,7 @@ def test_salted_and_range_joins(spark):
     assert rows.select(vectors.dense_cosine(rows.a, rows.b)).first()[0] == pytest.approx(2**-0.5)
 
 
-ORACLES = ["kb_seed_links", "cf_idf_text", "result_list", "nmi", "score_table", "expanded_vectors", "events_session", "hac_single", "url_filter_scores", "illustrated_pages", "bow_vectors", "describe_clusters"]
+ORACLES = ["tri_stage_pages", "affinity", "hac_profile", "linked_by_context", "table_pages", "fn_strings", "kb_seed_links", "cf_idf_text", "result_list", "nmi", "score_table", "expanded_vectors", "events_session", "hac_single", "url_filter_scores", "illustrated_pages", "bow_vectors", "describe_clusters"]
 
 
 @pytest.mark.parametrize("name", ORACLES)
@@ -111,11 +126,62 @@ def test_flagship(spark):
     assert df.count() > 0 and {"cluster_id", "size", "concepts", "f1", "nmi"} <= set(df.columns)
 
 
-def test_queries_without_sql_read_whole_pages(spark):
+def test_queries_read_whole_pages(spark):
     from sensegroup.plans import queries
 
     kb = queries.knowledge.text_kb(spark, AT)[1]  # of whole first lines
     mentions = linking.detect_mentions(queries._items(spark, AT), kb, keys=queries.ITEM)
-    assert queries.linked_by_context(spark, AT).count() == mentions.count() > 2 * registry.queries()["mentions_unigram"](spark, AT).count()
+    assert queries.linked_by_context(spark, AT).count() == mentions.count() == registry.queries()["mentions_unigram"](spark, AT).count()
     whole = linking.concept_frequency(queries._linked(spark, AT)[2], keys=queries.ITEM)
     assert whole.agg({"cf": "sum"}).first()[0] == mentions.count()
+
+
+def test_approximate_pairs_find_nine_of_ten(spark):
+    r = registry.queries()["cosine_lsh_recall"](spark, "/root/testdata/sf0.01").first()
+    assert r.pairs > 100 and r.found >= 0.9 * r.pairs
+
+
+def test_sketched_quantiles_are_near(spark):
+    for r in registry.queries()["kll_quantiles"](spark, AT).collect():
+        assert r.near == pytest.approx(r["value"], rel=0.25)
+
+
+def test_measures_and_clusterers_for_sql(spark):
+    from sensegroup.operators import affinity, hac
+
+    registered.register_all(spark)
+    spark.createDataFrame([(c, l) for c, l in zip("1111222333", "aaabbbbcca")], "c string, l string").createOrReplaceTempView("cells")
+    row = spark.sql("SELECT purity(c, l) AS p, purity(l, c) AS i, nmi(c, l) AS n FROM cells").first()
+    assert (row.p, row.i, round(row.n, 6)) == (0.8, 0.8, 0.596162)
+    rows = [(q, i, (i + j) % 5, 1.0 + j) for q in (1, 2) for i in range(8) for j in range(2)]
+    v = spark.createDataFrame(rows, "query_id long, item_id long, concept_id long, weight double")
+    v.createOrReplaceTempView("vectors")
+    items = v.select("query_id", "item_id").distinct()
+    got = spark.sql("SELECT * FROM cluster_hac(TABLE(vectors) PARTITION BY (query_id), 0.5D, 'average')")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, hac.hac(v, items, 0.5).select("query_id", "item_id", "cluster_id").collect()))
+    got = spark.sql("SELECT * FROM cluster_affinity(TABLE(vectors) PARTITION BY (query_id), 0.7D)")
+    assert sorted(map(tuple, got.collect())) == sorted(map(tuple, affinity.affinity(v, items).select("query_id", "item_id", "exemplar").collect()))
+
+
+def test_records_manifest_and_bucketed_base(spark, tmp_path):
+    (tmp_path / "w").mkdir()
+    record = "WARC/1.0\r\nWARC-Type: response\r\nWARC-Target-URI: http://a.example/%d\r\n\r\n<p>page %d</p>\n\n<p>more</p>\r\n\r\n"
+    (tmp_path / "w" / "x.warc").write_text("".join(record % (i, i) for i in range(3)), newline="")
+    pages = {r.url: r.html for r in tables.read_warc_text(spark, str(tmp_path / "w")).collect()}
+    assert pages == {f"http://a.example/{i}": f"<p>page {i}</p>\n\n<p>more</p>" for i in range(3)}
+    links = spark.createDataFrame([(a, c, 1) for a in range(10) for c in range(a % 3 + 1)], "article_id long, concept_id long, n long")
+    for version in (1, 2):
+        tables.publish_kb(links.filter(f"article_id < {5 * version}"), str(tmp_path / "kb"), version)
+    assert sorted(map(tuple, tables.read_manifest(spark, str(tmp_path / "kb")).collect())) == [(1, 9, 3), (2, 19, 3)]
+    assert tables.read_kb(spark, str(tmp_path / "kb")).count() == 19
+    tables.save_kb(links, "kb_links", str(tmp_path / "bucketed"), 4)
+    assert "Exchange" not in plan(spark.table("kb_links").groupBy("concept_id").count())
+    spark.sql("DROP TABLE kb_links")
+    few, rest = relational.capped_postings(links, "concept_id", 5)
+    assert few.count() == 3 and rest.count() == 16
+
+
+def test_aggregates_that_need_objects_or_sorting(spark):
+    rows = spark.range(20).selectExpr("id % 3 AS k", "cast(id AS string) AS s")
+    assert "ObjectHashAggregate" in plan(rows.groupBy("k").agg({"s": "collect_set"}))
+    assert "SortAggregate" in plan(rows.groupBy("k").agg({"s": "max"}))
