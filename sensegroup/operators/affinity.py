@@ -79,8 +79,9 @@ def affinity_rounds(vectors: DataFrame, items: DataFrame, preference: float | st
 
     Pairs below ``min_sim`` or without a common axis have no edge and cannot
     choose each other; ``median`` is that of all pairs, where absent ones count
-    as 0. Rounds end when no query's exemplars have changed for ``stable_iter``
-    rounds (looked at whenever a table is written) or after ``max_iter``.
+    as 0. A query is left alone once its exemplars have not changed for
+    ``stable_iter`` rounds (looked at whenever a table is written); rounds end
+    when all are, or after ``max_iter``.
     """
     found = cosine_pairs(vectors, min_sim).withColumn("sim", F.round("sim", 12))
     pairs = settle(found.select("query_id", "i", "j", "sim"), "edges")
@@ -108,7 +109,7 @@ def affinity_rounds(vectors: DataFrame, items: DataFrame, preference: float | st
     now = settle(edges.withColumns({"r": F.lit(0.0), "a": F.lit(0.0), "chosen": F.lit(None).cast("boolean"), "stable": F.lit(0)}), "messages")
     row, column = Window.partitionBy("query_id", "i"), Window.partitionBy("query_id", "k")
     order = row.orderBy(F.desc(F.col("a") + F.col("s")), "k")
-    mine = F.col("i") == F.col("k")
+    mine, done = F.col("i") == F.col("k"), None
     for number in range(1, max_iter + 1):
         best = order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
         now = now.withColumns({"place": F.row_number().over(order), "first": F.first(F.col("a") + F.col("s")).over(best), "second": F.nth_value(F.col("a") + F.col("s"), 2).over(best)})
@@ -123,8 +124,13 @@ def affinity_rounds(vectors: DataFrame, items: DataFrame, preference: float | st
         if number % settle_every == 0 or number == max_iter:
             now = settle(now, "messages")
             state = now.filter(mine).groupBy("query_id").agg((F.min("stable") >= stable_iter).alias("stable"), F.bool_or("chosen").alias("any"))
-            if state.filter("NOT stable OR NOT any").isEmpty():
+            over = settle(state.filter("stable AND any").select("query_id"), "settled")
+            ended = now.join(over, "query_id", "left_semi")
+            done = ended if done is None else done.unionByName(ended)
+            now = now.join(over, "query_id", "left_anti")
+            if now.isEmpty():
                 break
+    now = done.unionByName(now)
     state = now.filter(mine).groupBy("query_id").agg((F.min("stable") >= stable_iter).alias("converged"))
     exemplars = now.filter(mine & F.col("chosen")).select("query_id", F.col("k"))
     order = Window.partitionBy("query_id", "i").orderBy(F.desc(mine), F.desc("s"), "k")

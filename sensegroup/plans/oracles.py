@@ -240,15 +240,18 @@ def panel(source: str) -> str:
     panel AS MATERIALIZED (SELECT method, query_id, f1, nmi FROM panel_scores UNION ALL SELECT method, NULL, avg(f1), avg(nmi) FROM panel_scores GROUP BY method)"""
 
 
-def exemplars(name: str, vectors: str, items: str, damping: float, most: int, settled: int) -> list[str]:
-    """Parts for affinity propagation at the median preference, by one round of messages a step; ``name`` has query_id, item_id, cluster_id, exemplar, converged."""
-    new_r = f"{damping} * r + {1 - damping} * (s - CASE WHEN place = 1 THEN second ELSE first END)"
+def exemplars(name: str, vectors: str, items: str, damping: float, most: int, settled: int, least: float = -1) -> list[str]:
+    """Parts for affinity propagation at the median preference, by one round of messages a step; ``name`` has query_id, item_id, cluster_id, exemplar, converged.
+
+    Pairs whose similarity is not above ``least`` send no messages.
+    """
+    new_r = f"{damping} * r + {1 - damping} * (s - CASE WHEN place = 1 THEN coalesce(second, -1e300) ELSE first END)"
     new_a = f"{damping} * a + {1 - damping} * CASE WHEN i = k THEN offer ELSE least(offer, 0) END"
     return [
         f"{name}_pairs AS MATERIALIZED ({all_pairs(vectors)})",
         f"{name}_nth AS MATERIALIZED (SELECT query_id, item_id, row_number() OVER (PARTITION BY query_id ORDER BY item_id) - 1 AS nth FROM (SELECT DISTINCT query_id, item_id FROM {vectors}))",
         f"""{name}_s AS MATERIALIZED (SELECT e.query_id, i, k, s - 1e-9::DOUBLE * (x.nth + y.nth * 0.5::DOUBLE) AS s FROM (
-          SELECT query_id, i, j AS k, sim AS s FROM {name}_pairs UNION ALL SELECT query_id, j, i, sim FROM {name}_pairs
+          SELECT query_id, i, j AS k, sim AS s FROM {name}_pairs WHERE sim > {least} UNION ALL SELECT query_id, j, i, sim FROM {name}_pairs WHERE sim > {least}
           UNION ALL SELECT query_id, item_id, item_id, median FROM {name}_nth JOIN (SELECT query_id, median(sim) AS median FROM {name}_pairs GROUP BY query_id) USING (query_id)) e
           JOIN {name}_nth x ON x.query_id = e.query_id AND x.item_id = i JOIN {name}_nth y ON y.query_id = e.query_id AND y.item_id = k)""",
         f"""{name}_log(turn, query_id, i, k, s, r, a, chosen, stable, done) AS (
@@ -392,6 +395,7 @@ def oracle_sql() -> dict[str, str]:
         "components_at_threshold": s("SELECT query_id, item_id, min(other) AS cluster_id FROM reach GROUP BY ALL", "res", "pairs", recursive=_components("0.1::DOUBLE")),
         "hac_single": s("SELECT query_id, item_id, min(other) AS cluster_id FROM reach GROUP BY ALL", "res", "pairs", recursive=_components("0.1::DOUBLE")),
         "affinity": s("SELECT * FROM g", "qvec", "qitem", recursive=exemplars("g", "qvec", "qitem", cfg.damping, cfg.max_iter, 15)),
+        "affinity_rounds": s("SELECT * FROM g", "qvec", "qitem", recursive=exemplars("g", "qvec", "qitem", cfg.damping, cfg.max_iter, 15, 0)),
         "hac_complete": s("SELECT * FROM g", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.1, "complete")),
         "hac_average": s("SELECT * FROM g", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.1, "average")),
         "hac_rounds": s("SELECT * FROM g", "qvec", "qitem", recursive=groups("g", "qvec", "qitem", 0.1, "average")),

@@ -410,6 +410,10 @@ def affinity_groups(spark, d):
     return affinity.affinity(_query_vectors(spark, d), _result_items(spark, d))
 
 
+def affinity_rounds(spark, d):
+    return affinity.affinity_rounds(settle(_query_vectors(spark, d), "query-vectors"), _result_items(spark, d))
+
+
 def visual_clusters(spark, d):
     return baselines.visual_clusters(_features(spark, d), 0.3)
 

@@ -175,7 +175,7 @@ def w2_table(spark, sf_dir, cfg: RunConfig | None = None, gold: str = "lang") ->
 def w2_protocol(spark, sf_dir, grid: list[float] | None = None, gold: str = "lang") -> DataFrame:
     """role, method, threshold, query_id, f1, nmi: every method's threshold is chosen on the queries outside the labelled
     ones, by mean F1 over one grid for all, and frozen; then the labelled queries are scored (role ``scored``; ``tuned`` rows show the choice)."""
-    grid = grid or [0.01, 0.02, 0.05, 0.1, 0.2, 0.4]
+    grid = grid or [0.002, 0.004, 0.008, 0.016, 0.032, 0.064, 0.13, 0.25, 0.45]
     queries, base, out = corpus.sense_queries(spark, sf_dir), RunConfig(), None
     outside = Study(spark, sf_dir, queries.filter("NOT labelled"))
     scored = Study(spark, sf_dir)
