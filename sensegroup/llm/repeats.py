@@ -23,13 +23,15 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import _powers, mix, partitions, span_hashes, spread, spread_symbols, text_chunks, utf8, word_spans
+from .common import _powers, mix, partitions, span_hashes, spread_symbols, text_chunks, utf8, word_spans
 
 LOW = np.uint64(0xFFFFFFFF)
-#: Tasks' shares are cut finer than there are tasks, so that they even out.
+#: Shares of anchors to a task, which resolves one after the other.
 SHARES = 4
 #: Bytes that one call of a resolver gets, about: its arrays then stay in the processor's cache.
 RESOLVED_AT_ONCE = 1 << 16
+#: Places that a task holds before it passes them on.
+PLACES_AT_ONCE = 1 << 22
 
 
 @dataclass(frozen=True)
@@ -123,23 +125,45 @@ def batch(packs: list[tuple[int, int, bytes, bytes]]) -> pa.RecordBatch:
     return pa.record_batch([pa.array(c, t) for c, t in zip(cols, kinds, strict=True)], ["share", "kind", "rows", "content"])
 
 
-def by_share(packs: DataFrame, work: Callable[[list[tuple]], Iterator[pa.RecordBatch]], schema: str) -> DataFrame:
-    """``work`` on the packs (kind, rows, content) of one share at a time; packs come sorted, so only one share is held."""
+def shares_of(packs: DataFrame) -> DataFrame:
+    """Every share in one task, tasks alike in their number of shares, and a task's packs in the order of shares."""
+    n = partitions(packs.sparkSession)
+    return packs.repartitionById(n, F.pmod("share", F.lit(n)).cast("int")).sortWithinPartitions("share")
+
+
+def one_by_one(batches: Iterator[pa.RecordBatch]) -> Iterator[list[tuple]]:
+    """The packs (kind, rows, content) of one share at a time, so only one share is held."""
+    held: list[tuple] = []
+    now = None
+    for part in batches:
+        for share, *pack in zip(*(part.column(c).to_pylist() for c in ("share", "kind", "rows", "content")), strict=True):
+            if share != now and held:
+                yield held
+                held = []
+            now = share
+            held.append(tuple(pack))
+    if held:
+        yield held
+
+
+def places_by_share(packs: DataFrame, work: Callable[[list[tuple]], np.ndarray], shares: int) -> DataFrame:
+    """What ``work`` finds in each share, and the places that were known before, dealt to the shares of their documents.
+
+    A task packs its finds together, so there are no more packs than tasks times shares.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[tuple] = []
-        now = None
-        for part in batches:
-            for share, *pack in zip(*(part.column(c).to_pylist() for c in ("share", "kind", "rows", "content")), strict=True):
-                if share != now and held:
-                    yield from work(held)
-                    held = []
-                now = share
-                held.append(tuple(pack))
-        if held:
-            yield from work(held)
+        found = [np.zeros(0, PLACE)]
+        for held in one_by_one(batches):
+            found += [np.frombuffer(rows, PLACE) for kind, rows, _ in held if kind == PLACES]
+            found.append(work([pack for pack in held if pack[0] != PLACES]))
+            if sum(map(len, found)) > PLACES_AT_ONCE:
+                out, found = np.concatenate(found), [np.zeros(0, PLACE)]
+                yield batch([*packed(share_of_doc(out["doc"], shares), out, PLACES)])
+        out = np.concatenate(found)
+        yield batch([*packed(share_of_doc(out["doc"], shares), out, PLACES)])
 
-    return spread(packs, "share").sortWithinPartitions("share").mapInArrow(run, schema)
+    return shares_of(packs).mapInArrow(run, PACK)
 
 
 def unrepeated(ids: np.ndarray, rows: np.ndarray) -> np.ndarray:
@@ -165,7 +189,7 @@ def least_of(*columns: np.ndarray, by: list[np.ndarray]) -> tuple[np.ndarray, np
 # ---- the stages --------------------------------------------------------------------------------------------------
 
 
-def _find_anchors(docs: DataFrame, kind: Symbols, shares: int) -> DataFrame:
+def _find_anchors(docs: DataFrame, kind: Symbols, shares: int, tasks: int) -> DataFrame:
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in text_chunks(batches, "text"):
             ids = part.column("doc_id").to_numpy(zero_copy_only=False).astype(np.int64)
@@ -190,48 +214,46 @@ def _find_anchors(docs: DataFrame, kind: Symbols, shares: int) -> DataFrame:
             copies = np.zeros(int((~first).sum()), PLACE)
             copies["doc"], copies["at"] = whole["doc"][~first], WHOLE_TEXT
             known = np.concatenate([known, copies])
-            yield batch([*packs, *packed(share_of_doc(known["doc"], shares), known, PLACES)])
+            yield batch([*packs, *packed(share_of_doc(known["doc"], tasks), known, PLACES)])
 
     return docs.mapInArrow(find, PACK)
 
 
-def _settle_anchors(packs: DataFrame, shares: int) -> DataFrame:
+def _settle_anchors(packs: DataFrame, tasks: int) -> DataFrame:
     """Places of anchors that occur twice at least, by document; and the documents that copy an earlier one whole."""
 
-    def settle(held: list[tuple]) -> Iterator[pa.RecordBatch]:
-        through = [(rows, b"") for kind, rows, _ in held if kind == PLACES]
+    def settle(held: list[tuple]) -> np.ndarray:
         r = np.frombuffer(b"".join(rows for kind, rows, _ in held if kind == ANCHORS), ANCHOR)
         r = r[np.argsort(r["hash"], kind="stable")]
         group = np.cumsum(np.concatenate([[True], r["hash"][1:] != r["hash"][:-1]])) - 1 if len(r) else np.zeros(0, np.int64)
         r = r[(np.bincount(group)[group] > 1) | np.bincount(group, r["again"])[group].astype(bool)] if len(r) else r
-        whole = np.frombuffer(b"".join(rows for kind, rows, _ in held if kind == WHOLES), WHOLE)
-        whole = np.unique(whole)
+        whole = np.unique(np.frombuffer(b"".join(rows for kind, rows, _ in held if kind == WHOLES), WHOLE))
         first, _ = least_of(whole["doc"], by=[whole[d] for d in DIGEST])
         out = np.zeros(len(r) + int((~first).sum()), PLACE)
         out["doc"] = np.concatenate([r["doc"], whole["doc"][~first]])
         out["at"] = np.concatenate([r["at"], np.full(int((~first).sum()), WHOLE_TEXT)])
-        known = np.concatenate([out, *(np.frombuffer(rows, PLACE) for rows, _ in through)])
-        yield batch([*packed(share_of_doc(known["doc"], shares), known, PLACES)])
+        return out
 
-    return by_share(packs, settle, PACK)
+    return places_by_share(packs, settle, tasks)
 
 
 def _by_document(packs: DataFrame, name: str) -> DataFrame:
     """One row for each document, its places together."""
 
-    def gather(held: list[tuple]) -> Iterator[pa.RecordBatch]:
-        rows = np.frombuffer(b"".join(rows for _, rows, _ in held), PLACE)
-        rows = rows[np.lexsort((rows["at"], rows["doc"]))]
-        cuts = np.flatnonzero(np.concatenate([[True], np.diff(rows["doc"]) != 0, [True]])) if len(rows) else np.zeros(1, int)
-        for i in range(0, len(cuts) - 1, 10_000):
-            some = cuts[i : i + 10_001]
-            blobs = [rows[a:b].tobytes() for a, b in zip(some, some[1:], strict=False)]
-            yield pa.record_batch([pa.array(rows["doc"][some[:-1]]), pa.array(blobs, pa.binary())], ["doc_id", name])
+    def gather(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for held in one_by_one(batches):
+            rows = np.frombuffer(b"".join(rows for _, rows, _ in held), PLACE)
+            rows = rows[np.lexsort((rows["at"], rows["doc"]))]
+            cuts = np.flatnonzero(np.concatenate([[True], np.diff(rows["doc"]) != 0, [True]])) if len(rows) else np.zeros(1, int)
+            for i in range(0, len(cuts) - 1, 10_000):
+                some = cuts[i : i + 10_001]
+                blobs = [rows[a:b].tobytes() for a, b in zip(some, some[1:], strict=False)]
+                yield pa.record_batch([pa.array(rows["doc"][some[:-1]]), pa.array(blobs, pa.binary())], ["doc_id", name])
 
-    return by_share(packs, gather, f"doc_id long, {name} binary")
+    return shares_of(packs).mapInArrow(gather, f"doc_id long, {name} binary")
 
 
-def _cut_pieces(docs: DataFrame, kind: Symbols, shares: int) -> DataFrame:
+def _cut_pieces(docs: DataFrame, kind: Symbols, shares: int, tasks: int) -> DataFrame:
     """The stretches that repeated anchors serve, by the anchor's hash; windows already known to be repeats, by document."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -262,17 +284,16 @@ def _cut_pieces(docs: DataFrame, kind: Symbols, shares: int) -> DataFrame:
             again["doc"], again["at"], again["n"] = rows["doc"][later], rows["at"][later], (last - first + 1)[later]
             packs = [*packed(share_of_hash(h[sent], shares), rows[sent], ANCHORS, [c for c, s in zip(content, sent, strict=True) if s])]
             known = np.concatenate([known, again])
-            yield batch([*packs, *packed(share_of_doc(known["doc"], shares), known, PLACES)])
+            yield batch([*packs, *packed(share_of_doc(known["doc"], tasks), known, PLACES)])
 
     return docs.mapInArrow(cut, PACK)
 
 
-def _resolve(packs: DataFrame, kind: Symbols, resolver: Callable, shares: int) -> DataFrame:
+def _resolve(packs: DataFrame, kind: Symbols, resolver: Callable, tasks: int) -> DataFrame:
     """Runs of windows that occur earlier, by document."""
 
-    def resolve(held: list[tuple]) -> Iterator[pa.RecordBatch]:
-        known = [np.frombuffer(rows, PLACE) for k, rows, _ in held if k == PLACES]
-        packs = [(np.frombuffer(rows, PIECE), body) for k, rows, body in held if k != PLACES]
+    def resolve(held: list[tuple]) -> np.ndarray:
+        packs = [(np.frombuffer(rows, PIECE), body) for _, rows, body in held]
         every = np.concatenate([r for r, _ in packs]) if packs else np.zeros(0, PIECE)
         pieces: list[bytes] = []
         for r, body in packs:
@@ -295,10 +316,9 @@ def _resolve(packs: DataFrame, kind: Symbols, resolver: Callable, shares: int) -
             out = np.zeros(len(begin), PLACE)
             out["doc"], out["at"], out["n"] = rows["doc"][owner], rows["at"][owner] + begin - cuts[owner], end - begin
             found.append(out)
-        out = np.concatenate([*known, *found])
-        yield batch([*packed(share_of_doc(out["doc"], shares), out, PLACES)])
+        return np.concatenate(found)
 
-    return by_share(packs, resolve, PACK)
+    return places_by_share(packs, resolve, tasks)
 
 
 def earlier_windows(docs: DataFrame, kind: Symbols, resolver: Callable) -> DataFrame:
@@ -308,11 +328,12 @@ def earlier_windows(docs: DataFrame, kind: Symbols, resolver: Callable) -> DataF
     Rows with a null id neither lose windows nor count as earlier; rows of one
     id and equal text are one occurrence. Both joins use one shuffle of the texts.
     """
-    shares = SHARES * partitions(docs.sparkSession)
+    tasks = partitions(docs.sparkSession)
+    shares = SHARES * tasks
     plain = docs.select("doc_id", "text")
-    places = _by_document(_settle_anchors(_find_anchors(plain.filter("doc_id IS NOT NULL"), kind, shares), shares), "places")
-    pieces = _cut_pieces(plain.join(places, "doc_id", "left"), kind, shares)
-    runs = _by_document(_resolve(pieces, kind, resolver, shares), "runs")
+    places = _by_document(_settle_anchors(_find_anchors(plain.filter("doc_id IS NOT NULL"), kind, shares, tasks), tasks), "places")
+    pieces = _cut_pieces(plain.join(places, "doc_id", "left"), kind, shares, tasks)
+    runs = _by_document(_resolve(pieces, kind, resolver, tasks), "runs")
     return plain.join(runs, "doc_id", "left")
 
 
