@@ -103,3 +103,10 @@ def compare_partitions(a: DataFrame, b: DataFrame) -> DataFrame:
     left = a.select("query_id", "item_id", F.col("cluster_id").alias("cluster_a"))
     right = b.select("query_id", "item_id", F.col("cluster_id").alias("cluster_b"))
     return left.join(right, ["query_id", "item_id"], "full").filter(~F.col("cluster_a").eqNullSafe(F.col("cluster_b")))
+
+
+def agreement(a: DataFrame, b: DataFrame) -> DataFrame:
+    """query_id, nmi between two partitions (query_id, item_id, cluster_id) of the same items."""
+    labels = b.select("query_id", "item_id", F.col("cluster_id").alias("label"))
+    cells = a.join(labels, ["query_id", "item_id"]).groupBy("query_id", "cluster_id", "label").agg(F.count("*").alias("n"))
+    return nmi(cells).select("query_id", "nmi")

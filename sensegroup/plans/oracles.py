@@ -531,6 +531,10 @@ def oracle_sql() -> dict[str, str]:
         "adhoc_words": s(
             f"""SELECT word, turns, n_pages, n_langs FROM (SELECT word, count(*) AS turns FROM (SELECT DISTINCT conv_id, turn, row_number() OVER () AS r, unnest(list_distinct({words("text")})) AS word FROM conversations WHERE role = 'user') GROUP BY word)
             JOIN (SELECT word, count(*) AS n_pages, count(DISTINCT lang) AS n_langs FROM pw GROUP BY word) USING (word)""", "pw"),
+        "linkage_agreement": s(
+            f"SELECT query_id, round(CASE WHEN h_c + h_l > 0 THEN mi / ((h_c + h_l) / 2) ELSE 1 END, 6) AS nmi FROM ({_MI}) JOIN ({_HC}) USING (query_id) JOIN ({_HL}) USING (query_id)".replace("FROM cells", "FROM mine"),
+            "qvec", "qitem", recursive=[*groups("g", "qvec", "qitem", 0.1, "average"), *groups("h", "qvec", "qitem", 0.1, "complete"),
+            "mine AS MATERIALIZED (SELECT g.query_id, g.cluster_id, h.cluster_id AS label, count(*) AS n FROM g JOIN h USING (query_id, item_id) GROUP BY ALL)"]),
         "score_panel": s(
             f"""SELECT query_id, round(purity, 6) AS purity, round(inv_purity, 6) AS inv_purity, round(2 * purity * inv_purity / (purity + inv_purity), 6) AS f1, round(mi, 6) AS mi, round(h_c, 6) AS h_c, round(h_l, 6) AS h_l,
             round(CASE WHEN h_c + h_l > 0 THEN mi / ((h_c + h_l) / 2) ELSE 1 END, 6) AS nmi FROM ({_PURITY}) JOIN ({_INVERSE}) USING (query_id) JOIN ({_MI}) USING (query_id) JOIN ({_HC}) USING (query_id) JOIN ({_HL}) USING (query_id)""".replace("FROM cells", "FROM mine"),

@@ -615,6 +615,18 @@ def w2_protocol(spark, d):
     return workloads.w2_protocol(spark, d)
 
 
+def linkage_agreement(spark, d):
+    """NMI between average and complete linkage, query by query."""
+    vectors, items = settle(_query_vectors(spark, d), "query-vectors"), _result_items(spark, d)
+    return rounded(metrics.agreement(hac.hac(vectors, items, 0.1, "average"), hac.hac(vectors, items, 0.1, "complete")), "nmi")
+
+
+def online_agreement(spark, d):
+    """NMI between the online assignment, items in the order of their ids, and average linkage."""
+    vectors, items = settle(_query_vectors(spark, d), "query-vectors"), _result_items(spark, d)
+    return rounded(metrics.agreement(streams.leader_groups(vectors, 0.1), hac.hac(vectors, items, 0.1, "average")), "nmi")
+
+
 def score_panel(spark, d):
     """All measures of the three stages' groups, query by query."""
     done = tri_stage_pages(spark, d).filter("stage = 3").drop("stage")

@@ -92,6 +92,34 @@ def _nearest(profile: list[dict], x: dict, n: list[int]) -> tuple[int, float]:
     return best, most
 
 
+def _place(query: int, arriving, threshold: float, clusters: list, sizes: list, profile: list) -> list[tuple]:
+    """Puts each arriving (item, vector) into the most similar cluster or a new one; the three lists are the state and grow."""
+    out = []
+    for item, x in arriving:
+        at, sim = _nearest(profile, x, sizes)
+        if at < 0 or sim < threshold or sim <= 0:
+            clusters.append(int(item))
+            sizes.append(1)
+            profile.append(dict(x))
+            out.append((query, int(item), int(item), 1.0))
+        else:
+            for c, w in x.items():
+                profile[at][c] = profile[at].get(c, 0.0) + w
+            sizes[at] += 1
+            out.append((query, int(item), clusters[at], sim))
+    return out
+
+
+def leader_groups(vectors: DataFrame, threshold: float) -> DataFrame:
+    """The table form of :func:`online_assign`: items (query_id, item_id, concept_id, weight) arrive in the order of their ids."""
+
+    def assign(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        arriving = [(item, dict(zip(part["concept_id"], part["weight"], strict=True))) for item, part in rows.groupby("item_id", sort=True)]
+        return pd.DataFrame(_place(key[0], arriving, threshold, [], [], []), columns=["query_id", "item_id", "cluster_id", "sim"])
+
+    return vectors.select("query_id", "item_id", "concept_id", "weight").groupBy("query_id").applyInPandas(assign, ASSIGNED)
+
+
 def online_assign(items: DataFrame, threshold: float, idle: str | None = "1 hour") -> DataFrame:
     """Each arriving item (query_id, item_id, concepts, weights) joins the most similar cluster of its query, or opens one.
 
@@ -112,19 +140,8 @@ def online_assign(items: DataFrame, threshold: float, idle: str | None = "1 hour
         profile = [dict(zip(c, w, strict=True)) for c, w in zip(names, weights, strict=True)]
         out = []
         for pdf in batches:
-            for item, concepts, value in zip(pdf["item_id"], pdf["concepts"], pdf["weights"], strict=True):
-                x = dict(zip(map(int, concepts), map(float, value), strict=True))
-                at, sim = _nearest(profile, x, sizes)
-                if at < 0 or sim < threshold or sim <= 0:
-                    clusters.append(int(item))
-                    sizes.append(1)
-                    profile.append(x)
-                    out.append((key[0], item, int(item), 1.0))
-                else:
-                    for c, w in x.items():
-                        profile[at][c] = profile[at].get(c, 0.0) + w
-                    sizes[at] += 1
-                    out.append((key[0], item, clusters[at], sim))
+            arriving = [(item, dict(zip(map(int, c), map(float, w), strict=True))) for item, c, w in zip(pdf["item_id"], pdf["concepts"], pdf["weights"], strict=True)]
+            out += _place(key[0], arriving, threshold, clusters, sizes, profile)
         state.update((clusters, sizes, [[*p] for p in profile], [[*p.values()] for p in profile]))
         if wait:
             state.setTimeoutDuration(wait)

@@ -62,6 +62,8 @@ def test_online_assignment(spark, tmp_path):
     stream = spark.readStream.schema(df.schema).parquet(str(tmp_path / "i"))
     got = streams.replay(streams.online_assign(stream, 0.9, idle=None), "append", "online").collect()
     one = {r.item_id: r.cluster_id for r in got if r.query_id == 1}
+    flat = df.select("query_id", "item_id", F.explode(F.arrays_zip("concepts", "weights")).alias("x")).select("query_id", "item_id", F.col("x.concepts").alias("concept_id"), F.col("x.weights").alias("weight"))
+    assert {(r.query_id, r.item_id): r.cluster_id for r in got} == {(r.query_id, r.item_id): r.cluster_id for r in streams.leader_groups(flat, 0.9).collect()}
     assert len(got) == 20 and all(one[i] % 2 == i % 2 for i in one) and len(set(one.values())) == 2
 
 
