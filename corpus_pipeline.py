@@ -26,7 +26,7 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group, the one of the smallest id; rows with a null id stay."""
+    """One document of each group, the one of the smallest id; rows with a null id stay, and so do all rows of an id that is kept."""
     found = near_dups.near_duplicates(docs, words=5, percent=80)
     return docs.join(found.filter(~F.col("kept")).select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
 
