@@ -20,6 +20,8 @@ VALUES, BAND_ROWS = 128, 4
 MISSED, DEVIATIONS = 1e-6, 4.0
 #: Members of one group that are compared in one task, and shingles that these may have together.
 CHUNK_MEMBERS, CHUNK_SHINGLES = 4096, 1 << 22
+#: Bytes of text that are signed at once, about.
+TEXTS_AT_ONCE = 1 << 18
 NOT_SET = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
@@ -68,7 +70,7 @@ def _signed(docs: DataFrame, words: int, bands: int) -> DataFrame:
     """doc_id, n_shingles, two halves of a digest of the whole set, the keys of the bands, and a byte of each value."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in text_chunks(batches, "text"):
+        for part in text_chunks(batches, "text", TEXTS_AT_ONCE):
             hashes, cuts = distinct(*shingle_hashes(part.column("text"), words, lower=True))
             n, full = np.diff(cuts), np.flatnonzero(np.diff(cuts))
             whole = np.zeros((len(n), 2), np.int64)
@@ -96,7 +98,7 @@ def _sets(docs: DataFrame, nodes: DataFrame, words: int) -> DataFrame:
     """node and its sorted shingle set, for the documents that have a candidate."""
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for part in text_chunks(batches, "text"):
+        for part in text_chunks(batches, "text", TEXTS_AT_ONCE):
             hashes, cuts = distinct(*shingle_hashes(part.column("text"), words, lower=True))
             yield pa.record_batch([part.column("node"), pa.array([hashes[a:b].tobytes() for a, b in zip(cuts, cuts[1:], strict=False)], pa.binary())], ["node", "shingles"])
 
