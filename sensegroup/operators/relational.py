@@ -32,10 +32,18 @@ def bin_range_join(points: DataFrame, ranges: DataFrame, point: str, low: str, h
     return left.join(right, "bin").filter((F.col(point) >= F.col(low)) & (F.col(point) < F.col(high))).drop("bin")
 
 
-def salted_join(left: DataFrame, right: DataFrame, keys: list[str], salt: int = 16) -> DataFrame:
-    """An equi-join whose frequent keys on the left are spread over ``salt`` tasks; the right side is repeated so often."""
-    spread = left.withColumn("salt", (F.rand(7) * salt).cast("int"))
-    return spread.join(right.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1)))), [*keys, "salt"]).drop("salt")
+def salted_join(left: DataFrame, right: DataFrame, keys: list[str], salt: int = 16, share: int = 1000) -> DataFrame:
+    """An equi-join whose frequent keys on the left are spread over ``salt`` tasks; of the right side only their rows are repeated so often.
+
+    Frequent are keys with more than one ``share``-th of the left rows, so there are fewer than ``share``. Both sides are
+    dealt out: as a broadcast, the right side would have to fit into the driver.
+    """
+    least = left.count() // share
+    hot = left.groupBy(*keys).agg(F.count("*").alias("held")).filter(F.col("held") > least).select(*keys, F.lit(True).alias("hot"))
+    mark = lambda df: df.join(F.broadcast(hot), [*keys], "left")  # noqa: E731  # fewer than ``share`` rows
+    spread = mark(left).withColumn("salt", F.when(F.col("hot"), (F.rand(7) * salt).cast("int")).otherwise(0)).drop("hot")
+    copies = F.explode(F.when(F.col("hot"), F.sequence(F.lit(0), F.lit(salt - 1))).otherwise(F.array(F.lit(0))))
+    return spread.join(mark(right).withColumn("salt", copies).drop("hot").hint("merge"), [*keys, "salt"]).drop("salt")
 
 
 def as_of(events: DataFrame, states: DataFrame, key: str, at: str, since: str, keep: list[str]) -> DataFrame:
