@@ -11,3 +11,19 @@ def test_salted_join_repeats_only_frequent_keys_and_is_not_broadcast(spark):
     joined = relational.salted_join(left, right, ["k"], 4)
     assert sorted(joined.collect()) == sorted(left.join(right, "k").select("k", "v", "w").collect())
     assert "SortMergeJoin [k" in joined._jdf.queryExecution().executedPlan().toString()
+
+
+def test_rounds_choose_as_the_whole_table_of_shares(spark):
+    from sensegroup.operators import completion, knowledge
+
+    articles, kb = knowledge.text_kb(spark, "/root/testdata/sf0.001")
+    kb, links, found = kb.cache(), knowledge.seed_links(articles, kb).cache(), completion.mentions(articles, kb).cache()
+    unlinked = found.join(links, ["article_id", "surface"], "left_anti")
+    shares = completion.scored(unlinked, links, kb)
+    best = shares.groupBy("article_id", "surface", "n").agg(F.max_by(F.struct("concept_id", "share"), F.struct("share", -F.col("concept_id"))).alias("b"))
+    for theta in (0.05, 0.2, 0.6):
+        want = best.filter(F.col("b.share") >= theta).select("article_id", "surface", "n", "b.concept_id")
+        got = completion.best_senses(unlinked, links, kb, theta)
+        assert want.count() and sorted(got.collect()) == sorted(want.collect())
+    keys = __import__("numpy").array([5, 1, 5, 3])
+    assert completion.distinct(keys, 6).tolist() == completion.distinct(keys, 1 << 40).tolist() == [1, 3, 5]
