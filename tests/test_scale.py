@@ -27,3 +27,28 @@ def test_rounds_choose_as_the_whole_table_of_shares(spark):
         assert want.count() and sorted(got.collect()) == sorted(want.collect())
     keys = __import__("numpy").array([5, 1, 5, 3])
     assert completion.distinct(keys, 6).tolist() == completion.distinct(keys, 1 << 40).tolist() == [1, 3, 5]
+
+
+def test_context_choice_equals_a_comparison_of_all_senses(spark):
+    import pytest
+
+    from sensegroup.operators import linking
+
+    kb = spark.createDataFrame([(i, i, s, "en") for i, s in enumerate("aaaabbbcd")], "article_id long, concept_id long, surface string, lang string")
+    links = [(100, 2), (100, 7), (101, 2), (101, 8), (102, 5), (102, 8), (103, 1), (104, 1), (105, 6), (105, 7), (105, 5)]
+    links = spark.createDataFrame([(a, "aaaabbbcd"[c], c, 1, 0) for a, c in links], "article_id long, surface string, concept_id long, n long, round int")
+    items = spark.createDataFrame([(0, 1, "a b c"), (0, 2, "a b d"), (0, 3, "a b"), (0, 4, "a b c d"), (0, 5, None)], "query_id long, item_id long, text string")
+    found = linking.detect_mentions(items, kb)
+    held, prior = {}, {}
+    for r in links.collect():
+        held.setdefault(r.concept_id, set()).add(r.article_id)
+    for s in "aaaabbbcd":
+        prior[s] = sum(len(held.get(c, ())) for c, t in enumerate("aaaabbbcd") if t == s)
+    rel = lambda x, y: len(held[x] & held[y]) / len(held[x] | held[y]) if x in held and y in held else 0
+    for r in linking.link_mentions(found, kb, links, "context").collect():
+        anchors = {1: [7], 2: [8], 3: [], 4: [7, 8]}[r.item_id]
+        value = lambda c: round((len(held.get(c, ())) / prior[r.surface] + 1e-6) * (1 + sum(rel(a, c) for a in anchors)), 12)  # noqa: B023, E731
+        senses = [c for c, t in enumerate("aaaabbbcd") if t == r.surface]
+        assert r.concept_id == (max(senses, key=lambda c: (value(c), -c)) if len(senses) > 1 else senses[0]), r
+    with pytest.raises(ValueError):
+        linking.link_mentions(found, kb, links, "context", beta=-1.0)
