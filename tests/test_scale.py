@@ -52,3 +52,14 @@ def test_context_choice_equals_a_comparison_of_all_senses(spark):
         assert r.concept_id == (max(senses, key=lambda c: (value(c), -c)) if len(senses) > 1 else senses[0]), r
     with pytest.raises(ValueError):
         linking.link_mentions(found, kb, links, "context", beta=-1.0)
+
+
+def test_all_senses_are_counted_before_they_are_spread(spark):
+    from sensegroup.operators import linking
+
+    kb = spark.createDataFrame([(1, 1, "a", "en"), (2, 2, "a", "fr"), (3, 3, "b", "en"), (4, 3, "c", "en"), (5, 5, "c", "fr")], "article_id long, concept_id long, surface string, lang string")
+    items = spark.createDataFrame([(0, 7, "a b a c c c"), (0, 8, "b"), (0, 9, None)], "query_id long, item_id long, text string")
+    found = linking.detect_mentions(items, kb)
+    got = linking.frequency_of_all_senses(found, kb)
+    assert sorted(got.collect()) == sorted(linking.concept_frequency(linking.bag_of_concepts(found, kb, "all")).collect())
+    assert {(r.item_id, r.concept_id): r.cf for r in got.collect()} == {(7, 1): 1.0, (7, 2): 1.0, (7, 3): 2.5, (7, 5): 1.5, (8, 3): 1.0}
