@@ -63,3 +63,10 @@ def test_all_senses_are_counted_before_they_are_spread(spark):
     got = linking.frequency_of_all_senses(found, kb)
     assert sorted(got.collect()) == sorted(linking.concept_frequency(linking.bag_of_concepts(found, kb, "all")).collect())
     assert {(r.item_id, r.concept_id): r.cf for r in got.collect()} == {(7, 1): 1.0, (7, 2): 1.0, (7, 3): 2.5, (7, 5): 1.5, (8, 3): 1.0}
+
+
+def test_capitals_are_one_letter_for_one(spark):
+    from sensegroup.functions.text import capital
+
+    rows = spark.createDataFrame([("ßung", "ẞung"), ("ﬁn", "ﬁn"), ("élan", "Élan"), ("a", "A"), ("", ""), ("word", "Word")], "word string, want string")
+    assert rows.filter(capital(F.col("word")) != F.col("want")).collect() == []
