@@ -70,3 +70,14 @@ def test_capitals_are_one_letter_for_one(spark):
 
     rows = spark.createDataFrame([("ßung", "ẞung"), ("ﬁn", "ﬁn"), ("élan", "Élan"), ("a", "A"), ("", ""), ("word", "Word")], "word string, want string")
     assert rows.filter(capital(F.col("word")) != F.col("want")).collect() == []
+
+
+def test_grid_is_laid_over_the_results(spark):
+    from sensegroup.plans import queries
+
+    at = "/root/testdata/sf0.001"
+    made = queries.grid_legal(spark, at)
+    want = {r.query_id: r["count"] for r in queries.result_list(spark, at).groupBy("query_id").count().collect()}
+    rows = made.collect()
+    assert len(rows) == 27 * len(want) and all(r.n_items == (want[r.query_id] if r.legal else 0) for r in rows)
+    assert sum(r.legal for r in rows) == 19 * len(want)
