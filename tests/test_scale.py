@@ -81,3 +81,13 @@ def test_grid_is_laid_over_the_results(spark):
     rows = made.collect()
     assert len(rows) == 27 * len(want) and all(r.n_items == (want[r.query_id] if r.legal else 0) for r in rows)
     assert sum(r.legal for r in rows) == 19 * len(want)
+
+
+def test_visual_clusters_of_large_groups_go_by_rounds(spark):
+    from sensegroup.operators import baselines
+
+    rows = [(0, i, [1.0, i % 3 * 2.0, 0.1 * i]) for i in range(7)] + [(1, 9, [1.0, 0.0, 0.0])]
+    features = spark.createDataFrame(rows, "query_id long, item_id long, vector array<double>")
+    small, large = (baselines.visual_clusters(features, 0.9, most=m) for m in (100, 3))
+    assert sorted(small.collect()) == sorted(large.collect())
+    assert "FlatMapGroupsInPandas" in small._jdf.queryExecution().executedPlan().toString() and "FlatMapGroupsInPandas" not in large._jdf.queryExecution().executedPlan().toString()
