@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import materialize, span_hashes, text_chunks, utf8
+from .common import materialize, span_hashes, text_chunks, tidy, utf8
 
 #: Labelled documents that a model is fitted on, at most about this many.
 MAX_TRAIN = 12_000
@@ -143,7 +143,7 @@ def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> Mod
     nothing = np.zeros(0, np.uint64)
     if not bad or not good:
         return Model(nothing, np.zeros(0), -50.0, bad / (bad + good) if bad + good else 0.0)
-    counts = rows.mapInArrow(_class_counts, "word long, bad long, good long").groupBy("word").agg(F.sum("bad").alias("bad"), F.sum("good").alias("good"))
+    counts = rows.mapInArrow(tidy(_class_counts), "word long, bad long, good long").groupBy("word").agg(F.sum("bad").alias("bad"), F.sum("good").alias("good"))
     part = lambda k, of: F.when(F.col(k) > 0, F.col(k) * F.log(F.col(k) * (bad + good) / ((F.col("bad") + F.col("good")) * of))).otherwise(0.0)
     g = 2 * (part("bad", bad) + part("good", good))
     kept = counts.filter(F.col("bad") + F.col("good") >= LEAST_DOCS).withColumn("g", g).filter((F.col("g") >= LEAST_G) & (F.col("bad") * good > F.col("good") * bad))
@@ -153,7 +153,7 @@ def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN) -> Mod
     words = words[order]
     if not len(words):
         return Model(nothing, np.zeros(0), -50.0, bad / (bad + good))
-    bags = rows.mapInArrow(lambda it: _bags(it, words), "toxic int, sentences long, features binary, places binary").collect()
+    bags = rows.mapInArrow(tidy(lambda it: _bags(it, words)), "toxic int, sentences long, features binary, places binary").collect()
     features = [np.frombuffer(r.features, np.int32) for r in bags]
     places = [np.frombuffer(r.places, np.int32) for r in bags]
     doc = np.repeat(np.arange(len(bags)), [len(f) for f in features])
@@ -198,7 +198,7 @@ def score_documents(docs: DataFrame, model: Model) -> DataFrame:
         for part in text_chunks(batches, "text"):
             yield pa.record_batch([*part.columns, pa.array(document_scores(model, part.column("text")))], [*fields, column])
 
-    return docs.mapInArrow(score, T.StructType([*docs.schema.fields, T.StructField(column, T.DoubleType())]))
+    return docs.mapInArrow(tidy(score), T.StructType([*docs.schema.fields, T.StructField(column, T.DoubleType())]))
 
 
 def _fresh(name: str, taken: list[str]) -> str:

@@ -21,6 +21,19 @@ def test_ids_equal_the_tokenizer_on_whole_texts():
             assert ids[cuts[i] : cuts[i + 1]].tolist() == [*whole.encode(t or "", add_special_tokens=False).ids, 1]
 
 
+def test_a_full_memory_keeps_the_words_of_several_calls(monkeypatch):
+    monkeypatch.setattr(packing, "REMEMBERED", 100)
+    encoder, fresh = packing.WordEncoder(word_tokenizer()), packing.WordEncoder(word_tokenizer())
+    often = "word hello tail same"
+    for i in range(4):
+        text = (often if i < 3 else "") + " " + " ".join(f"rare{i}x{j}" for j in range(40))
+        ids, cuts = encoder.encode([text.encode(), b""])
+        fresh.forget()
+        want, ends = fresh.encode([text.encode(), b""])
+        assert ids.tolist() == want.tolist() and cuts.tolist() == ends.tolist()
+    assert set(often.split()) <= set(encoder.known) and len(encoder.known) == 46
+
+
 def check(rows, texts, capacity=4096):
     whole = Tokenizer.from_file(word_tokenizer())
     bins, pieces = defaultdict(list), defaultdict(list)
