@@ -29,6 +29,20 @@ def test_rounds_choose_as_the_whole_table_of_shares(spark):
     assert completion.distinct(keys, 6).tolist() == completion.distinct(keys, 1 << 40).tolist() == [1, 3, 5]
 
 
+def test_a_round_asks_a_stored_table_of_unlinked_mentions(spark, monkeypatch):
+    from sensegroup.operators import completion, knowledge
+
+    articles, kb = knowledge.text_kb(spark, "/root/testdata/sf0.001")
+    kb, seeds, asked, real = kb.cache(), knowledge.seed_links(articles, kb).cache(), [], completion.best_senses
+    monkeypatch.setattr(completion, "best_senses", lambda unlinked, *a: asked.append(unlinked) or real(unlinked, *a))
+    links = completion.complete_links(articles, kb, seeds).cache()
+    assert len(asked) > 1 and not any("Join" in x._jdf.queryExecution().optimizedPlan().toString() for x in asked)
+    found = completion.mentions(articles, kb)
+    for number, x in enumerate(asked, 1):
+        before = links.filter(F.col("round") < number)
+        assert sorted(x.collect()) == sorted(found.join(before, ["article_id", "surface"], "left_anti").select(x.columns).collect())
+
+
 def test_context_choice_equals_a_comparison_of_all_senses(spark):
     import pytest
 
