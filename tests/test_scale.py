@@ -105,3 +105,30 @@ def test_visual_clusters_of_large_groups_go_by_rounds(spark):
     small, large = (baselines.visual_clusters(features, 0.9, most=m) for m in (100, 3))
     assert sorted(small.collect()) == sorted(large.collect())
     assert "FlatMapGroupsInPandas" in small._jdf.queryExecution().executedPlan().toString() and "FlatMapGroupsInPandas" not in large._jdf.queryExecution().executedPlan().toString()
+
+
+def test_the_tag_stage_makes_no_text_vectors_and_words_are_counted_once(spark, monkeypatch):
+    from sensegroup.config import RunConfig
+    from sensegroup.operators import corpus, knowledge
+    from sensegroup.plans import workloads
+
+    def refuse(*_, **__):
+        raise AssertionError("the first stage reads tag vectors alone")
+
+    counted, count = [], knowledge.word_counts
+    monkeypatch.setattr(workloads.Study, "vectors", refuse)
+    monkeypatch.setattr(knowledge, "concept_neighbours", refuse)
+    monkeypatch.setattr(knowledge, "word_counts", lambda articles: counted.append(1) or count(articles))
+    study = workloads.Study(spark, "/root/testdata/sf0.001", corpus.labelled_queries(spark).filter("query = 'la'"))
+    rows = study.stages(RunConfig(stages=(1,))).filter("stage = 1").collect()
+    assert len(rows) == study.items.count() > 0 and len(counted) == 1
+
+
+def test_context_choice_makes_no_pairs_of_concepts(spark):
+    from sensegroup.operators import knowledge, linking
+
+    articles, kb = knowledge.text_kb(spark, "/root/testdata/sf0.001")
+    links = knowledge.seed_links(articles, kb)
+    items = articles.select(F.lit(0).cast("long").alias("query_id"), F.col("article_id").alias("item_id"), "text")
+    linked = linking.link_mentions(linking.detect_mentions(items, kb), kb, links, "context")
+    assert "c1" not in linked._jdf.queryExecution().optimizedPlan().toString()
