@@ -132,3 +132,18 @@ def test_context_choice_makes_no_pairs_of_concepts(spark):
     items = articles.select(F.lit(0).cast("long").alias("query_id"), F.col("article_id").alias("item_id"), "text")
     linked = linking.link_mentions(linking.detect_mentions(items, kb), kb, links, "context")
     assert "c1" not in linked._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_ablations_share_one_base_and_one_run_of_the_stages(spark, monkeypatch):
+    from sensegroup.operators import completion, corpus, knowledge
+    from sensegroup.plans import workloads
+
+    seen, complete, count, stages = [], completion.complete_links, knowledge.word_counts, workloads.Study.stages
+    monkeypatch.setattr(corpus, "LABELLED", ["la"])
+    monkeypatch.setattr(completion, "complete_links", lambda *a, **k: seen.append("links") or complete(*a, **k))
+    monkeypatch.setattr(knowledge, "word_counts", lambda articles: seen.append("words") or count(articles))
+    monkeypatch.setattr(workloads.Study, "stages", lambda self, cfg, context="sibling": seen.append(cfg.stages) or stages(self, cfg, context))
+    rows = {r.method: r.f1 for r in workloads.w41_ablations(spark, "/root/testdata/sf0.001").filter("query_id IS NULL").collect()}
+    assert set(rows) == {"stages (1,)", "stages (1, 2)", "stages (1, 2, 3)", "stages (2,)", "stages (2, 3)", "no url filter", "no query context", "seed links only", "no list rule"}
+    assert seen.count("links") == seen.count("words") == 1
+    assert sorted(x for x in seen if isinstance(x, tuple)) == [(1, 2, 3)] * 5 + [(2, 3)]
