@@ -1,5 +1,6 @@
 """Steps that must not grow with the square of the tables, against the plain forms."""
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from sensegroup.operators import relational
@@ -147,3 +148,29 @@ def test_ablations_share_one_base_and_one_run_of_the_stages(spark, monkeypatch):
     assert set(rows) == {"stages (1,)", "stages (1, 2)", "stages (1, 2, 3)", "stages (2,)", "stages (2, 3)", "no url filter", "no query context", "seed links only", "no list rule"}
     assert seen.count("links") == seen.count("words") == 1
     assert sorted(x for x in seen if isinstance(x, tuple)) == [(1, 2, 3)] * 5 + [(2, 3)]
+
+
+def test_dense_links_compare_all_pairs_by_blocks(spark):
+    from sensegroup.operators import similarity
+
+    rng = np.random.default_rng(5)
+    x = rng.normal(size=(90, 6))
+    x[40:60] = x[40]  # copies
+    x[7] = 0
+    rows = [(i % 3, i, x[i].tolist()) for i in range(90)] + [(1, 100, None), (1, 101, [float("nan")] * 6), (5, 200, [1.0] * 6), (None, 300, [1.0] * 6)]
+    features = spark.createDataFrame(rows, "query_id long, item_id long, vector array<double>")
+    made = [sorted(similarity.dense_links(features, 0.8, block).collect()) for block in (1000, 7)]
+    pairs = {(r.i, r.j): r.sim for r in similarity.dense_pairs(features).collect() if r.j < 100 and r.sim is not None}
+    both = pairs | {(j, i): s for (i, j), s in pairs.items()}
+    lowest = {r[1]: r[1] for r in rows if r[0] is not None}
+    for _ in rows:
+        for (i, j), s in both.items():
+            if s >= 0.8:
+                lowest[i] = min(lowest[i], lowest[j])
+    for found in made:
+        assert [r.item_id for r in sorted(found, key=lambda r: r.item_id)] == sorted(lowest)
+        for r in found:
+            mine = {j: s for (i, j), s in both.items() if i == r.item_id}
+            best = max(mine, key=lambda j: (round(mine[j], 9), -j), default=None)
+            assert (r.cluster_id, r.n_links, r.nearest) == (lowest[r.item_id], sum(s >= 0.8 - 1e-12 for s in mine.values()), best)
+            assert r.sim is None if best is None else abs(r.sim - mine[best]) < 1e-8
