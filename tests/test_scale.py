@@ -174,3 +174,20 @@ def test_dense_links_compare_all_pairs_by_blocks(spark):
             best = max(mine, key=lambda j: (round(mine[j], 9), -j), default=None)
             assert (r.cluster_id, r.n_links, r.nearest) == (lowest[r.item_id], sum(s >= 0.8 - 1e-12 for s in mine.values()), best)
             assert r.sim is None if best is None else abs(r.sim - mine[best]) < 1e-8
+
+
+def test_shared_inputs_of_a_study_are_made_once_by_threads(spark):
+    import time
+
+    from sensegroup.plans import workloads
+
+    class Slow(workloads.Study):
+        @workloads.once
+        def links(self):
+            seen.append(1)
+            time.sleep(0.2)
+            return len(seen)
+
+    seen, study = [], Slow(spark, "/root/testdata/sf0.001", lambda: seen.append("queries"))
+    assert seen == []  # queries wait until they are asked for, so that they can go beside the base
+    assert workloads.side_by_side(*[lambda: study.links] * 4) == [1] * 4 and study.queries is None and seen == [1, "queries"]
