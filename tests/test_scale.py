@@ -108,6 +108,21 @@ def test_visual_clusters_of_large_groups_go_by_rounds(spark):
     assert "FlatMapGroupsInPandas" in small._jdf.queryExecution().executedPlan().toString() and "FlatMapGroupsInPandas" not in large._jdf.queryExecution().executedPlan().toString()
 
 
+def test_visual_clusters_do_not_depend_on_the_size_of_a_group(spark):
+    from sensegroup.operators import baselines, hac
+
+    rng = np.random.default_rng(11)
+    x = rng.normal(size=(60, 5))
+    x[50:56] = x[50]  # copies
+    rows = [(0, i, x[i].tolist()) for i in range(60)] + [(0, 60, [0.0] * 5), (0, 61, [float("nan")] * 5), (0, 62, None), (1, 70, [-1.0] * 5), (1, 71, [-2.0] * 5)]
+    features = spark.createDataFrame(rows, "query_id long, item_id long, vector array<double>")
+    label = hac.labels_of(60, hac.merges(x, 0.3, "average"))
+    want = [(0, i, int(label[i])) for i in range(60)] + [(0, i, i) for i in (60, 61, 62)] + [(1, 70, 70), (1, 71, 70)]
+    assert len({*label}) < 40 and (hac.similarities(x) < 0).mean() > 0.3
+    for most in (100, 3):
+        assert sorted(map(tuple, baselines.visual_clusters(features, 0.3, most=most).collect())) == want
+
+
 def test_the_tag_stage_makes_no_text_vectors_and_words_are_counted_once(spark, monkeypatch):
     from sensegroup.config import RunConfig
     from sensegroup.operators import corpus, knowledge
