@@ -123,6 +123,23 @@ def test_visual_clusters_do_not_depend_on_the_size_of_a_group(spark):
         assert sorted(map(tuple, baselines.visual_clusters(features, 0.3, most=most).collect())) == want
 
 
+def test_average_linkage_of_arrays_makes_no_pairs(spark, monkeypatch):
+    from sensegroup.operators import hac
+
+    def refuse(*_, **__):
+        raise AssertionError("a table or matrix of all pairs")
+
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(90, 4))
+    want = hac.labels_of(90, hac.merges(x, 0.2, "average"))
+    for name in ("similarities", "cosine_pairs", "dot_pairs"):
+        monkeypatch.setattr(hac, name, refuse)
+    features = spark.createDataFrame([(0, i, x[i].tolist()) for i in range(90)], "query_id long, item_id long, vector array<double>")
+    for most, block in ((1000, 7), (20, 7)):
+        made = hac.hac_arrays(features, 0.2, most, block)
+        assert sorted((r.item_id, r.cluster_id) for r in made.collect()) == list(enumerate(want.tolist()))
+
+
 def test_the_tag_stage_makes_no_text_vectors_and_words_are_counted_once(spark, monkeypatch):
     from sensegroup.config import RunConfig
     from sensegroup.operators import corpus, knowledge
