@@ -223,3 +223,32 @@ def test_shared_inputs_of_a_study_are_made_once_by_threads(spark):
     seen, study = [], Slow(spark, "/root/testdata/sf0.001", lambda: seen.append("queries"))
     assert seen == []  # queries wait until they are asked for, so that they can go beside the base
     assert workloads.side_by_side(*[lambda: study.links] * 4) == [1] * 4 and study.queries is None and seen == [1, "queries"]
+
+
+def test_stages_of_orders_by_blocks_are_those_of_one_query_at_a_time(spark, monkeypatch):
+    from pyspark.sql import Window
+
+    from sensegroup.config import RunConfig
+    from sensegroup.operators import batches, tri_stage
+    from sensegroup.plans import queries
+    from sensegroup.sources.tables import load, settle
+
+    at = "/root/testdata/sf0.001"
+    made = {r.item_id: (r.query_id, r.cluster_1, r.cluster_2, r.cluster_3) for r in queries._order_blocks(spark, at, 3).collect()}
+    items, vectors, _ = queries._twin(spark, at)
+    vectors, lines = settle(vectors, "orders"), load(spark, at, "lineitem")
+    tags = vectors.join(lines.filter("l_linestatus = 'F'").select(F.col("l_orderkey").alias("item_id"), F.col("l_partkey").alias("concept_id")).distinct(), ["item_id", "concept_id"], "left_semi")
+    sold = lines.groupBy(F.col("l_partkey").alias("concept_id"), F.col("l_suppkey").alias("neighbour")).agg(F.count("*").alias("n"))
+    neighbours = sold.withColumn("out_degree", F.count("*").over(Window.partitionBy("concept_id")))
+    want = {}
+    for r in tri_stage.tri_stage(items, tags, vectors, neighbours, None, RunConfig(tag_sim=0.3, text_sim=0.1, expand_sim=0.1)).collect():
+        want.setdefault(r.item_id, [r.query_id, 0, 0, 0])[r.stage] = r.cluster_id
+    assert made == {k: tuple(v) for k, v in want.items()} and len({v[3] for v in made.values()}) < len({v[1] for v in made.values()})
+    monkeypatch.setattr(tri_stage, "tri_stage", lambda *_, **__: 1 / 0)  # vectors and expanded vectors of all orders as tables
+    assert len(queries.w11_stages(spark, at).collect()) == 6
+    lists = [[5, 1, 70000], [], [-3, None, 2**62, -(2**62)], [None]]
+    packed = batches.packed_lists(spark.createDataFrame(list(enumerate([1] * 4)), "concept_id long, df long").join(spark.createDataFrame(list(enumerate(lists)), "concept_id long, neighbours array<long>"), "concept_id").coalesce(1))
+    table = packed.orderBy("concept_id").toArrow()
+    many, values = batches._unpacked(np.array([2, 0, 3, 1]), *batches._bytes(table.column("packed")))
+    assert many.tolist() == [3, 3, 0, 0] and values.tolist() == [-(2**62), -3, 2**62, 1, 5, 70000]
+    assert table.column("itself").to_pylist() == [False, False, True, True] and table.column("degree").to_pylist() == [3, 0, 4, 1]
