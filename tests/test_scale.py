@@ -252,3 +252,18 @@ def test_stages_of_orders_by_blocks_are_those_of_one_query_at_a_time(spark, monk
     many, values = batches._unpacked(np.array([2, 0, 3, 1]), *batches._bytes(table.column("packed")))
     assert many.tolist() == [3, 3, 0, 0] and values.tolist() == [-(2**62), -3, 2**62, 1, 5, 70000]
     assert table.column("itself").to_pylist() == [False, False, True, True] and table.column("degree").to_pylist() == [3, 0, 4, 1]
+
+
+def test_the_protocol_makes_the_first_stage_once_for_all_thresholds(spark, monkeypatch):
+    from sensegroup.operators import corpus, hac, tri_stage
+    from sensegroup.plans import workloads
+
+    seen, cluster, sense = [], hac.hac, corpus.sense_queries
+    monkeypatch.setattr(corpus, "LABELLED", ["la"])
+    monkeypatch.setattr(corpus, "sense_queries", lambda *a: sense(*a).orderBy("labelled", "query_id").limit(4))
+    for module in (hac, tri_stage):
+        monkeypatch.setattr(module, "hac", lambda *a, **k: seen.append(a[3] if len(a) > 3 else "words") or cluster(*a, **k))
+    rows = workloads.w2_protocol(spark, "/root/testdata/sf0.001", [0.01, 0.05, 0.1]).collect()
+    assert sum(r.role == "tuned" for r in rows) == 9
+    assert seen.count("average") == 2 and seen.count("words") == 1  # once outside and once on the labelled; the grid of words is one dendrogram
+    assert seen.count("profile") == 2 * (3 + 1)
